@@ -6,17 +6,44 @@ from relrank import _tokenizer_assets
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from relrank.llm import bpe
-from relrank.llm.common import table
+from relrank.llm import bpe, html_text, lang, quality, secret_scan, toxicity
+from relrank.llm.common import bucket_of, table
+from relrank.llm.oracles import oracle_sql
+
+__all__ = ["oracle_sql", "queries"]
 
 
 def op1_bpe(spark: SparkSession, sf_dir: str) -> DataFrame:
     return bpe.round_trip(table(spark, sf_dir, "documents"), _tokenizer_assets.path("byte_bpe_50k.json"))
 
 
-def queries() -> dict:
-    return {"op1_bpe": op1_bpe}
+def op2_html(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return html_text.extract(table(spark, sf_dir, "pages"))
+
+
+def op4_secrets(spark: SparkSession, sf_dir: str) -> DataFrame:
+    docs = table(spark, sf_dir, "documents")
+    return secret_scan.digests(secret_scan.scan(docs, secret_scan.infer(docs)))
+
+
+def op7_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
+    found = quality.verdicts(table(spark, sf_dir, "documents"))
+    return found.select("doc_id", "n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words", "base_failed", "kept")
 
 
-def oracle_sql() -> dict[str, str]:
-    return {}
+def op8_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
+    docs, labels = table(spark, sf_dir, "documents"), table(spark, sf_dir, "labels")
+    model = toxicity.learn(docs, labels, bucket_of(F.col("doc_id"), 5) != 0)
+    scored = toxicity.score(docs, model)
+    return scored.select("doc_id", (bucket_of(F.col("doc_id"), 5) == 0).alias("held_out"), "score", (F.col("score") >= 0.5).cast("int").alias("predicted"))
+
+
+def op10_language(spark: SparkSession, sf_dir: str) -> DataFrame:
+    docs = table(spark, sf_dir, "documents")
+    held_out = bucket_of(F.col("doc_id"), 4) == 2
+    found = lang.identify(docs, lang.learn(docs.filter(~held_out)))
+    return found.select("doc_id", held_out.alias("held_out"), "lang_pred", "score")
+
+
+def queries() -> dict:
+    return {"op1_bpe": op1_bpe, "op2_html": op2_html, "op4_secrets": op4_secrets, "op7_quality": op7_quality, "op8_toxicity": op8_toxicity, "op10_language": op10_language}
