@@ -13,6 +13,7 @@ more than once counts as toxic if any of its labels says so. Ties between segmen
 
 from __future__ import annotations
 
+import dataclasses
 import math
 import re
 from collections.abc import Iterator
@@ -24,12 +25,20 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
+from relrank.llm.common import staged
+
 #: Bound of the sample of labelled rows, taken by the hash of their id.
 SAMPLE_LABELS = 40_000
 #: Levels of a word: its first letters, from the coarsest, then the whole word.
-PREFIXES = (4, 5, 7)
-STRENGTH = 2.0
-CHARGE = 0.6
+PREFIXES = (4, 5, 6, 7, 8)
+STRENGTH = 6.0
+#: What every word is charged, so that clean text runs downhill: the one of these that calibrates best is taken.
+CHARGES = (0.4, 0.8, 1.2, 1.6, 2.0, 2.6)
+SUSPECT = 0.3
+#: So many of a text's best segments count.
+SEGMENTS = 50
+#: No word weighs more than this, so that no single one decides.
+MOST_ODDS = 4.5
 CACHE_WORDS = 400_000
 PASSAGES = T.ArrayType(T.StructType([T.StructField("first", T.IntegerType()), T.StructField("last", T.IntegerType()), T.StructField("sum", T.DoubleType()), T.StructField("log_p", T.DoubleType())]))
 _TOKEN = re.compile(r"[^\W\d_]+")
@@ -74,7 +83,7 @@ class Model:
     slopes and means of the logistic curve."""
 
     odds: dict[str, float] = field(default_factory=dict)
-    other: float = -0.3
+    charge: float = CHARGES[2]
     decay: float = 1.0
     log_size: float = 0.0
     curve: tuple[float, float, float] | None = None
@@ -86,12 +95,12 @@ class Model:
     def word(self, w: str) -> float:
         got = self.cache.get(w)
         if got is None:
-            got = self.other
+            got = 0.0
             for k in reversed(levels(w)):
                 if k in self.odds:
                     got = self.odds[k]
                     break
-            got -= CHARGE
+            got -= self.charge
             if len(self.cache) >= CACHE_WORDS:
                 self.cache.clear()
             self.cache[w] = got
@@ -111,9 +120,15 @@ class Model:
         return (x if x < -30 else math.log(-math.expm1(-math.exp(min(x, 30))))) / math.log(10)
 
     def evidence(self, n: int, found: list[tuple[int, int, float]]) -> float:
-        """-log10 of the chances of the significant segments, summed; the best segment always counts."""
-        ps = sorted(-self.log_p(s, n) for _, _, s in found) or [0.0]
-        return min(50.0, ps[-1] + sum(p for p in ps[:-1] if p > 2))
+        """-log10 of the chance that a clean text has as many segments as good: for each r, segments as good as the
+        r-th best come by chance as often as a Poisson law tells; the least likely r counts."""
+        most, level = 0.0, self.log_size + math.log(max(n, 1))
+        for r, s in enumerate(sorted((s for _, _, s in found), reverse=True)[:SEGMENTS], 1):
+            expected = math.exp(min(level - self.decay * s, 50.0))
+            if expected < r:
+                log_p = r * math.log(max(expected, 1e-300)) - expected - math.lgamma(r + 1) - math.log1p(-expected / (r + 1))
+                most = max(most, -log_p / math.log(10))
+        return min(most, 50.0)
 
     def probability(self, evidence: float) -> float:
         if self.curve is None:
@@ -155,16 +170,29 @@ def learn(docs: DataFrame, labels: DataFrame, train: Column, key: str = "doc_id"
                         n.setdefault(k, [0, 0])[1 - y if y in (0, 1) else 1] += 1
             yield pa.RecordBatch.from_arrays([pa.array(list(n), pa.string()), pa.array([v[0] for v in n.values()], pa.int64()), pa.array([v[1] for v in n.values()], pa.int64())], names=["k", "bad", "good"])
 
-    counts = rows.mapInArrow(counted, "k string, bad long, good long").groupBy("k").agg(F.sum("bad").alias("bad"), F.sum("good").alias("good"))
-    got = {r.k: (r.bad, r.good) for r in counts.filter((F.col("bad") >= 2) | (F.col("k") == "") | (F.length("k") <= 2 + PREFIXES[0]) & (F.col("bad") >= 1)).collect()}
+    counts = staged(rows.mapInArrow(counted, "k string, bad long, good long").groupBy("k").agg(F.sum("bad").alias("bad"), F.sum("good").alias("good")))
+    got = {r.k: (r.bad, r.good) for r in counts.filter((F.col("bad") >= 2) | (F.col("k") == "")).collect()}
     bad, good = got.pop("", (0, 0))
     if not bad or not good:
         return Model(share=float(bad > 0))
+    suspect = {k for k, x in _log_odds(got, bad, good).items() if x > SUSPECT and k[0] != "w"}
+    got |= _clean_below(counts, suspect)
     model = Model(odds=_log_odds(got, bad, good), share=bad / (bad + good))
     _calibrate(model, rows)
     return model
 
 
+def _clean_below(counts: DataFrame, suspect: set[str]) -> dict[str, tuple[int, int]]:
+    """Counts of what is hardly ever toxic though one of its prefixes is suspect."""
+
+    def below(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for b in batches:
+            yield b.filter(pa.array([any(p in suspect for p in levels(k.partition(":")[2])[:-1]) for k in b.column("k").to_pylist()]))
+
+    rare = counts.filter((F.col("bad") < 2) & (F.col("good") >= 2)).mapInArrow(below, counts.schema)
+    return {r.k: (r.bad, r.good) for r in rare.collect()}
+
+
 def _log_odds(counts: dict[str, tuple[int, int]], bad: int, good: int) -> dict[str, float]:
     base, share, odds = math.log(bad / good), {}, {}
     for k in sorted(counts, key=lambda k: (k[0] == "w", len(k))):
@@ -172,27 +200,47 @@ def _log_odds(counts: dict[str, tuple[int, int]], bad: int, good: int) -> dict[s
         word = k[2:]
         above = next((share[p] for n in reversed(PREFIXES) if (p := f"{n}:{word[:n]}") != k and p in share and n <= len(word)), bad / (bad + good))
         share[k] = (b + STRENGTH * above) / (b + g + STRENGTH)
-        odds[k] = math.log(share[k] / (1 - share[k])) - base
+        odds[k] = max(-MOST_ODDS, min(MOST_ODDS, math.log(share[k] / (1 - share[k])) - base))
     return odds
 
 
 def _calibrate(model: Model, rows: DataFrame) -> None:
+    """Chooses the charge, and fits the extreme-value law to clean texts and the curve to all that were set aside."""
+
     def told(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        tried = [dataclasses.replace(model, charge=c) for c in CHARGES]
         for b in batches:
-            found = [model.scored(t) for t in b.column("text").to_pylist()]
-            sums = [[s for _, _, s in f] for _, f in found]
-            yield pa.RecordBatch.from_arrays([b.column("y"), pa.array([n for n, _ in found], pa.int64()), pa.array(sums, pa.list_(pa.float64()))], names=["y", "n", "sums"])
-
-    seen = rows.filter("aside").mapInArrow(told, "y int, n long, sums array<double>").collect()
+            for y, t in zip(b.column("y").to_pylist(), b.column("text").to_pylist()):
+                found = [m.scored(t) for m in tried]
+                yield pa.RecordBatch.from_arrays([pa.array([y] * len(found), pa.int32()), pa.array(range(len(found)), pa.int32()), pa.array([n for n, _ in found], pa.int64()), pa.array([[s for _, _, s in f] for _, f in found], pa.list_(pa.float64()))], names=["y", "tried", "n", "sums"])
+
+    best = F.slice(F.reverse(F.array_sort("sums")), 1, SEGMENTS).alias("sums")
+    seen = rows.filter("aside").mapInArrow(told, "y int, tried int, n long, sums array<double>").select("y", "tried", "n", best).collect()
+    fits = []
+    for i, charge in enumerate(CHARGES):
+        own = [r for r in seen if r.tried == i]
+        fits.append(_fit(dataclasses.replace(model, charge=charge), own))
+    loss, best_fit = min(fits, key=lambda f: f[0], default=(0.0, model))
+    for k in ("charge", "decay", "log_size", "curve"):
+        setattr(model, k, getattr(best_fit, k))
+    model.cache.clear()
+
+
+def _fit(model: Model, seen: list) -> tuple[float, Model]:
     clean = [(max(r.n, 1), max(r.sums, default=0.0)) for r in seen if not r.y]
     if len(clean) >= 20:
         best = np.array([s for _, s in clean])
-        model.decay = min(max(math.pi / math.sqrt(6) / max(best.std(), 0.05), 0.2), 3.0)
-        model.log_size = float(model.decay * best.mean() - 0.5772156649 - np.mean([math.log(n) for n, _ in clean]))
-    y = np.array([float(r.y) for r in seen])
-    if 0 < y.sum() < len(y):
-        x = np.array([model.evidence(r.n, [(0, 0, s) for s in r.sums]) for r in seen])
-        model.curve = _fit_curve(x, y)
+        # by quartiles, which a few mislabelled texts don't move
+        low, mid, high = np.percentile(best, [25, 50, 75])
+        model.decay = min(max(1.5725 / max(high - low, 0.05), 0.3), 4.0)
+        model.log_size = float(model.decay * mid - 0.3665 - np.mean([math.log(n) for n, _ in clean]))
+    y = np.array([float(bool(r.y)) for r in seen])
+    if not 0 < y.sum() < len(y):
+        return math.inf, model
+    x = np.array([model.evidence(r.n, [(0, 0, s) for s in r.sums]) for r in seen])
+    model.curve = _fit_curve(x, y)
+    p = np.clip([model.probability(v) for v in x], 1e-6, 1 - 1e-6)
+    return float(-(y * np.log(p) + (1 - y) * np.log(1 - p)).mean()), model
 
 
 def score(docs: DataFrame, model: Model, text: str = "text", keep: tuple[str, ...] = ("doc_id",), passages: bool = False) -> DataFrame:
