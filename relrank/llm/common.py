@@ -17,7 +17,6 @@ from pyspark.sql import types as T
 
 #: A word is a run of characters other than the six ASCII white-space characters.
 WORD = re.compile("[^\x20\x09-\x0d]+")
-_UPPER = {c: c + 32 for c in range(65, 91)}
 _SPACES = "[\\x20\\x09-\\x0D]+"
 _STAGED: list[tuple[SparkSession, str]] = []
 
@@ -36,7 +35,7 @@ def words_of(text: str | None) -> list[str]:
 
 def ascii_lower(text: str) -> str:
     """Lower-cases A-Z alone, so that no character changes its length."""
-    return text.lower() if text.isascii() else text.translate(_UPPER)
+    return text.encode("utf-8", "surrogatepass").lower().decode("utf-8", "surrogatepass")
 
 
 def words_col(text: Column) -> Column:

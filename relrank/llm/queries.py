@@ -6,7 +6,7 @@ from relrank import _tokenizer_assets
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from relrank.llm import bpe, html_text, lang, quality, secret_scan, toxicity
+from relrank.llm import bpe, html_text, lang, near_dup, quality, secret_scan, toxicity
 from relrank.llm.common import bucket_of, table
 from relrank.llm.oracles import oracle_sql
 
@@ -26,6 +26,10 @@ def op4_secrets(spark: SparkSession, sf_dir: str) -> DataFrame:
     return secret_scan.digests(secret_scan.scan(docs, secret_scan.infer(docs)))
 
 
+def op6_near_dup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return near_dup.find(table(spark, sf_dir, "documents"), width=2, percent=80)
+
+
 def op7_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
     found = quality.verdicts(table(spark, sf_dir, "documents"))
     return found.select("doc_id", "n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words", "base_failed", "kept")
@@ -46,4 +50,4 @@ def op10_language(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def queries() -> dict:
-    return {"op1_bpe": op1_bpe, "op2_html": op2_html, "op4_secrets": op4_secrets, "op7_quality": op7_quality, "op8_toxicity": op8_toxicity, "op10_language": op10_language}
+    return {"op1_bpe": op1_bpe, "op2_html": op2_html, "op4_secrets": op4_secrets, "op6_near_dup": op6_near_dup, "op7_quality": op7_quality, "op8_toxicity": op8_toxicity, "op10_language": op10_language}
