@@ -42,5 +42,30 @@ judged AS (
 OP7 = "WITH " + QUALITY_MEASURES.format(docs="documents") + "SELECT doc_id, n_words, word_chars, n_symbols, n_dup_lines, n_repeat_words, base_failed, kept FROM judged"
 
 
+#: Lines that stay: no earlier line is equal or one edit away. Two lines with one edit share their first half or
+#: their second one, at the length of the shorter.
+LINE_DEDUP = r"""
+l AS (
+  SELECT doc_id, no, line, length(line) AS n FROM (
+    SELECT doc_id, unnest(lines) AS line, generate_subscripts(lines, 1) AS no FROM (SELECT doc_id, string_split(text, chr(10)) AS lines FROM {docs} WHERE text IS NOT NULL))),
+c AS (SELECT *, (n >= 20 AND regexp_matches(line, '[^ \t\n\x0B\f\r]')) AS comparable FROM l),
+d AS (SELECT line, min(n) AS n, min((doc_id, no)) AS first FROM c WHERE comparable GROUP BY line),
+k AS (
+  SELECT line, first, n, 'h' || len || ':' || line[1:len // 2] AS key FROM d, unnest([n, n - 1]) AS t(len)
+  UNION ALL SELECT line, first, n, 't' || len || ':' || line[n - (len - len // 2) + 1:n] FROM d, unnest([n, n - 1]) AS t(len)),
+gone AS (SELECT DISTINCT x.line FROM k x JOIN k y ON x.key = y.key AND y.first < x.first WHERE levenshtein(x.line, y.line) <= 1),
+stay AS (SELECT first.doc_id AS doc_id, first.no AS no FROM (SELECT {{'doc_id': first[1], 'no': first[2]}} AS first FROM d WHERE line NOT IN (SELECT line FROM gone))),
+left_lines AS (
+  SELECT c.doc_id, string_agg(c.line, chr(10) ORDER BY c.no) AS text, count(*) AS n FROM c LEFT JOIN stay s ON c.doc_id = s.doc_id AND c.no = s.no
+  WHERE NOT c.comparable OR s.no IS NOT NULL GROUP BY c.doc_id),
+deduped AS (
+  SELECT o.doc_id, CASE WHEN o.text IS NOT NULL THEN coalesce(left_lines.text, '') END AS text, CASE WHEN o.text IS NULL THEN 0 ELSE len(string_split(o.text, chr(10))) END::BIGINT AS n_lines,
+         CASE WHEN o.text IS NULL THEN 0 ELSE len(string_split(o.text, chr(10))) - coalesce(left_lines.n, 0) END::BIGINT AS n_removed
+  FROM {docs} o LEFT JOIN left_lines ON o.doc_id = left_lines.doc_id)
+"""
+
+OP3 = "WITH " + LINE_DEDUP.format(docs="documents") + "SELECT doc_id, text, n_lines, n_removed FROM deduped"
+
+
 def oracle_sql() -> dict[str, str]:
-    return {"op7_quality": OP7}
+    return {"op3_line_dedup": OP3, "op7_quality": OP7}

@@ -6,7 +6,7 @@ from relrank import _tokenizer_assets
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from relrank.llm import bpe, html_text, lang, near_dup, quality, secret_scan, toxicity
+from relrank.llm import bpe, html_text, lang, line_dedup, near_dup, quality, secret_scan, toxicity
 from relrank.llm.common import bucket_of, table
 from relrank.llm.oracles import oracle_sql
 
@@ -21,6 +21,10 @@ def op2_html(spark: SparkSession, sf_dir: str) -> DataFrame:
     return html_text.extract(table(spark, sf_dir, "pages"))
 
 
+def op3_line_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return line_dedup.marked(table(spark, sf_dir, "documents").select("doc_id", "text"))
+
+
 def op4_secrets(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = table(spark, sf_dir, "documents")
     return secret_scan.digests(secret_scan.scan(docs, secret_scan.infer(docs)))
@@ -50,4 +54,4 @@ def op10_language(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def queries() -> dict:
-    return {"op1_bpe": op1_bpe, "op2_html": op2_html, "op4_secrets": op4_secrets, "op6_near_dup": op6_near_dup, "op7_quality": op7_quality, "op8_toxicity": op8_toxicity, "op10_language": op10_language}
+    return {"op1_bpe": op1_bpe, "op2_html": op2_html, "op3_line_dedup": op3_line_dedup, "op4_secrets": op4_secrets, "op6_near_dup": op6_near_dup, "op7_quality": op7_quality, "op8_toxicity": op8_toxicity, "op10_language": op10_language}
