@@ -38,6 +38,11 @@ def ascii_lower(text: str) -> str:
     return text.encode("utf-8", "surrogatepass").lower().decode("utf-8", "surrogatepass")
 
 
+def ascii_words(text: str | None) -> list[bytes]:
+    """The words of a text with A-Z lower-cased, as UTF-8: bytes.split() parts at the same six characters."""
+    return text.encode("utf-8", "surrogatepass").lower().split() if text else []
+
+
 def words_col(text: Column) -> Column:
     """The words of a text as an array; null gives an empty array."""
     split = F.split(F.coalesce(text, F.lit("")), _SPACES)

@@ -28,7 +28,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from relrank.llm.common import WORD, ascii_lower, staged
+from relrank.llm.common import ascii_words, staged
 
 SLOTS = 1 << 20
 BANDS, ROWS = 45, 6
@@ -37,7 +37,7 @@ BROADCAST_IDS = 1_000_000
 CACHE_WORDS = 400_000
 _STEP, _MIX = np.uint64(0x9E3779B97F4A7C15), np.uint64(0xD6E8FEB86659FD93)
 _S32 = np.uint64(32)
-_cache: dict[str, int] = {}
+_cache: dict[bytes, int] = {}
 
 
 def _mixed(x: np.ndarray) -> np.ndarray:
@@ -46,7 +46,7 @@ def _mixed(x: np.ndarray) -> np.ndarray:
     return x ^ (x >> _S32)
 
 
-def _hashes(words: list[str]) -> np.ndarray:
+def _hashes(words: list[bytes]) -> np.ndarray:
     got = list(map(_cache.get, words))
     if None in got:
         if len(_cache) > CACHE_WORDS:
@@ -59,7 +59,7 @@ def _hashes(words: list[str]) -> np.ndarray:
 
 def shingles(text: str | None, width: int) -> np.ndarray:
     """The set of a text's shingles as sorted 64-bit hashes."""
-    words = WORD.findall(ascii_lower(text)) if text else []
+    words = ascii_words(text)
     if not words:
         return np.empty(0, np.uint64)
     h = _hashes(words)

@@ -6,7 +6,7 @@ from relrank import _tokenizer_assets
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from relrank.llm import bpe, html_text, lang, line_dedup, near_dup, quality, secret_scan, toxicity
+from relrank.llm import bpe, html_text, lang, line_dedup, lm, near_dup, quality, secret_scan, toxicity
 from relrank.llm.common import bucket_of, table
 from relrank.llm.oracles import oracle_sql
 
@@ -30,6 +30,13 @@ def op4_secrets(spark: SparkSession, sf_dir: str) -> DataFrame:
     return secret_scan.digests(secret_scan.scan(docs, secret_scan.infer(docs)))
 
 
+def op5_lm(spark: SparkSession, sf_dir: str) -> DataFrame:
+    docs = table(spark, sf_dir, "documents")
+    held_out = bucket_of(F.col("doc_id"), 7) == 2
+    scored = lm.score(docs, lm.learn(docs, ~held_out))
+    return scored.select("doc_id", held_out.alias("held_out"), "n_tokens", "n_known", "train_tokens", "base_score", "score")
+
+
 def op6_near_dup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return near_dup.find(table(spark, sf_dir, "documents"), width=2, percent=80)
 
@@ -54,4 +61,4 @@ def op10_language(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def queries() -> dict:
-    return {"op1_bpe": op1_bpe, "op2_html": op2_html, "op3_line_dedup": op3_line_dedup, "op4_secrets": op4_secrets, "op6_near_dup": op6_near_dup, "op7_quality": op7_quality, "op8_toxicity": op8_toxicity, "op10_language": op10_language}
+    return {"op1_bpe": op1_bpe, "op2_html": op2_html, "op3_line_dedup": op3_line_dedup, "op4_secrets": op4_secrets, "op5_lm": op5_lm, "op6_near_dup": op6_near_dup, "op7_quality": op7_quality, "op8_toxicity": op8_toxicity, "op10_language": op10_language}
