@@ -6,7 +6,7 @@ from relrank import _tokenizer_assets
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from relrank.llm import bpe, html_text, lang, line_dedup, lm, near_dup, quality, secret_scan, toxicity
+from relrank.llm import bpe, decontam, html_text, lang, line_dedup, lm, near_dup, quality, secret_scan, toxicity
 from relrank.llm.common import bucket_of, table
 from relrank.llm.oracles import oracle_sql
 
@@ -53,6 +53,11 @@ def op8_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
     return scored.select("doc_id", (bucket_of(F.col("doc_id"), 5) == 0).alias("held_out"), "score", (F.col("score") >= 0.5).cast("int").alias("predicted"))
 
 
+def op9_decontam(spark: SparkSession, sf_dir: str) -> DataFrame:
+    found = decontam.find(table(spark, sf_dir, "documents").select("doc_id", "text"), table(spark, sf_dir, "benchmark"))
+    return found.select("doc_id", (F.size("items") > 0).alias("leaked"), F.size("items").cast("long").alias("n_items"), "items")
+
+
 def op10_language(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = table(spark, sf_dir, "documents")
     held_out = bucket_of(F.col("doc_id"), 4) == 2
@@ -61,4 +66,4 @@ def op10_language(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def queries() -> dict:
-    return {"op1_bpe": op1_bpe, "op2_html": op2_html, "op3_line_dedup": op3_line_dedup, "op4_secrets": op4_secrets, "op5_lm": op5_lm, "op6_near_dup": op6_near_dup, "op7_quality": op7_quality, "op8_toxicity": op8_toxicity, "op10_language": op10_language}
+    return {"op1_bpe": op1_bpe, "op2_html": op2_html, "op3_line_dedup": op3_line_dedup, "op4_secrets": op4_secrets, "op5_lm": op5_lm, "op6_near_dup": op6_near_dup, "op7_quality": op7_quality, "op8_toxicity": op8_toxicity, "op9_decontam": op9_decontam, "op10_language": op10_language}
