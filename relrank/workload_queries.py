@@ -2,10 +2,282 @@
 
 from __future__ import annotations
 
+from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
+
+from relrank.functions.coefficients import Bound, bind, bucketed
+from relrank.operators import metrics, prep
+from relrank.operators.text import text_cosine
+from relrank.plans import topk
+from relrank.query import Condition, Model, RankedQuery, RelationProfile, Smooth
+from relrank.sources import logs, tables
+from relrank.sources.tables import LINEITEM, LINEITEM_TID, PART, read
+from relrank.streaming import workload
+
+TID = LINEITEM_TID
+ATTRS = ["l_returnflag", "l_linestatus", "l_linenumber", "l_discount", "l_tax"]
+SIX = RankedQuery.of(Condition.eq("l_returnflag", "R"), Condition.eq("l_linestatus", "F"), Condition.eq("l_linenumber", 3), Condition.eq("l_quantity", 17.0), Condition.eq("l_discount", 0.03), Condition.eq("l_tax", 0.05))
+TWO = RankedQuery.of(Condition.eq("l_returnflag", "R"), Condition.eq("l_linestatus", "F"))
+PARTS = RankedQuery.of(Condition.eq("p_brand", "Brand#1"), Condition.eq("p_type", "PROMO"))
+
+
+def _lineitem(spark, d) -> DataFrame:
+    return read(spark, d, "lineitem")
+
+
+def _rarity(df: DataFrame, attrs: list[str], numeric: tuple[str, ...] = ()) -> Model:
+    idf = prep.build_idf(df, attrs).withColumns({"rqf": F.lit(0), "rqf_max": F.lit(0), "qf": F.lit(0.0), "qf_smooth": F.lit(1.0), "qfidf": F.col("idf")})
+    return Model(idf, 0, {a: prep.density(df, a) for a in numeric})
+
+
+def _bound(spark, d, query: RankedQuery, measure: str = "idf", **options) -> tuple[DataFrame, Bound]:
+    df = _lineitem(spark, d)
+    own = [c.attr for c in query.conditions]
+    return df, bind(df, query, LINEITEM, _rarity(df, [a for a in own if a in LINEITEM.categorical], tuple(a for a in own if a in LINEITEM.numeric)), measure, **options)
+
+
+def _conditions(spark, d) -> DataFrame:
+    return logs.parse_log(logs.log_baskets(spark, d))[0]
+
+
+def _demand(spark, d, pairs: bool = False) -> tuple[DataFrame, Model]:
+    part, conditions = read(spark, d, "part"), _conditions(spark, d)
+    qf = prep.build_qf(conditions)
+    weights = prep.build_qfidf(prep.build_idf(part, list(PART.categorical)), qf)
+    top = float(qf.agg(F.max("rqf_max")).first()[0] or 0)
+    return part, Model(weights, 0, pairs=prep.build_pairs(conditions, qf) if pairs else None, rqf_max=top)
+
+
+def _scan(query, measure="idf", **options):
+    def run(spark: SparkSession, d: str) -> DataFrame:
+        df, b = _bound(spark, d, query, measure)
+        return topk.scan_topk(df, b, **options).select("rank", *TID, "score")
+
+    return run
+
+
+def _parts(measure):
+    def run(spark, d):
+        part, model = _demand(spark, d, measure == "cooccur")
+        return topk.scan_topk(part, bind(part, PARTS, PART, model, measure)).select("rank", "p_partkey", "score")
+
+    return run
+
+
+def _waves(query, measure="idf", indexed=None, policy="lockstep"):
+    def run(spark, d):
+        df, b = _bound(spark, d, query, measure)
+        return topk.threshold_topk(df, b, indexed=indexed, policy=policy)[0].select("rank", *TID, "score")
+
+    return run
+
+
+def _part_waves(measure):
+    def run(spark, d):
+        part, model = _demand(spark, d, measure == "cooccur")
+        return topk.threshold_topk(part, bind(part, PARTS, PART, model, measure), block=64)[0].select("rank", "p_partkey", "score")
+
+    return run
+
+
+NUMERIC = RankedQuery.of(Condition.eq("l_extendedprice", 30000.0))
+MIXED = RankedQuery.of(Condition.eq("l_returnflag", "R"), Condition.eq("l_linenumber", 3), Condition.eq("l_extendedprice", 30000.0))
+SETS = RankedQuery.of(Condition.isin("l_linenumber", 1, 3, 5), Condition.eq("l_returnflag", "R"))
+RANGE = RankedQuery.of(Condition.between("l_extendedprice", 20000, 40000), Condition.eq("l_returnflag", "R"))
+
+
+def idf_weights(spark, d):
+    return prep.build_idf(_lineitem(spark, d), list(LINEITEM.categorical)).select("attr", "val", "freq", "n", F.round("idf", 6).alias("idf"))
+
+
+def kernel_idf_points(spark, d):
+    df = read(spark, d, "orders")
+    points = spark.createDataFrame([(float(x),) for x in (50000, 100000, 150000, 200000, 450000)], "q double")
+    return prep.kernel_idf_exact(prep.density(df, "o_totalprice"), points).select("q", F.round("idf", 6).alias("idf"))
+
+
+def smooth_hist(spark, d):
+    return prep.build_smooth(read(spark, d, "part"), "p_size", h=2.0, bins_per_h=4).select("bin", F.round("center", 6).alias("center"), "cnt", F.round("idf", 6).alias("idf"))
+
+
+def qf_weights(spark, d):
+    return prep.build_qf(_conditions(spark, d)).select("attr", "val", "rqf", "rqf_max", F.round("qf", 6).alias("qf"), F.round("qf_smooth", 6).alias("qf_smooth"))
+
+
+def qfidf_weights(spark, d):
+    return _demand(spark, d)[1].weights.select("attr", "val", "freq", "rqf", F.round("idf", 6).alias("idf"), F.round("qf_smooth", 6).alias("qf_smooth"), F.round("qfidf", 6).alias("qfidf"))
+
+
+def qf_numeric_topk(spark, d):
+    part, c = read(spark, d, "part"), _conditions(spark, d)
+    ends = c.filter(F.col("attr") == "p_size").select(F.explode(F.array("lo", "hi")).alias("v"))
+    model = Model(prep.build_idf(part, ["p_type"]), 0, {"p_size": prep.density(part, "p_size")}, {"p_size": prep.density(ends, "v")})
+    b = bind(part, RankedQuery.of(Condition.eq("p_size", 20.0)), RelationProfile(("p_partkey",), (), ("p_size",)), model, "qf")
+    return topk.scan_topk(part, b).select("rank", "p_partkey", "score")
+
+
+def jaccard_pairs(spark, d):
+    c = _conditions(spark, d)
+    return prep.build_pairs(c, prep.build_qf(c)).select("attr", "t", "q", "n_both", "n_either", F.round("jaccard", 6).alias("jaccard"), F.round("coeff", 6).alias("coeff"))
+
+
+def fpgrowth_pairs(spark, d):
+    c = _conditions(spark, d)
+    return prep.build_pairs(c, prep.build_qf(c), miner="fpgrowth").select("attr", "t", "q", "n_both", "n_either", F.round("jaccard", 6).alias("jaccard"), F.round("coeff", 6).alias("coeff"))
+
+
+def sequence_pairs(spark, d):
+    return prep.pairs_from_sequences(logs.log_events(spark, d))
+
+
+def expert_topk(spark, d):
+    df, b = _bound(spark, d, RankedQuery.of(Condition.eq("l_returnflag", "R"), Condition.eq("l_linenumber", 3)), "expert", expert={("l_returnflag", "R"): 2.0, ("l_linenumber", 3): 1.5})
+    return topk.scan_topk(df, b).select("rank", *TID, "score")
+
+
+def bucket_topk(method):
+    def run(spark, d):
+        df = read(spark, d, "orders")
+        rows = df.select("o_orderkey", F.round(bucketed(df, "o_totalprice", 150000.0, 20, method), 10).alias("_s"))
+        return topk._finish(rows, ("o_orderkey",), 10)
+
+    return run
+
+
+def tfidf_cosine(spark, d):
+    return text_cosine(read(spark, d, "documents"), read(spark, d, "benchmark"), 5)
+
+
+def score_classes(spark, d):
+    return topk.score_classes(*_bound(spark, d, SIX))
+
+
+def tie_qf(spark, d):
+    part, model = _demand(spark, d)
+    b = bind(part, RankedQuery.of(Condition.eq("p_type", "PROMO")), PART, model, "idf")
+    return topk.topk_with_ties(part, b, model.weights, ["p_name", "p_brand"], "qf", model.rqf_max)
+
+
+def tie_idf(how):
+    def run(spark, d):
+        df, b = _bound(spark, d, TWO)
+        weights = prep.build_idf(df, ["l_linenumber", "l_quantity"])
+        return topk.topk_with_ties(df, b, weights, ["l_linenumber", "l_quantity"], how)
+
+    return run
+
+
+def many_answers(spark, d):
+    part, model = _demand(spark, d)
+    return topk.rank_many(part, RankedQuery.of(Condition.eq("p_type", "PROMO")), ("p_partkey",), model.weights, ["p_brand"], "qf", model.rqf_max)
+
+
+def access_profile(spark, d):
+    return topk.access_profile(*_bound(spark, d, SIX))
+
+
+def block_topk(spark, d):
+    df, b = _bound(spark, d, SIX)
+    return topk.block_topk(df, b, F.floor(F.col("l_orderkey") / 256))[0].select("rank", *TID, "score")
+
+
+def other_plan(plan):
+    def run(spark, d):
+        return plan(*_bound(spark, d, SIX)).select("rank", *TID, "score")
+
+    return run
+
+
+def vector_topk(spark, d):
+    e = read(spark, d, "embeddings")
+    return topk.vector_topk(e, e.filter("vec_id = 0").first()["embedding"])
+
+
+def drawn(m: int, k: int = 10, n: int = 100):
+    def run(spark, d):
+        df, attrs = _lineitem(spark, d), ATTRS[:m]
+        return topk.batch_topk(df, TID, topk.drawn_queries(df, TID, prep.build_idf(df, attrs), attrs, n), attrs, k)
+
+    return run
+
+
+def e8_skew(spark, d):
+    df = tables.skewed(_lineitem(spark, d), TID, {"a": 25, "b": 50, "c": 7}, 2.0)
+    attrs = ["z_a", "z_b", "z_c"]
+    return topk.batch_topk(df, TID, topk.drawn_queries(df, TID, prep.build_idf(df, attrs), attrs, 20), attrs, 10)
+
+
+def boolean_select(spark, d):
+    return topk.boolean_select(_lineitem(spark, d), RankedQuery.of(*SIX.conditions[:3], Condition.between("l_extendedprice", 20000, 40000))).select(*TID)
+
+
+def random_topk(spark, d):
+    return topk.random_topk(_lineitem(spark, d), TID, 25)
+
+
+def _judged(spark, d):
+    ranked = drawn(3)(spark, d).select("query_id", "rank", F.concat_ws("-", *[F.col(c).cast("string") for c in TID[:4]]).alias("tid"))
+    rel = (F.conv(F.substring(F.md5(F.concat_ws("|", F.col("query_id").cast("string"), "tid")), 1, 4), 16, 10).cast("long") < 30000).cast("int")
+    return ranked, ranked.select("query_id", F.lit(1).cast("long").alias("user_id"), "tid", rel.alias("rel")).distinct()
+
+
+def r_metric(spark, d):
+    return metrics.r_metric(*_judged(spark, d)).select("query_id", "user_id", F.round("r", 6).alias("r"))
+
+
+def log_sample_qf(spark, d):
+    return prep.build_qf(prep.sample_log(_conditions(spark, d), 0.25)).select("attr", "val", "rqf")
+
+
+def star_topk(spark, d):
+    df = tables.listings(spark, d)
+    q = RankedQuery.of(Condition.eq("city", "NATION_1"), Condition.eq("class", "PROMO"), Condition.eq("bedrooms", 3))
+    return topk.scan_topk(df, bind(df, q, tables.LISTINGS, _rarity(df, ["city", "class", "bedrooms"]), "idf")).select("rank", *TID, "score")
+
+
+def parse_log(spark, d):
+    return _conditions(spark, d).select("query_id", "attr", "op", "val", "lo", "hi")
+
+
+def windows(spark, d):
+    return workload.windowed_rqf(logs.log_events(spark, d), "1 day")
+
+
+def rollup_log(spark, d):
+    return logs.log_events(spark, d).rollup("user_id", "val").agg(F.count("*").alias("n"))
+
+
+def cube_log(spark, d):
+    e = logs.log_events(spark, d).withColumn("day", F.date_format("ts", "yyyy-MM-dd"))
+    return e.cube("day", "val").agg(F.count("*").alias("n"))
+
+
+def seen_anti_join(spark, d):
+    df, b = _bound(spark, d, SIX)
+    return df.select(*TID).join(topk.scan_topk(df, b).select(*TID), list(TID), "left_anti").groupBy().agg(F.count("*").alias("unseen"))
+
+
+def topk_agreement(spark, d):
+    df, b = _bound(spark, d, SIX)
+    return metrics.topk_agreement(topk.scan_topk(df, b), topk.signature_topk(df, b), list(TID))
+
 
 def queries() -> dict:
-    return {}
+    out = {
+        "overlap_topk": _scan(SIX, "overlap"), "idf_weights": idf_weights, "idf_topk": _scan(SIX), "kernel_idf_points": kernel_idf_points, "numeric_idf_topk": _scan(NUMERIC), "smooth_hist": smooth_hist,
+        "qf_weights": qf_weights, "qf_topk": _parts("qf"), "qf_numeric_topk": qf_numeric_topk, "qfidf_weights": qfidf_weights, "qfidf_topk": _parts("qfidf"), "in_set_max": _scan(SETS), "in_set_avg": _scan(SETS, set_agg="avg"),
+        "range_grid": _scan(RANGE), "range_clamp": _scan(RANGE, range_max="clamp"), "mixed_topk": _scan(MIXED), "jaccard_pairs": jaccard_pairs, "fpgrowth_pairs": fpgrowth_pairs, "cooccur_topk": _parts("cooccur"), "sequence_pairs": sequence_pairs,
+        "expert_topk": expert_topk, "bucket_width_topk": bucket_topk("width"), "bucket_depth_topk": bucket_topk("depth"), "tfidf_cosine": tfidf_cosine, "score_classes": score_classes, "tie_qf": tie_qf, "tie_idf_rare": tie_idf("idf_rare"),
+        "tie_idf_common": tie_idf("idf_common"), "many_answers": many_answers, "threshold_overlap": _waves(SIX, "overlap"), "threshold_idf": _waves(SIX), "threshold_qf": _part_waves("qf"), "threshold_numeric": _waves(MIXED),
+        "threshold_partial_index": _waves(SIX, indexed=["l_quantity", "l_discount"]), "threshold_in_range": _waves(SETS), "threshold_cooccur": _part_waves("cooccur"), "threshold_rarest": _waves(SIX, policy="rarest"), "access_profile": access_profile,
+        "block_topk": block_topk, "inverted_topk": other_plan(topk.inverted_topk), "signature_topk": other_plan(topk.signature_topk), "full_sort_topk": other_plan(topk.full_sort_topk), "vector_topk": vector_topk, "batch_topk": drawn(4, 10, 20),
+        "boolean_select": boolean_select, "random_topk": random_topk, "r_metric": r_metric, "log_sample_qf": log_sample_qf, "star_topk": star_topk, "parse_log": parse_log, "stream_qf_windows": windows, "e6_k10": drawn(3, 10), "e6_k100": drawn(3, 100),
+        "e8_skew": e8_skew, "rollup_log": rollup_log, "cube_log": cube_log, "seen_anti_join": seen_anti_join, "topk_agreement": topk_agreement,
+    }
+    return out | {f"e5_w{m}": drawn(m) for m in range(1, 6)}
 
 
 def oracle_sql() -> dict[str, str]:
-    return {}
+    from relrank import oracle_texts
+
+    return oracle_texts.oracle_sql()
