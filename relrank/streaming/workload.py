@@ -10,17 +10,22 @@ def read_log(spark: SparkSession, path: str, schema, files_per_trigger: int = 1)
     return spark.readStream.schema(schema).option("maxFilesPerTrigger", files_per_trigger).parquet(path)
 
 
+def _marked(conditions: DataFrame, late: str) -> DataFrame:
+    """A stream with its watermark, which needs times with a zone."""
+    return conditions.withColumn("ts", F.col("ts").cast("timestamp")).withWatermark("ts", late) if conditions.isStreaming else conditions
+
+
 def windowed_rqf(conditions: DataFrame, window: str = "1 day", late: str = "1 day", slide: str | None = None) -> DataFrame:
     """window_start, attr, val, rqf of a stream or a table of conditions with a time. Queries later than the watermark
     are dropped, and state of closed windows goes."""
-    marked = conditions.withWatermark("ts", late) if conditions.isStreaming else conditions
+    marked = _marked(conditions, late)
     w = F.window("ts", window, slide) if slide else F.window("ts", window)
-    return marked.groupBy(w.alias("w"), "attr", "val").agg(F.count("*").alias("rqf")).select(F.col("w.start").alias("window_start"), "attr", "val", "rqf")
+    return marked.groupBy(w.alias("w"), "attr", "val").agg(F.count("*").alias("rqf")).select(F.col("w.start").cast("timestamp_ntz").alias("window_start"), "attr", "val", "rqf")
 
 
 def sessions(conditions: DataFrame, gap: str = "30 minutes", late: str = "1 hour") -> DataFrame:
     """user_id, begin, n: runs of a user's queries without a longer gap."""
-    marked = conditions.withWatermark("ts", late) if conditions.isStreaming else conditions
+    marked = _marked(conditions, late)
     return marked.groupBy("user_id", F.session_window("ts", gap).alias("s")).agg(F.count("*").alias("n")).select("user_id", F.col("s.start").alias("begin"), "n")
 
 
