@@ -5,10 +5,12 @@ slots, the second (a shuffled table of ranks) is read from there onwards, one sl
 coordinate k is the least rank k slots behind any of the shingles. Coordinates are cut into bands; documents that agree
 in a band are candidates.
 
-Documents with equal sets are one class. Within a band's bucket every class is first compared with two leaders (the
-least and the greatest id); the exact intersection of whole sets confirms a link. Only buckets whose members are then
-still in different components are compared further, class by class across components, so that no link that could join
-two components is left out and no group is expanded into all its pairs.
+Documents with equal sets are one class. Within a band's bucket every class is first compared with one leader, the
+member that meets most others in all its buckets (of a text and its edited copies, the text itself); the exact
+intersection of whole sets confirms a link. Buckets whose members are then in different components choose a leader anew,
+by the members of other components that it meets, for `ROUNDS` rounds. Of what is still apart, those outside the largest
+component are compared with all members in blocks, except where the shingles that one shares with anyone in reach can't
+make up the similarity; so no link that could join two components is left out, and no group is expanded into its pairs.
 
 Defined results: null, empty and blank texts have no shingles and are linked with nothing; fewer words than a shingle
 takes make one shingle of all words; rows that share an id count as one document as far as links go, and are all
@@ -22,9 +24,10 @@ import functools
 from collections.abc import Iterator
 
 import numpy as np
+import pandas as pd
 import pyarrow as pa
 import xxhash
-from pyspark.sql import Column, DataFrame
+from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
@@ -32,6 +35,9 @@ from relrank.llm.common import ascii_words, staged
 
 SLOTS = 1 << 20
 BANDS, ROWS = 45, 6
+ROUNDS = 2
+#: Members of a cluster are compared with those outside its largest component in blocks of about so many.
+BLOCK = 256
 #: A list of ids up to this length may be broadcast.
 BROADCAST_IDS = 1_000_000
 CACHE_WORDS = 400_000
@@ -149,6 +155,78 @@ def components(links: DataFrame) -> DataFrame:
         labels = labels.select("node", "c")
 
 
+def _apart(held: DataFrame, found: DataFrame | None) -> DataFrame:
+    """bucket, node, component of the buckets whose members are in different components."""
+    if found is None:
+        return held.withColumn("component", F.col("node"))
+    placed = held.join(found, "node", "left").select("bucket", "node", F.coalesce("component", "node").alias("component"))
+    mixed = placed.groupBy("bucket").agg(F.min("component").alias("x"), F.max("component").alias("y"), F.count("*").alias("n"))
+    mixed = mixed.filter((F.col("x") != F.col("y")) & (F.col("n") > 2)).select("bucket")  # of two, one is the leader
+    return placed.join(mixed, "bucket", "left_semi")
+
+
+def _to_leaders(placed: DataFrame) -> DataFrame:
+    """Pairs (a, b) of each member with its bucket's leader, if they are in different components. The leader is the
+    member that meets most members of other components, by all its buckets."""
+    in_bucket = placed.groupBy("bucket").agg(F.count("*").alias("size"))
+    of_component = placed.groupBy("bucket", "component").agg(F.count("*").alias("own"))
+    met = placed.join(of_component, ["bucket", "component"]).join(in_bucket, "bucket").withColumn("others", F.col("size") - F.col("own"))
+    rank = met.groupBy("node").agg(F.sum("others").alias("rank"))
+    leader = placed.join(rank, "node").groupBy("bucket").agg(F.max_by(F.struct("node", "component"), F.struct("rank", "node")).alias("l"))
+    to = placed.join(leader, "bucket").filter(F.col("component") != F.col("l.component"))
+    return to.select(F.least("node", "l.node").alias("a"), F.greatest("node", "l.node").alias("b")).distinct()
+
+
+def _across(placed: DataFrame, docs: DataFrame, key: str, text: str, width: int, percent: int) -> DataFrame:
+    """Links (a, b) of those that are outside the largest component of their cluster (of buckets that share members),
+    found by comparing them with the cluster's members, block by block.
+
+    A shingle that no other member of a cluster has can't be in an intersection: who has too many of these is linked
+    with nobody and needs no comparison."""
+    cluster = components(_to_leaders(placed.withColumn("component", F.col("node")))).withColumnRenamed("component", "cluster")
+    members = staged(cluster.join(placed.select("node", "component").distinct(), "node"))
+    sets = staged(_sets(docs, key, text, staged(members.select("node")), width).join(members, "node"))
+    each = sets.select("node", "cluster", F.explode("s").alias("x"))
+    alone = each.groupBy("cluster", "x").agg(F.count("*").alias("n"), F.min("node").alias("node")).filter(F.col("n") == 1).groupBy("node").agg(F.count("*").alias("alone"))
+    counts = members.groupBy("cluster", "component").agg(F.count("*").alias("n"))
+    largest = counts.groupBy("cluster").agg(F.max_by("component", F.struct("n", "component")).alias("largest"), F.sum("n").alias("members"))
+    rows = sets.join(alone, "node", "left").join(largest, "cluster").withColumn("met", F.size("s") - F.coalesce("alone", F.lit(0)))
+    outside = (F.col("component") != F.col("largest")) & (100 * F.col("met") >= percent * F.size("s"))
+    rows = staged(rows.select("cluster", "node", "s", "members", outside.alias("asks")))
+    asked = rows.filter("asks").groupBy("cluster").agg(F.count("*").alias("askers"))
+    blocks = lambda n: F.ceil(F.col(n) / BLOCK).cast("int")
+    own = lambda n: F.pmod(F.xxhash64("node"), blocks(n)).cast("int")
+    every = lambda n: F.explode(F.sequence(F.lit(0), blocks(n) - 1))
+    rows = rows.join(asked, "cluster")
+    told = rows.select("cluster", "node", "s", F.lit(False).alias("asks"), own("members").alias("mb"), every("askers").alias("ab"))
+    asks = rows.filter("asks").select("cluster", "node", "s", "asks", own("askers").alias("ab"), every("members").alias("mb"))
+    kind = placed.schema["node"].dataType
+    out = T.StructType([T.StructField("a", kind), T.StructField("b", kind)])
+    return told.unionByName(asks).groupBy("cluster", "mb", "ab").applyInPandas(lambda pdf: _linked(pdf, percent), out).distinct()
+
+
+def _linked(pdf: pd.DataFrame, percent: int) -> pd.DataFrame:
+    """The links between the askers of a block and its other rows, by whole sets."""
+    told = pdf[~pdf["asks"]]
+    nodes = told["node"].tolist()
+    if not nodes or len(told) == len(pdf):
+        return pd.DataFrame({"a": pd.Series([], pdf["node"].dtype), "b": pd.Series([], pdf["node"].dtype)})
+    sizes = np.array([len(s) for s in told["s"]])
+    every, owner = np.concatenate(told["s"].tolist()), np.repeat(np.arange(len(nodes)), sizes)
+    order = np.argsort(every, kind="stable")
+    every, owner = every[order], owner[order]
+    found: set[tuple[int, int]] = set()
+    for node, s in zip(pdf["node"][pdf["asks"]], pdf["s"][pdf["asks"]]):
+        low, high = np.searchsorted(every, s, "left"), np.searchsorted(every, s, "right")
+        n = high - low
+        at = np.repeat(low - np.concatenate(([0], np.cumsum(n)[:-1])), n) + np.arange(n.sum())
+        common = np.bincount(owner[at], minlength=len(nodes))
+        for i in np.flatnonzero((common > 0) & (100 * common >= percent * (sizes + len(s) - common))).tolist():
+            if nodes[i] != node:
+                found.add((min(node, nodes[i]), max(node, nodes[i])))
+    return pd.DataFrame(sorted(found), columns=["a", "b"]).astype(pdf["node"].dtype)
+
+
 def find(docs: DataFrame, key: str = "doc_id", text: str = "text", width: int = 5, percent: int = 80) -> DataFrame:
     """key, n_shingles, component_id and kept (the document is its component's least id) for every row."""
     made = staged(sketch(docs, key, text, width))
@@ -156,21 +234,25 @@ def find(docs: DataFrame, key: str = "doc_id", text: str = "text", width: int =
     classes = staged(made.filter(F.col("n") > 0).groupBy("fa", "fb").agg(F.min(key).alias("node"), F.count("*").alias("rows")))
     nodes = classes.filter(F.col("node").isNotNull()).select(F.col("node").alias(key))
     bands = made.filter(F.col("n") > 0).join(nodes, key, "left_semi").select(F.col(key).alias("node"), F.explode("bands").alias("bucket"))
-    leaders = staged(bands.groupBy("bucket").agg(F.min("node").alias("low"), F.max("node").alias("high")).filter(F.col("low") != F.col("high")))
-    held = staged(bands.join(leaders, "bucket").select("bucket", "node", "low", "high").distinct())
-    ordered: tuple[Column, Column] = (F.least("node", "to").alias("a"), F.greatest("node", "to").alias("b"))
-    stars = staged(held.select("node", F.explode(F.array("low", "high")).alias("to")).filter(F.col("node") != F.col("to")).select(*ordered).distinct())
-    links = staged(_confirmed(stars, docs, key, text, width, percent))
-    found = components(links)
-    placed = held.select("bucket", "node").join(found, "node", "left").withColumn("component", F.coalesce("component", "node"))
-    placed = staged(placed)
-    mixed = placed.groupBy("bucket").agg(F.min("component").alias("x"), F.max("component").alias("y"), F.count("*").alias("members")).filter((F.col("x") != F.col("y")) & (F.col("members") > 3)).select("bucket")
-    open_ = staged(placed.join(mixed, "bucket", "left_semi"))
-    if not open_.isEmpty():
-        left, right = (open_.select("bucket", F.col("node").alias(n), F.col("component").alias(f"c{n}")) for n in "ab")
-        across = left.join(right, "bucket").filter((F.col("a") < F.col("b")) & (F.col("ca") != F.col("cb"))).select("a", "b").distinct()
-        more = staged(_confirmed(staged(across.join(stars, ["a", "b"], "left_anti")), docs, key, text, width, percent))
-        found = components(links.unionByName(more))
+    shared = staged(bands.groupBy("bucket").agg(F.count("*").alias("size")).filter(F.col("size") > 1))
+    held = staged(bands.join(shared, "bucket").select("bucket", "node").distinct())
+    found, links, tested, placed = None, None, None, held.withColumn("component", F.col("node"))
+    for turn in range(ROUNDS + 1):
+        if turn < ROUNDS:
+            pairs = _to_leaders(placed)
+            pairs = staged(pairs if tested is None else pairs.join(tested, ["a", "b"], "left_anti"))
+            tested = pairs if tested is None else tested.unionByName(pairs)
+            new = staged(_confirmed(pairs, docs, key, text, width, percent))
+        else:
+            new = staged(_across(placed, docs, key, text, width, percent))
+        if not new.isEmpty():
+            links = new if links is None else links.unionByName(new)
+            found = components(links)
+        placed = staged(_apart(held, found))
+        if placed.isEmpty():
+            break
+    if found is None:
+        found = held.filter(F.lit(False)).select("node", F.col("node").alias("component"))
     # sets that stand for more than one document, or whose component is another document
     moved = classes.join(found, "node", "left").select("fa", "fb", F.coalesce("component", "node").alias("component_id"))
     out = made.select(key, F.col("n").alias("n_shingles"), "fa", "fb").join(moved, ["fa", "fb"], "left")
