@@ -142,17 +142,43 @@ def _confirmed(pairs: DataFrame, docs: DataFrame, key: str, text: str, width: in
 
 
 def components(links: DataFrame) -> DataFrame:
-    """node and component (the least node that it is linked with, directly or not) for the nodes of links (a, b)."""
-    both = staged(links.select("a", "b").union(links.select(F.col("b").alias("a"), F.col("a").alias("b"))).distinct())
-    labels = staged(both.groupBy(F.col("a").alias("node")).agg(F.min("b").alias("m")).select("node", F.least("node", "m").alias("c")))
+    """node and component (the least node that it is linked with, directly or not) for the nodes of links (a, b).
+
+    Every node points to its least neighbour, pointers are followed to their ends, and the links are drawn anew between
+    the ends, where few are left: rounds fall with the logarithm of a component's diameter, links from round to round."""
+    edges, total = staged(links.select("a", "b").distinct()), None
     while True:
-        near = both.join(labels.select(F.col("node").alias("b"), "c"), "b").groupBy(F.col("a").alias("node")).agg(F.min("c").alias("m"))
-        step = staged(labels.join(near, "node").select("node", F.least("c", "m").alias("c"), F.col("c").alias("was")))
-        above = step.select(F.col("node").alias("c"), F.col("c").alias("up"))
-        labels = staged(step.join(above, "c", "left").select("node", F.least("c", F.coalesce("up", "c")).alias("c"), "was"))
-        if labels.filter(F.col("c") != F.col("was")).isEmpty():
-            return labels.select("node", F.col("c").alias("component"))
-        labels = labels.select("node", "c")
+        both = edges.select("a", "b").union(edges.select(F.col("b").alias("a"), F.col("a").alias("b")))
+        to = staged(both.groupBy(F.col("a").alias("node")).agg(F.min("b").alias("m")).select("node", F.least("node", "m").alias("c")))
+        while True:
+            ends = to.select(F.col("node").alias("c"), F.col("c").alias("end"))
+            on = staged(to.join(ends, "c").select("node", F.col("end").alias("c"), (F.col("end") != F.col("c")).alias("moved")))
+            to = on.select("node", "c")
+            if on.filter("moved").isEmpty():
+                break
+        if total is None:
+            total = to
+        else:
+            total = staged(total.join(to.select(F.col("node").alias("c"), F.col("c").alias("end")), "c", "left").select("node", F.coalesce("end", "c").alias("c")))
+        ends_a, ends_b = (to.select(F.col("node").alias(n), F.col("c").alias(f"c{n}")) for n in "ab")
+        left = edges.join(ends_a, "a").join(ends_b, "b").filter(F.col("ca") != F.col("cb"))
+        edges = staged(left.select(F.col("ca").alias("a"), F.col("cb").alias("b")).distinct())
+        if edges.isEmpty():
+            return total.select("node", F.col("c").alias("component"))
+
+
+def _merged(found: DataFrame | None, new: DataFrame) -> DataFrame:
+    """Components after more links: only the components that the links touch are joined anew."""
+    if found is None:
+        return components(new)
+    ends = new.select(F.explode(F.array("a", "b")).alias("node")).distinct()
+    found = staged(found.unionByName(ends.join(found, "node", "left_anti").withColumn("component", F.col("node"))))
+    of_a, of_b = (found.select(F.col("node").alias(n), F.col("component").alias(f"c{n}")) for n in "ab")
+    between = staged(new.join(of_a, "a").join(of_b, "b").filter(F.col("ca") != F.col("cb")).select(F.col("ca").alias("a"), F.col("cb").alias("b")))
+    if between.isEmpty():
+        return found
+    over = components(between).select(F.col("node").alias("component"), F.col("component").alias("least"))
+    return staged(found.join(over, "component", "left").select("node", F.coalesce("least", "component").alias("component")))
 
 
 def _apart(held: DataFrame, found: DataFrame | None) -> DataFrame:
@@ -236,7 +262,7 @@ def find(docs: DataFrame, key: str = "doc_id", text: str = "text", width: int =
     bands = made.filter(F.col("n") > 0).join(nodes, key, "left_semi").select(F.col(key).alias("node"), F.explode("bands").alias("bucket"))
     shared = staged(bands.groupBy("bucket").agg(F.count("*").alias("size")).filter(F.col("size") > 1))
     held = staged(bands.join(shared, "bucket").select("bucket", "node").distinct())
-    found, links, tested, placed = None, None, None, held.withColumn("component", F.col("node"))
+    found, tested, placed = None, None, held.withColumn("component", F.col("node"))
     for turn in range(ROUNDS + 1):
         if turn < ROUNDS:
             pairs = _to_leaders(placed)
@@ -246,8 +272,7 @@ def find(docs: DataFrame, key: str = "doc_id", text: str = "text", width: int =
         else:
             new = staged(_across(placed, docs, key, text, width, percent))
         if not new.isEmpty():
-            links = new if links is None else links.unionByName(new)
-            found = components(links)
+            found = _merged(found, new)
         placed = staged(_apart(held, found))
         if placed.isEmpty():
             break
