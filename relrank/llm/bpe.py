@@ -25,10 +25,12 @@ import regex
 from pyspark.sql import DataFrame
 from pyspark.sql import types as T
 
+from relrank.llm.common import slices
+
 #: How byte-level vocabularies of this family cut a text. White space is Unicode's White_Space property.
 SPLIT = r"'s|'t|'re|'ve|'m|'ll|'d| ?\p{L}+| ?\p{N}+| ?[^\p{White_Space}\p{L}\p{N}]+|\p{White_Space}+(?!\P{White_Space})|\p{White_Space}+"
 SCAN_LIMIT = 128
-CACHE_WORDS = 400_000
+CACHE_WORDS = 120_000
 _NONE = 1 << 60
 
 
@@ -161,7 +163,7 @@ def encode(df: DataFrame, path: str, text: str = "text", into: str = "ids") -> D
 
     def each(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         v = vocabulary(path)
-        for b in batches:
+        for b in slices(batches):
             ids = [v.encode(x.as_py()) for x in b.column(text)]
             yield _added(b, kept, {into: pa.array(ids, pa.binary())})
 
@@ -174,7 +176,7 @@ def decode(df: DataFrame, path: str, ids: str = "ids", into: str = "decoded") ->
 
     def each(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         v = vocabulary(path)
-        for b in batches:
+        for b in slices(batches):
             yield _added(b, kept, {into: pa.array([v.decode(x.as_py() or b"") for x in b.column(ids)], pa.string())})
 
     return df.mapInArrow(each, schema)
@@ -188,7 +190,7 @@ def round_trip(df: DataFrame, path: str, key: str = "doc_id", text: str = "text"
 
     def each(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         v, sha = vocabulary(path), hashlib.sha256
-        for b in batches:
+        for b in slices(batches):
             ids = [v.encode(x.as_py()) for x in b.column(text)]
             cols = [b.column(key), pa.array([len(x) // 4 for x in ids], pa.int64()), pa.array([sha(x).hexdigest() for x in ids]), pa.array([sha(v.decode(x).encode("utf-8")).hexdigest() for x in ids])]
             yield pa.RecordBatch.from_arrays(cols + [pa.array(ids, pa.binary())] * keep_ids, names=[f.name for f in fields])

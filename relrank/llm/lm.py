@@ -30,7 +30,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from relrank.llm.common import ascii_words, staged
+from relrank.llm.common import ascii_words, slices, staged
 
 #: Share of all tokens from which on a word has a state and a pair an arc.
 RARE = 1e-6
@@ -53,7 +53,7 @@ def _word_counts(texts: DataFrame) -> DataFrame:
             held.clear()
             return out
 
-        for b in batches:
+        for b in slices(batches):
             for t in b.column(0):
                 held.update(ascii_words(t.as_py()))
             held[END] += b.num_rows
@@ -77,7 +77,7 @@ def _pair_counts(texts: DataFrame, ids: dict[bytes, int]) -> DataFrame:
             held.clear()
             return pa.RecordBatch.from_arrays([pa.array(k), pa.array(n.astype(np.int64))], names=["k", "n"])
 
-        for b in batches:
+        for b in slices(batches):
             for t in b.column(0):
                 x = word_ids(ascii_words(t.as_py()), ids)
                 k = x[:-1] << _BITS | x[1:]
@@ -175,7 +175,7 @@ def score(docs: DataFrame, model: Model, key: str = "doc_id", text: str = "text"
 
     def each(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         begin = int.from_bytes(os.urandom(7), "little")  # names rows that share an id apart; it is written only once
-        for b in batches:
+        for b in slices(batches):
             words = [ascii_words(t.as_py()) for t in b.column(1)]
             read = [a.read(w) for w in words]
             rid = range(begin, begin := begin + len(read))

@@ -31,7 +31,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from relrank.llm.common import ascii_words, staged
+from relrank.llm.common import ascii_words, slices, staged
 
 SLOTS = 1 << 20
 BANDS, ROWS = 45, 6
@@ -40,7 +40,7 @@ ROUNDS = 2
 BLOCK = 256
 #: A list of ids up to this length may be broadcast.
 BROADCAST_IDS = 1_000_000
-CACHE_WORDS = 400_000
+CACHE_WORDS = 120_000
 _STEP, _MIX = np.uint64(0x9E3779B97F4A7C15), np.uint64(0xD6E8FEB86659FD93)
 _S32 = np.uint64(32)
 _cache: dict[bytes, int] = {}
@@ -104,7 +104,7 @@ def sketch(docs: DataFrame, key: str, text: str, width: int) -> DataFrame:
     fields = [T.StructField(key, docs.schema[key].dataType), T.StructField("n", T.LongType()), T.StructField("fa", T.LongType()), T.StructField("fb", T.LongType()), T.StructField("bands", T.ArrayType(T.LongType()))]
 
     def each(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for b in batches:
+        for b in slices(batches):
             n, fa, fb, bands = [], [], [], []
             for t in b.column(1):
                 s = shingles(t.as_py(), width)
@@ -123,7 +123,7 @@ def _sets(docs: DataFrame, key: str, text: str, nodes: DataFrame, width: int) ->
     schema = T.StructType([T.StructField("node", docs.schema[key].dataType), T.StructField("s", T.ArrayType(T.LongType()))])
 
     def each(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for b in batches:
+        for b in slices(batches):
             yield pa.RecordBatch.from_arrays([b.column(0), pa.array([shingles(t.as_py(), width).astype(np.int64) for t in b.column(1)], pa.list_(pa.int64()))], names=["node", "s"])
 
     few = F.broadcast(nodes) if nodes.count() <= BROADCAST_IDS else nodes
