@@ -19,10 +19,15 @@ from pyspark.sql import types as T
 WORD = re.compile("[^\x20\x09-\x0d]+")
 _SPACES = "[\\x20\\x09-\\x0D]+"
 _STAGED: list[tuple[SparkSession, str]] = []
+#: Bytes of an Arrow batch. The default of 64 MB is held several times over by each task: in the JVM's buffers, in the
+#: worker that reads it, and in what the allocators of both keep.
+BATCH_BYTES = 8 << 20
 
 
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
-    """A given table. Python workers are told where this package lies, wherever the driver was started."""
+    """A given table. Python workers are told where this package lies, wherever the driver was started, and get
+    batches of BATCH_BYTES at most (a runtime setting of the session)."""
+    spark.conf.set("spark.sql.execution.arrow.maxBytesPerBatch", BATCH_BYTES)
     env, root = spark.sparkContext.environment, str(Path(__file__).resolve().parents[2])
     if root not in env.get("PYTHONPATH", "").split(os.pathsep):
         env["PYTHONPATH"] = os.pathsep.join(filter(None, [env.get("PYTHONPATH"), root]))
@@ -99,3 +104,5 @@ def slices(batches: Iterator[pa.RecordBatch], rows: int = 512) -> Iterator[pa.Re
     for b in batches:
         for i in range(0, b.num_rows, rows):
             yield b.slice(i, rows)
+        del b
+        pa.default_memory_pool().release_unused()
