@@ -5,6 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from relrank import experiments
 from relrank.functions.coefficients import Bound, bind, bucketed
 from relrank.operators import metrics, prep
 from relrank.operators.text import text_cosine
@@ -274,7 +275,7 @@ def queries() -> dict:
         "boolean_select": boolean_select, "random_topk": random_topk, "r_metric": r_metric, "log_sample_qf": log_sample_qf, "star_topk": star_topk, "parse_log": parse_log, "stream_qf_windows": windows, "e6_k10": drawn(3, 10), "e6_k100": drawn(3, 100),
         "e8_skew": e8_skew, "rollup_log": rollup_log, "cube_log": cube_log, "seen_anti_join": seen_anti_join, "topk_agreement": topk_agreement,
     }
-    return out | {f"e5_w{m}": drawn(m) for m in range(1, 6)}
+    return out | experiments.queries() | {f"e5_w{m}": drawn(m) for m in range(1, 6)} | {f"e6_k{k}": drawn(3, k) for k in (1, 50, 500)}
 
 
 def oracle_sql() -> dict[str, str]:
