@@ -49,8 +49,7 @@ def gauss(q: str, col: str) -> str:
 
 def drawn(m: int, k: int = 10, n: int = 100) -> str:
     attrs = ATTRS[:m]
-    keys = "l_orderkey::VARCHAR, l_linenumber::VARCHAR, l_partkey::VARCHAR, l_suppkey::VARCHAR, l_extendedprice::DECIMAL(18,4)::VARCHAR"
-    return _batch("lineitem", keys, attrs, k, n)
+    return _batch("lineitem", KEYS, attrs, k, n)
 
 
 def _batch(table: str, keys: str, attrs: list[str], k: int, n: int, head: str = "") -> str:
@@ -67,6 +66,53 @@ s AS (SELECT q.query_id, {tid}, round({total}, 10) AS s FROM t, q WHERE {total}
 SELECT query_id, row_number() OVER (PARTITION BY query_id ORDER BY s DESC, {TID}) AS rank, {TID}, round(s, 6) AS score FROM s QUALIFY rank <= {k}"""
 
 
+STAR = "lineitem JOIN part ON l_partkey = p_partkey JOIN orders ON l_orderkey = o_orderkey JOIN supplier ON l_suppkey = s_suppkey JOIN nation ON s_nationkey = n_nationkey JOIN region ON n_regionkey = r_regionkey"
+KEYS = "l_orderkey::VARCHAR, l_linenumber::VARCHAR, l_partkey::VARCHAR, l_suppkey::VARCHAR, l_extendedprice::DECIMAL(18,4)::VARCHAR"
+#: The planted log's rule, value by value.
+PLANTED = """g AS (SELECT range AS i FROM range(84)),
+asked AS (
+  SELECT i, 'city' AS attr, 'NATION_' || (i * i % 7 % 4) AS val FROM g UNION SELECT i, 'has_a', 'true' FROM g WHERE i % 3 > 0 UNION SELECT i, 'has_b', 'true' FROM g WHERE i % 7 = 0
+  UNION SELECT i, 'style', 'Brand#' || (i % 3 + 1) FROM g WHERE i % 2 = 1 UNION SELECT i, 'style', 'Brand#' || (i // 3 % 3 + 1) FROM g WHERE i % 2 = 1),
+demand AS (SELECT attr, val, count(*) AS n FROM asked GROUP BY attr, val)"""
+
+
+def skew() -> str:
+    place = lambda a, d: f"least(floor(1 / (1 - ('0x' || substr(md5(concat_ws('|', {KEYS}, '{a}')), 1, 13))::BIGINT / 4503599627370496.0::DOUBLE)), {d})::BIGINT AS z_{a}"
+    view = f"z AS (SELECT {TID}, {place('a', 25)}, {place('b', 50)}, {place('c', 7)} FROM lineitem), "
+    return _batch("z", KEYS, ["z_a", "z_b", "z_c"], 10, 20, view)
+
+
+def judged() -> str:
+    tid = "concat_ws('-', l_orderkey, l_linenumber, l_partkey, l_suppkey)"
+    rel = f"(('0x' || substr(md5(concat_ws('|', query_id, {tid})), 1, 4))::BIGINT < 30000)::INT AS rel"
+    most = "((1 - pow(pow(2, -1 / 9.0::DOUBLE), sum(rel))) / (1 - pow(2, -1 / 9.0::DOUBLE)))"
+    return f"WITH j AS (SELECT query_id, rank, {rel} FROM ({drawn(3)})) SELECT query_id, 1::BIGINT AS user_id, round(CASE WHEN sum(rel) > 0 THEN sum(rel * pow(2, -(rank - 1) / 9.0::DOUBLE)) / {most} ELSE 0 END, 6) AS r FROM j GROUP BY query_id"
+
+
+def numeric_demand() -> str:
+    head = f"""o AS (SELECT l_orderkey, min(p_size)::DOUBLE AS lo, max(p_size)::DOUBLE AS hi FROM lineitem JOIN part ON l_partkey = p_partkey JOIN orders ON l_orderkey = o_orderkey GROUP BY l_orderkey),
+e AS (SELECT lo AS v FROM o UNION ALL SELECT hi FROM o), c AS (SELECT v, count(*) AS n FROM e GROUP BY v),
+m AS (SELECT p.v, sum(c.n * exp(-0.5 * pow((c.v - p.v) / {bandwidth('v', 'e')}, 2))) AS mass FROM c, (SELECT v FROM c UNION SELECT 20::DOUBLE) p GROUP BY p.v),
+w AS (SELECT max(mass) FILTER (WHERE v = 20) / greatest(max(mass), 1) AS w FROM m), hh AS (SELECT {bandwidth('p_size', 'part')} AS h)"""
+    return ranked(f"{gauss('20', 'p_size')} * (SELECT w FROM w)", "part", "p_partkey", head=head)
+
+
+def two_flags() -> str:
+    rare = lambda f: f"(SELECT ln(count(*) / sum({f}::INT)) FROM v)"
+    often = lambda f: f"(SELECT n / (SELECT max(n) FROM demand) FROM demand WHERE attr = '{f}')"
+    one = lambda m, w: f"SELECT '{m}' AS measure, has_a, has_b, n, round(has_a::INT * {w('has_a')} + has_b::INT * {w('has_b')}, 6) AS score FROM c"
+    return f"WITH {PLANTED}, v AS (SELECT l_discount >= 0.09 AS has_a, l_tax <= 0.01 AS has_b FROM {STAR}), c AS (SELECT has_a, has_b, count(*) AS n FROM v GROUP BY ALL) {one('idf', rare)} UNION ALL {one('qf', often)}"
+
+
+def price_or_flag() -> str:
+    return f"""WITH v AS (SELECT l_extendedprice AS price, l_discount >= 0.09 AS has_a FROM {STAR}), hh AS (SELECT {bandwidth('price', 'v')} AS h),
+p AS (SELECT q, ln((SELECT count(*) FROM v) / sum(exp(-0.5 * pow((price - q) / (SELECT h FROM hh), 2)))) AS w FROM v, (SELECT 20000 + 1250.0::DOUBLE * range AS q FROM range(17)) GROUP BY q),
+k AS (SELECT price, max(exp(-0.5 * pow((price - q) / (SELECT h FROM hh), 2)) * w) AS s FROM (SELECT DISTINCT price FROM v), p GROUP BY price),
+r AS (SELECT has_a, price BETWEEN 20000 AND 40000 AS in_range, s + has_a::INT * (SELECT ln(count(*) / sum(has_a::INT)) FROM v) AS s FROM v JOIN k USING (price) WHERE has_a OR price BETWEEN 20000 AND 40000)
+SELECT 'idf' AS measure, has_a, in_range, count(*) AS n, round(avg(s), 6) AS mean_score FROM r GROUP BY ALL
+UNION ALL SELECT 'overlap', has_a, in_range, count(*), (has_a::INT + in_range::INT)::DOUBLE FROM r GROUP BY ALL"""
+
+
 def oracle_sql() -> dict[str, str]:
     six = ranked(" + ".join(case(m, idf(m)) for m in SIX))
     overlap = ranked(" + ".join(f"({m})::INT::DOUBLE" for m in SIX))
@@ -124,6 +170,6 @@ SELECT query_id, row_number() OVER (PARTITION BY query_id ORDER BY score DESC, d
     out |= {k: six for k in ("threshold_idf", "threshold_partial_index", "threshold_rarest", "block_topk", "inverted_topk", "signature_topk", "full_sort_topk")}
     out["threshold_in_range"] = out["in_set_max"]
     city, kind = "n_name = 'NATION_1'", "p_type = 'PROMO'"
-    star = "lineitem JOIN part ON l_partkey = p_partkey JOIN orders ON l_orderkey = o_orderkey JOIN supplier ON l_suppkey = s_suppkey JOIN nation ON s_nationkey = n_nationkey JOIN region ON n_regionkey = r_regionkey"
-    out["star_topk"] = ranked(" + ".join(case(m, idf(m, "v")) for m in (city, kind, "l_linenumber = 3")), "v", head=f"v AS (SELECT * FROM {star})")
-    return out | {f"e5_w{m}": drawn(m) for m in range(1, 6)}
+    out["star_topk"] = ranked(" + ".join(case(m, idf(m, "v")) for m in (city, kind, "l_linenumber = 3")), "v", head=f"v AS (SELECT * FROM {STAR})")
+    out |= {"e8_skew": skew(), "r_metric": judged(), "qf_numeric_topk": numeric_demand(), "e4_flag_flag": two_flags(), "e4_price_flag": price_or_flag()}
+    return out | {f"e5_w{m}": drawn(m) for m in range(1, 6)} | {f"e6_k{k}": drawn(3, k) for k in (1, 50, 500)}

@@ -8,7 +8,7 @@ import pytest
 from relrank import workload_queries
 
 SF = "/root/testdata/sf0.001"
-SOME = ["idf_weights", "idf_topk", "overlap_topk", "kernel_idf_points", "numeric_idf_topk", "smooth_hist", "qf_topk", "qfidf_weights", "in_set_avg", "range_clamp", "mixed_topk", "fpgrowth_pairs", "cooccur_topk", "threshold_partial_index", "threshold_numeric", "tie_qf", "tfidf_cosine", "e5_w3", "star_topk", "parse_log"]
+SOME = ["idf_weights", "idf_topk", "overlap_topk", "kernel_idf_points", "numeric_idf_topk", "smooth_hist", "qf_topk", "qfidf_weights", "in_set_avg", "range_clamp", "mixed_topk", "fpgrowth_pairs", "cooccur_topk", "threshold_partial_index", "threshold_numeric", "tie_qf", "tfidf_cosine", "e5_w3", "star_topk", "parse_log", "e6_k1", "e8_skew", "r_metric", "qf_numeric_topk", "e4_flag_flag", "e4_price_flag"]
 
 
 @pytest.fixture(scope="module")
