@@ -123,7 +123,10 @@ def verdicts(docs: DataFrame, key: str = "doc_id", text: str = "text", host: str
 
 
 def keep_good(docs: DataFrame, text: str = "text", host: str = "source", host_limit: float = 0.5) -> DataFrame:
-    """The rows of documents that no rule and no host verdict rejects, with the columns of `docs`."""
-    rated = staged(measure(docs.select(text, host), text).select(host, *[f"fails_{r}" for r in RULES]))
-    judged = measure(docs.select(F.struct(*docs.columns).alias("_row"), F.col(text).alias("_text"), F.col(host).alias("_host_of")), "_text").filter(~F.col("base_failed"))
-    return _marked(judged, bad_hosts(rated, host, host_limit), "_host_of").filter(~F.col("_bad_host")).select("_row.*")
+    """The rows of documents that no rule and no host verdict rejects, with the columns of `docs`. The measures are taken
+    once: they are written with the rows that pass the document's own rules, and host verdicts choose among these."""
+    judged = measure(docs.select(F.struct(*docs.columns).alias("_row"), F.col(text).alias("_text"), F.col(host).alias("_host_of")), "_text")
+    row = F.when(~F.col("base_failed"), F.col("_row")).alias("_row")
+    rated = staged(judged.select("_host_of", *[f"fails_{r}" for r in RULES], "base_failed", row))
+    out = _marked(rated.filter(~F.col("base_failed")).select("_host_of", "_row"), bad_hosts(rated, "_host_of", host_limit), "_host_of")
+    return out.filter(~F.col("_bad_host")).select("_row.*")
