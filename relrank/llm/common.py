@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 import atexit
+import ctypes
 import os
 import re
 import tempfile
@@ -21,7 +22,7 @@ _SPACES = "[\\x20\\x09-\\x0D]+"
 _STAGED: list[tuple[SparkSession, str]] = []
 #: Bytes of an Arrow batch. The default of 64 MB is held several times over by each task: in the JVM's buffers, in the
 #: worker that reads it, and in what the allocators of both keep.
-BATCH_BYTES = 8 << 20
+BATCH_BYTES = 4 << 20
 
 
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
@@ -106,3 +107,12 @@ def slices(batches: Iterator[pa.RecordBatch], rows: int = 512) -> Iterator[pa.Re
             yield b.slice(i, rows)
         del b
         pa.default_memory_pool().release_unused()
+    give_back()
+
+
+def give_back() -> None:
+    """Returns what the C library's allocator holds unused to the system, where it can: a worker lives on, and serves
+    other stages."""
+    trim = getattr(ctypes.CDLL(None), "malloc_trim", None)
+    if trim is not None:
+        trim(0)

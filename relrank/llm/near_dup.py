@@ -114,6 +114,7 @@ def sketch(docs: DataFrame, key: str, text: str, width: int) -> DataFrame:
                 fb.append(int.from_bytes(name[8:], "little", signed=True))
                 bands.append(band_keys(signature(s, BANDS * ROWS)) if len(s) else [])
             yield pa.RecordBatch.from_arrays([b.column(0), pa.array(n, pa.int64()), pa.array(fa, pa.int64()), pa.array(fb, pa.int64()), pa.array(bands, pa.list_(pa.int64()))], names=[f.name for f in fields])
+        _cache.clear()
 
     return docs.select(key, text).mapInArrow(each, T.StructType(fields))
 
@@ -125,6 +126,7 @@ def _sets(docs: DataFrame, key: str, text: str, nodes: DataFrame, width: int) ->
     def each(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in slices(batches):
             yield pa.RecordBatch.from_arrays([b.column(0), pa.array([shingles(t.as_py(), width).astype(np.int64) for t in b.column(1)], pa.list_(pa.int64()))], names=["node", "s"])
+        _cache.clear()
 
     few = F.broadcast(nodes) if nodes.count() <= BROADCAST_IDS else nodes
     return docs.select(F.col(key).alias("node"), F.col(text).alias("t")).join(few, "node", "left_semi").mapInArrow(each, schema)
