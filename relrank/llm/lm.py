@@ -6,10 +6,10 @@ by what the discount has left over; the empty state has an arc for every word, w
 corpus (unseen words share one count). A text is read once from left to right: the state is carried along, arcs or
 failure arcs are followed, and the log-probabilities are added up.
 
-All counts cover all training documents. A word or a pair has a state or an arc if it makes up at least `RARE` of all
-tokens, so that no more than 1 / RARE of them can exist, however large the corpus; only these go to the workers. The
-arcs of all other words lead from the empty state to itself; their weights stay in the table of counts, which is joined
-with the rare words of the texts, counted document by document beforehand.
+All counts cover all training documents, and the model grows with them: every word has a state and every pair that
+occurs twice an arc. Those that make up at least `RARE` of all tokens, no more than 1 / RARE of each, go to the workers.
+All others stay in two tables: words with the weight of their arc and of their state's failure, and pairs with what the
+arc gains over failing. They are joined with the rare words and the pairs that the workers could not tell.
 
 Defined results: null texts are empty and consist of their end alone; without any training text every probability is
 1; repeated rows are scored once each; ids may repeat or be null.
@@ -17,6 +17,8 @@ Defined results: null texts are empty and consist of their end alone; without an
 
 from __future__ import annotations
 
+import functools
+import hashlib
 import math
 import os
 from collections import Counter
@@ -32,8 +34,10 @@ from pyspark.sql import types as T
 
 from relrank.llm.common import ascii_words, slices, staged
 
-#: Share of all tokens from which on a word has a state and a pair an arc.
+#: Share of all tokens from which on words and pairs are sent to the workers; the others are joined.
 RARE = 1e-6
+#: Occurrences from which on a pair has an arc.
+LEAST_PAIRS = 2
 DISCOUNT = 0.75
 #: A worker passes on its counts when it holds so many.
 HOLD = 600_000
@@ -66,30 +70,54 @@ def _word_counts(texts: DataFrame) -> DataFrame:
 
 
 def _pair_counts(texts: DataFrame, ids: dict[bytes, int]) -> DataFrame:
-    """Counts of pairs of words that both have a state: k (two ids in one number), n."""
+    """Counts of all pairs of words: v, w (ids, or names of rare words), n."""
 
     def each(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         held: list[np.ndarray] = []
+        others: list[tuple[np.ndarray, np.ndarray]] = []
         size = 0
 
         def told() -> pa.RecordBatch:
             k, n = np.unique(np.concatenate(held), return_counts=True)
+            v, w = (np.concatenate([k >> _BITS if i == 0 else k & ((1 << _BITS) - 1), *[o[i] for o in others]]) for i in (0, 1))
+            n = np.concatenate([n, np.ones(len(v) - len(n), np.int64)])
             held.clear()
-            return pa.RecordBatch.from_arrays([pa.array(k), pa.array(n.astype(np.int64))], names=["k", "n"])
+            others.clear()
+            return pa.RecordBatch.from_arrays([pa.array(v), pa.array(w), pa.array(n.astype(np.int64))], names=["v", "w", "n"])
 
         for b in slices(batches):
             for t in b.column(0):
-                x = word_ids(ascii_words(t.as_py()), ids)
-                k = x[:-1] << _BITS | x[1:]
-                held.append(k[(x[:-1] >= 0) & (x[1:] >= 0)])
-                size += len(held[-1])
-            if size >= 4_000_000:
+                x = named_ids(words := ascii_words(t.as_py()), word_ids(words, ids))
+                v, w = x[:-1], x[1:]
+                both = (v >= 0) & (w >= 0)
+                held.append(v[both] << _BITS | w[both])
+                others.append((v[~both], w[~both]))
+                size += len(v)
+            if size >= 2_000_000:
                 yield told()
                 size = 0
         if size:
             yield told()
 
-    return texts.mapInArrow(each, "k long, n long").groupBy("k").agg(F.sum("n").alias("n"))
+    return texts.mapInArrow(each, "v long, w long, n long").groupBy("v", "w").agg(F.sum("n").alias("n"))
+
+
+@functools.lru_cache(1 << 16)
+def _name(word: bytes) -> int:
+    """A negative number that stands for a word without a state on the workers; _name_col() is its Column."""
+    return -1 - int(hashlib.md5(word).hexdigest()[:15], 16)
+
+
+def _name_col(word: Column) -> Column:
+    return F.lit(-1).cast("long") - F.conv(F.substring(F.md5(word), 1, 15), 16, 10).cast("long")
+
+
+def named_ids(words: list[bytes], ids: np.ndarray) -> np.ndarray:
+    """The same with names for the words without an id."""
+    out = ids.copy()
+    for i in np.flatnonzero(ids < 0).tolist():
+        out[i] = _name(words[i - 1] if 0 < i <= len(words) else END)
+    return out
 
 
 def word_ids(words: list[bytes], ids: dict[bytes, int]) -> np.ndarray:
@@ -102,7 +130,8 @@ def word_ids(words: list[bytes], ids: dict[bytes, int]) -> np.ndarray:
 
 @dataclass
 class Automaton:
-    """ids and log10 weights of the words with a state; arcs by key; failure weights by state; what the base needs."""
+    """ids and log10 weights of the frequent words; arcs by key; failure weights by state, as these arcs alone ask for and
+    (`leave`) as all arcs do; what the base needs."""
 
     ids: dict[bytes, int]
     word: np.ndarray
@@ -111,6 +140,7 @@ class Automaton:
     failure: np.ndarray
     tokens: int
     distinct: int
+    leave: np.ndarray | None = None
 
     @classmethod
     def of(cls, words: list[tuple[bytes, int]], keys: np.ndarray, counts: np.ndarray, tokens: int, distinct: int) -> Automaton:
@@ -131,9 +161,10 @@ class Automaton:
     def unseen(self) -> float:
         return -math.log10(self.tokens + self.distinct + 1)
 
-    def read(self, words: list[bytes]) -> tuple[float, float, int, Counter]:
-        """Of a text: the model's and the base's log10 weights, as far as words with states go, how many tokens have
-        one, and the other words, whose weight in the empty state is still to be added to both."""
+    def read(self, words: list[bytes]) -> tuple[float, float, int, Counter, np.ndarray]:
+        """Of a text: the model's and the base's log10 weights, as far as frequent words go, how many tokens are such,
+        the other words, whose weights are still to be added, and the pairs (in two rows) that have no arc here: what an
+        arc of the table gains is still to be added."""
         x = word_ids(words, self.ids)
         state, token = x[:-1], x[1:]
         known = token >= 0
@@ -143,34 +174,73 @@ class Automaton:
         arc = (state >= 0) & known & (self.keys[at] == k) if len(self.keys) else np.zeros(len(k), bool)
         own = self.word[token[known]].sum() if known.any() else 0.0
         through = self.word[token[known & ~arc]].sum() if known.any() else 0.0
-        fails = self.failure[state[(state >= 0) & ~arc]].sum() if len(self.failure) else 0.0
+        failure = self.failure if self.leave is None else self.leave
+        fails = failure[state[(state >= 0) & ~arc]].sum() if len(failure) else 0.0
         rare = Counter(words[i] if i < len(words) else END for i in np.flatnonzero(~known).tolist())
-        return float(self.arc[at[arc]].sum() + through + fails), float(own), int(known.sum()), rare
+        named = named_ids(words, x)
+        return float(self.arc[at[arc]].sum() + through + fails), float(own), int(known.sum()), rare, np.stack([named[:-1][~arc], named[1:][~arc]])
+
+
+def _failure(n: Column, spent: Column, lost: Column) -> Column:
+    """Failure weight of a word with n occurrences, from the sums over its arcs."""
+    spent, lost = F.coalesce(spent, F.lit(0.0)), F.coalesce(lost, F.lit(0.0))
+    return F.log10(F.greatest(1 - spent / n, F.lit(1e-9)) / F.greatest(1 - lost, F.lit(1e-9)))
 
 
 @dataclass
 class Model:
+    """`counts` has w, n and leave (failure weight) of rare words, `gains` what the arcs (v, w) beyond the automaton's
+    add to failing and taking the word's own weight."""
+
     automaton: Automaton
     counts: DataFrame
+    gains: DataFrame
 
 
 def learn(docs: DataFrame, train: Column, text: str = "text", rare: float = RARE) -> Model:
     """Counts the words and pairs of the documents for which `train` holds."""
+    spark = docs.sparkSession
     texts = docs.filter(train).select(F.col(text).alias("t"))
     counts = staged(_word_counts(texts))
     n, v = counts.agg(F.coalesce(F.sum("n"), F.lit(0)), F.count("*")).first()
-    words = [(bytes(r.w), r.n) for r in counts.filter(F.col("n") >= max(1, math.ceil(rare * n))).orderBy(F.desc("n"), "w").toLocalIterator()]
+    least = max(1, math.ceil(rare * n))
+    words = [(bytes(r.w), r.n) for r in counts.filter(F.col("n") >= least).orderBy(F.desc("n"), "w").toLocalIterator()]
     ids = {w: i for i, (w, _) in enumerate(words)}
-    pairs = _pair_counts(texts, ids).filter(F.col("n") >= max(2, math.ceil(rare * n))).toPandas() if ids else None
-    keys, own = (pairs["k"].to_numpy(np.int64), pairs["n"].to_numpy(np.int64)) if ids else (np.empty(0, np.int64), np.empty(0, np.int64))
-    return Model(Automaton.of(words, keys, own, n, v), counts)
+    pairs = staged(_pair_counts(texts, ids).filter(F.col("n") >= LEAST_PAIRS))
+    frequent = (F.col("v") >= 0) & (F.col("w") >= 0) & (F.col("n") >= least)
+    arcs = pairs.filter(frequent).select(F.shiftleft("v", _BITS).bitwiseOR(F.col("w")).alias("k"), "n").toPandas()
+    a = Automaton.of(words, arcs["k"].to_numpy(np.int64), arcs["n"].to_numpy(np.int64), n, v)
+
+    # frequent words come by broadcast, rare ones, with few pairs each, by a join
+    rare_words = counts.filter(F.col("n") < least).select(_name_col(F.col("w")).alias("id"), "w", F.col("n").alias("own"))
+
+    def with_word(df: DataFrame, side: str, table: DataFrame, known: DataFrame) -> DataFrame:
+        join = lambda t: t.withColumnRenamed("id", side)
+        return df.filter(F.col(side) >= 0).join(F.broadcast(join(known)), side).unionByName(df.filter(F.col(side) < 0).join(join(table), side))
+
+    total = float(n + v + 1)
+    states = pa.table({"id": pa.array(np.arange(len(words))), "own": pa.array([c for _, c in words], pa.int64())})
+    weighed = with_word(pairs, "w", rare_words.select("id", "own"), spark.createDataFrame(states)).withColumn("base", (F.col("own") + 1) / F.lit(total)).drop("own")
+    sums = staged(weighed.groupBy("v").agg(F.sum(F.col("n") - DISCOUNT).alias("spent"), F.sum("base").alias("lost")))
+    of = sums.filter(F.col("v") >= 0).toPandas()
+    own = np.array([c for _, c in words], np.float64)
+    spent, lost = np.zeros(len(words)), np.zeros(len(words))
+    spent[of["v"].to_numpy(np.int64)], lost[of["v"].to_numpy(np.int64)] = of["spent"], of["lost"]
+    a.leave = np.log10(np.maximum(1 - spent / own, 1e-9) / np.maximum(1 - lost, 1e-9)) if words else np.zeros(0)
+    rare_states = rare_words.join(sums.filter(F.col("v") < 0).withColumnRenamed("v", "id"), "id", "left")
+    told = staged(rare_states.select("id", "w", "own", _failure(F.col("own"), F.col("spent"), F.col("lost")).alias("leave")))
+    known = spark.createDataFrame(states.append_column("leave", pa.array(a.leave)))
+    gain = F.log10((F.col("n") - DISCOUNT) / F.col("own")) - F.col("leave") - F.log10("base")
+    gains = staged(with_word(weighed.filter(~frequent), "v", told.select("id", "own", "leave"), known).select("v", "w", gain.alias("gain")))
+    return Model(a, told.select("w", F.col("own").alias("n"), "leave"), gains)
 
 
 def score(docs: DataFrame, model: Model, key: str = "doc_id", text: str = "text") -> DataFrame:
     """key, n_tokens, n_known, train_tokens, base_score and score of every row."""
     a, n_total = model.automaton, model.automaton.tokens + model.automaton.distinct + 1
     counted = T.ArrayType(T.StructType([T.StructField("w", T.BinaryType()), T.StructField("n", T.LongType())]))
-    schema = T.StructType([docs.schema[key], T.StructField("rid", T.LongType()), T.StructField("n_tokens", T.LongType()), T.StructField("known", T.LongType()), T.StructField("base", T.DoubleType()), T.StructField("model", T.DoubleType()), T.StructField("rare", counted)])
+    met = T.ArrayType(T.StructType([T.StructField("v", T.LongType()), T.StructField("w", T.LongType())]))
+    schema = T.StructType([docs.schema[key], T.StructField("rid", T.LongType()), T.StructField("n_tokens", T.LongType()), T.StructField("known", T.LongType()), T.StructField("base", T.DoubleType()), T.StructField("model", T.DoubleType()), T.StructField("rare", counted), T.StructField("pairs", met)])
     kind = pa.list_(pa.struct([("w", pa.binary()), ("n", pa.int64())]))
 
     def each(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -179,12 +249,19 @@ def score(docs: DataFrame, model: Model, key: str = "doc_id", text: str = "text"
             words = [ascii_words(t.as_py()) for t in b.column(1)]
             read = [a.read(w) for w in words]
             rid = range(begin, begin := begin + len(read))
-            rows = [[{"w": w, "n": n} for w, n in r.items()] for *_, r in read]
-            yield pa.RecordBatch.from_arrays([b.column(0), pa.array(rid, pa.int64()), pa.array([len(w) + 1 for w in words], pa.int64()), pa.array([k for _, _, k, _ in read], pa.int64()), pa.array([x for _, x, _, _ in read], pa.float64()), pa.array([x for x, *_ in read], pa.float64()), pa.array(rows, kind)], names=schema.names)
+            rows = [[{"w": w, "n": n} for w, n in r[3].items()] for r in read]
+            ends = np.concatenate(([0], np.cumsum([r[4].shape[1] for r in read]))).astype(np.int32)
+            vw = np.concatenate([r[4] for r in read], axis=1) if read else np.empty((2, 0), np.int64)
+            pairs = pa.ListArray.from_arrays(pa.array(ends), pa.StructArray.from_arrays([pa.array(vw[0]), pa.array(vw[1])], names=["v", "w"]))
+            yield pa.RecordBatch.from_arrays([b.column(0), pa.array(rid, pa.int64()), pa.array([len(w) + 1 for w in words], pa.int64()), pa.array([r[2] for r in read], pa.int64()), pa.array([r[1] for r in read], pa.float64()), pa.array([r[0] for r in read], pa.float64()), pa.array(rows, kind), pairs], names=schema.names)
 
     made = staged(docs.select(key, text).mapInArrow(each, schema))
-    rare = made.select(key, "rid", F.explode("rare").alias("r")).select(key, "rid", "r.w", F.col("r.n").alias("tf"))
-    met = rare.join(model.counts, "w", "left").select(key, "rid", F.lit(None).cast("long").alias("n_tokens"), F.when(F.col("n").isNotNull(), F.col("tf")).otherwise(0).alias("known"), (F.col("tf") * F.log10((F.coalesce("n", F.lit(0)) + 1) / F.lit(float(n_total)))).alias("base"))
-    rows = made.select(key, "rid", "n_tokens", "known", "base", "model").unionByName(met.withColumn("model", F.col("base")))
-    out = rows.groupBy(key, "rid").agg(F.max("n_tokens").alias("n_tokens"), F.sum("known").alias("n_known"), F.sum("base").alias("base_score"), F.sum("model").alias("score"))
+    rare = made.select("rid", F.explode("rare").alias("r")).select("rid", "r.w", F.col("r.n").alias("tf"))
+    base = F.col("tf") * F.log10((F.coalesce("n", F.lit(0)) + 1) / F.lit(float(n_total)))
+    # a rare word is the context of the next token as often as it is a token itself
+    words = rare.join(model.counts, "w", "left").select("rid", F.when(F.col("n").isNotNull(), F.col("tf")).otherwise(0).alias("known"), base.alias("base"), (base + F.col("tf") * F.coalesce("leave", F.lit(0.0))).alias("model"))
+    pairs = made.select("rid", F.explode("pairs").alias("p")).select("rid", "p.v", "p.w").join(model.gains, ["v", "w"]).select("rid", F.col("gain").alias("model"))
+    parts = words.unionByName(pairs, allowMissingColumns=True).withColumns({key: F.lit(None).cast(docs.schema[key].dataType), "n_tokens": F.lit(None).cast("long")})
+    rows = made.select(key, "rid", "n_tokens", "known", "base", "model").unionByName(parts)
+    out = rows.groupBy("rid").agg(F.max(key).alias(key), F.max("n_tokens").alias("n_tokens"), F.sum("known").alias("n_known"), F.sum("base").alias("base_score"), F.sum("model").alias("score"))
     return out.select(key, "n_tokens", "n_known", F.lit(a.tokens).cast("long").alias("train_tokens"), "base_score", "score")

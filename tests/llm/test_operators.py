@@ -256,6 +256,32 @@ def _step(a, state, word, known, n, v):
     return own + (a.failure[state] if state >= 0 else 0.0)
 
 
+def test_lm_keeps_every_pair_however_small_its_share(spark):
+    rng = random.Random(8)
+    texts = [sentence(rng, rng.randrange(0, 60)) for _ in range(120)] + [None, "", "Unseen WORDS only"]
+    df = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string")
+    got = [{r.doc_id: r.score for r in lm.score(df, lm.learn(df, F.col("doc_id") < 100, rare=rare)).collect()} for rare in (1e-6, 5e-3, 0.5)]
+    cut = lambda t: [None, *(t or "").lower().split(), None]
+    one, two = {}, {}
+    for t in texts[:100]:
+        for a, b in zip(cut(t), cut(t)[1:]):
+            one[b] = one.get(b, 0) + 1
+            two[a, b] = two.get((a, b), 0) + 1
+    total = sum(one.values()) + len(one) + 1
+    base = lambda w: (one.get(w, 0) + 1) / total
+    arcs = {p: c for p, c in two.items() if c >= 2}
+
+    def step(a, b):
+        if (a, b) in arcs:
+            return (arcs[a, b] - lm.DISCOUNT) / one[a]
+        own = [(y, c) for (x, y), c in arcs.items() if x == a]
+        return base(b) * (1 - sum(c - lm.DISCOUNT for _, c in own) / one[a]) / (1 - sum(base(y) for y, _ in own)) if own else base(b)
+
+    for i, t in enumerate(texts):
+        want = sum(math.log10(step(a, b)) for a, b in zip(cut(t), cut(t)[1:]))
+        assert [g[i] for g in got] == pytest.approx([want] * 3)
+
+
 # toxicity
 
 
