@@ -394,3 +394,27 @@ def test_bpe_odd(spark, odd):
     from relrank import _tokenizer_assets
 
     assert bpe.round_trip(odd, _tokenizer_assets.path("byte_bpe_50k.json")).count() == odd.count()
+
+
+def test_long_and_tiny_items_are_found(spark):
+    rng = random.Random(12)
+    word = lambda: "".join(rng.choice("bcdfgklmnprst") + rng.choice("aeiou") for _ in range(4))
+    text = lambda n: " ".join(word() for _ in range(n))
+    items = [(i, text(250)) for i in range(10)] + [(10 + i, text(3)) for i in range(10)] + [(20 + i, text(20)) for i in range(10)]
+    others = [w for i, t in items if i >= 20 for w in t.split()]
+    docs, leaks = [], {}
+    for d in range(60):
+        body = text(100).split()
+        if d < 10:  # a long item word by word
+            at = rng.randrange(len(body))
+            body[at:at], leaks[d] = items[d][1].split(), d
+        elif d < 20:  # a tiny one among weighted terms of the benchmark
+            body = [rng.choice(others) for _ in range(100)]
+            at = rng.randrange(len(body))
+            body[at:at], leaks[d] = items[d][1].split(), d
+        elif d < 30:  # a long one with every eighth word another
+            own = [word() if j % 8 == 3 else w for j, w in enumerate(items[d - 20][1].split())]
+            body[50:50], leaks[d] = own, d - 20
+        docs.append((d, " ".join(body)))
+    got = {r.doc_id: r["items"] for r in decontam.find(spark.createDataFrame(docs, "doc_id long, text string"), spark.createDataFrame(items, "item_id long, text string")).collect() if r["items"]}
+    assert got == {d: [i] for d, i in leaks.items()}
