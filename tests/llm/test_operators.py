@@ -418,3 +418,22 @@ def test_long_and_tiny_items_are_found(spark):
         docs.append((d, " ".join(body)))
     got = {r.doc_id: r["items"] for r in decontam.find(spark.createDataFrame(docs, "doc_id long, text string"), spark.createDataFrame(items, "item_id long, text string")).collect() if r["items"]}
     assert got == {d: [i] for d, i in leaks.items()}
+
+
+def test_a_leak_that_is_everywhere_is_found(spark):
+    rng = random.Random(13)
+    word = lambda: "".join(rng.choice("bcdfgklmnprst") + rng.choice("aeiou") for _ in range(4))
+    items = [(i, " ".join(word() for _ in range(30))) for i in range(12)]
+    docs, leaks = [], {}
+    for d in range(300):
+        body = [word() for _ in range(90)]
+        own = items[0][1].split() if d % 3 == 0 else items[1 + d % 11][1].split() if d % 50 == 1 else []
+        if own:
+            leaks[d] = 0 if d % 3 == 0 else 1 + d % 11
+        if d % 6 == 0:  # a paraphrase without a run of eight words
+            own = [word() if j % 6 == 2 else w for j, w in enumerate(own)]
+        at = rng.randrange(len(body))
+        body[at:at] = own
+        docs.append((d, " ".join(body)))
+    got = {r.doc_id: r["items"] for r in decontam.find(spark.createDataFrame(docs, "doc_id long, text string"), spark.createDataFrame(items, "item_id long, text string")).collect() if r["items"]}
+    assert got == {d: [i] for d, i in leaks.items()}
