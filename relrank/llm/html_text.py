@@ -3,8 +3,8 @@
 A page is parsed into a tree; parts that never belong to an article (scripts, styles, menus, headers and footers of
 the page, forms, adverts and the like) are cut off. Every node gets the number of its characters for each of its tags,
 corrected by how many of them stand in links, and the sum of its children's densities. The node with the largest sum
-is the article, unless an outer node on its path to the body is as dense as the least dense node of that path allows
-and holds markup of an article. Its text is given block by block.
+is the article, together with what is beside its path to the body and as dense as the least dense node of that path:
+the smallest subtree that holds all of it. An <article> or <main> around the densest node only widens it. Its text is given block by block.
 
 Defined results: null and empty pages, and pages without text in the body, give an empty text; unclosed and wrongly
 nested tags are closed as a browser would in the common cases; of equal sums the outer, then the earlier node wins.
@@ -191,27 +191,22 @@ def article_of(root: Node) -> Node | None:
     nodes = measure(root)
     if not root.chars:
         return None
-    marked = [x for x in nodes if x.tag in ARTICLE and x.chars >= 0.25 * root.chars]
-    if marked:
-        scope = max(marked, key=lambda x: (x.tag == "article", x.chars))
-        nodes = _order(scope)
     best = max(nodes, key=lambda x: x.total)
     threshold, x = best.density, best
-    while x.parent is not None and x is not nodes[0]:
+    while x.parent is not None:
         x = x.parent
         threshold = min(threshold, x.density)
-    # siblings as dense as the path belong to the article: go up while the parent brings more such text than links
-    x = best
-    while x is not nodes[0] and x.parent is not None:
+    # siblings as dense as the path belong to the article, which is the smallest subtree with all of them; the innermost
+    # <article> or <main> around it brings what is less dense, as headings
+    x, marked = best, best.tag in ARTICLE
+    while x.parent is not None:
         up = x.parent
-        dense = [c for c in up.children if not isinstance(c, str) and c is not x and c.chars and c.density >= threshold and c.link_chars * 2 < c.chars]
-        if up is not nodes[0] and not dense and up.tag not in ARTICLE:
-            x = up
-            continue
-        if dense or up.tag in ARTICLE:
+        dense = any(not isinstance(c, str) and c is not x and c.chars and c.density >= threshold and c.link_chars * 2 < c.chars for c in up.children)
+        if dense or up.tag in ARTICLE and not marked:
             best = up
+        marked |= up.tag in ARTICLE
         x = up
-    return nodes[0] if marked else best
+    return best
 
 
 def blocks(node: Node) -> list[str]:

@@ -45,6 +45,15 @@ def test_html_cases():
     assert len(html_text.main_text("<div>" * 3000 + "deep" + "</div>" * 3000)) == 4
 
 
+def test_html_text_beside_and_between_articles_stays():
+    long = lambda x: " ".join(f"{x} word {i} of a paragraph that is long enough" for i in range(12))
+    p = lambda *names: "".join(f"<p>{long(n)}</p>" for n in names)
+    text = lambda *names: "\n".join(map(long, names))
+    assert html_text.main_text(f"<body><main><article>{p('a')}</article><div>{p('b', 'c')}</div></main></body>") == text("a", "b", "c")
+    assert html_text.main_text(f"<body><div><article>{p('a', 'b')}</article><article>{p('c')}</article></div></body>") == text("a", "b", "c")
+    assert html_text.main_text(f"<body><article><h1>Head</h1><div>{p('a', 'b')}</div></article></body>") == "Head\n" + text("a", "b")
+
+
 def test_html_frame(spark):
     df = spark.createDataFrame([(1, "u", None, "t"), (2, None, "<p>hi</p>", "t")], "page_id long, url string, html string, text string")
     assert {(r.page_id, r.text, r.n_chars) for r in html_text.extract(df).collect()} == {(1, "", 0), (2, "hi", 2)}
