@@ -196,13 +196,14 @@ def flag_flag(spark: SparkSession, sf_dir: str) -> DataFrame:
     return out.select("x.measure", "has_a", "has_b", "n", F.round("x.s", 6).alias("score"))
 
 
-def index_subsets(size: int, orders: int = 18_000):
+def index_subsets(size: int, orders: int | None = None):
     """A query on four attributes by demand with `size` of them indexed: the cheapest choice of the attributes, by trying
-    all, and a random one, with the rows that lock-step reading touches. The relation is cut to `orders` orders, the
-    size of the published experiment, and held in memory for the trials."""
+    all, and a random one, with the rows that lock-step reading touches. The relation is held (in memory, or on disk
+    beyond it) for the trials; `orders` cuts it to so many orders, for tests and benches."""
 
     def run(spark: SparkSession, sf_dir: str) -> DataFrame:
-        rows = tables.listings(spark, sf_dir).filter(F.col("l_orderkey") < orders).select(*LINEITEM_TID, *ATTRS).persist()
+        rows = tables.listings(spark, sf_dir)
+        rows = (rows if orders is None else rows.filter(F.col("l_orderkey") < orders)).select(*LINEITEM_TID, *ATTRS).persist()
         q = RankedQuery.of(Condition.eq("city", "NATION_1"), Condition.eq("has_a", True), Condition.eq("has_b", True), Condition.eq("style", "Brand#2"))
         b = bind(rows, q, LISTINGS, _flag_model(rows, _log(spark)[0], ATTRS), "qf")
         n, out = rows.count(), []

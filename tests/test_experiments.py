@@ -1,6 +1,7 @@
 """The user study and the index subsets on the smallest tables: what the published behaviour says of order and size."""
 
 import pytest
+from pyspark.sql import functions as F
 
 from relrank import experiments
 
@@ -46,3 +47,11 @@ def test_the_best_subset_is_at_most_as_costly_as_a_random_one(spark, size):
     r = {x.choice: x for x in experiments.index_subsets(size)(spark, SF).collect()}
     assert r["best"].distinct_tuples <= r["random"].distinct_tuples
     assert len(r["best"].indexed.split(",")) == size
+
+
+def test_index_subsets_run_over_all_orders(spark, monkeypatch):
+    listings = experiments.tables.listings
+    want = {x.choice: (x.distinct_tuples, x.share) for x in experiments.index_subsets(1)(spark, SF).collect()}
+    monkeypatch.setattr(experiments.tables, "listings", lambda *a: listings(*a).withColumn("l_orderkey", F.col("l_orderkey") + 18_000))
+    got = {x.choice: (x.distinct_tuples, x.share) for x in experiments.queries()["e7_n1"](spark, SF).collect()}
+    assert got["best"][0] > 0 and got["best"] == want["best"]
