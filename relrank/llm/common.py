@@ -78,26 +78,35 @@ def shared_dir(spark: SparkSession) -> str:
 
 def staged(df: DataFrame) -> DataFrame:
     """Writes `df` to the shared folder and reads it again: a lost executor then costs no recomputation of what
-    stands before. The tables go when the Python process ends, or by drop_staged()."""
+    stands before. The tables go when the Python process ends, or by drop_staged(). Shuffle files of the write go as
+    soon as the driver's JVM collects what refers to them, which is asked for here: on a long chain of steps they would
+    otherwise fill the executors' disks."""
     spark = df.sparkSession
     path = f"{shared_dir(spark).rstrip('/')}/relrank-stages/{uuid.uuid4().hex}"
     df.write.parquet(path)
     if not _STAGED:
         atexit.register(drop_staged)
     _STAGED.append((spark, path))
-    return spark.read.schema(df.schema).parquet(path)
-
-
-def drop_staged() -> None:
-    """Deletes the tables that staged() has written."""
-    while _STAGED:
-        spark, path = _STAGED.pop()
-        try:
-            jvm = spark.sparkContext._jvm
-            at = jvm.org.apache.hadoop.fs.Path(path)
-            at.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).delete(at, True)
-        except Exception:  # noqa: BLE001  the session may be over
-            pass
+    spark.sparkContext._jvm.System.gc()
+    out = spark.read.schema(df.schema).parquet(path)
+    out._relrank_path = path
+    return out
+
+
+def drop_staged(only: DataFrame | None = None, since: int = 0) -> None:
+    """Deletes the tables that staged() has written: all of them, those written after the first `since`, or one."""
+    path = getattr(only, "_relrank_path", None)
+    if only is not None and path is None:
+        return
+    for entry in _STAGED[since:]:
+        if path in (None, entry[1]):
+            _STAGED.remove(entry)
+            try:
+                jvm = entry[0].sparkContext._jvm
+                at = jvm.org.apache.hadoop.fs.Path(entry[1])
+                at.getFileSystem(entry[0].sparkContext._jsc.hadoopConfiguration()).delete(at, True)
+            except Exception:  # noqa: BLE001  the session may be over
+                pass
 
 
 def slices(batches: Iterator[pa.RecordBatch], rows: int = 512) -> Iterator[pa.RecordBatch]:

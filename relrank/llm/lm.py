@@ -7,12 +7,16 @@ corpus (unseen words share one count). A text is read once from left to right: t
 failure arcs are followed, and the log-probabilities are added up.
 
 All counts cover all training documents, and the model grows with them: every word has a state and every pair that
-occurs twice an arc. Those that make up at least `RARE` of all tokens, no more than 1 / RARE of each, go to the workers.
-All others stay in two tables: words with the weight of their arc and of their state's failure, and pairs with what the
-arc gains over failing. They are joined with the rare words and the pairs that the workers could not tell.
+occurs twice an arc. The most frequent, no more than `MOST_WORDS` and `MOST_ARCS`, go to the workers. All others stay in
+two tables: words with the weight of their arc and of their state's failure, and pairs with what the arc gains over
+failing. They are joined with the rare words and the pairs that the workers could not tell. A bitmap of fixed size tells
+the workers most of the pairs that have no arc at all, so that these are not looked up; it changes no result, and saves
+less the more pairs there are. What goes to the workers is the same, whatever the corpus; what it leaves out is not lost.
 
 Defined results: null texts are empty and consist of their end alone; without any training text every probability is
-1; repeated rows are scored once each; ids may repeat or be null.
+1; repeated rows are scored once each; ids may repeat or be null; texts of any length are read whole; words that tie in
+count are sent to the workers together or not at all; an empty table gives an empty result; other columns of the input,
+whatever their names, are not read.
 """
 
 from __future__ import annotations
@@ -32,10 +36,12 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from relrank.llm.common import ascii_words, slices, staged
+from relrank.llm.common import ascii_words, drop_staged, slices, staged
 
-#: Share of all tokens from which on words and pairs are sent to the workers; the others are joined.
-RARE = 1e-6
+#: Bounds of the words and the pairs that are sent to the workers; the others are joined.
+MOST_WORDS, MOST_ARCS = 200_000, 1_000_000
+#: Bits of the workers' bitmap of pairs that have an arc in the table, as a power of two.
+BITMAP = 26
 #: Occurrences from which on a pair has an arc.
 LEAST_PAIRS = 2
 DISCOUNT = 0.75
@@ -44,6 +50,8 @@ HOLD = 600_000
 #: Stands for the end of a text, and as a context for its edge; no word is empty.
 END = b""
 _BITS = 21
+#: The five primes of the 64-bit xxHash.
+XX = (0x9E3779B185EBCA87, 0xC2B2AE3D27D4EB4F, 0x165667B19E3779F9, 0x85EBCA77C2B2AE63, 0x27D4EB2F165667C5)
 
 
 def _word_counts(texts: DataFrame) -> DataFrame:
@@ -120,6 +128,22 @@ def named_ids(words: list[bytes], ids: np.ndarray) -> np.ndarray:
     return out
 
 
+def pair_keys(v: np.ndarray, w: np.ndarray) -> np.ndarray:
+    """Spark's xxhash64(v, w) of two arrays of longs."""
+    one, two, three, four, five = (np.uint64(int(x)) for x in XX)
+    turned = lambda x, r: x << np.uint64(r) | x >> np.uint64(64 - r)
+    h = np.full(len(v), 42, np.uint64)
+    with np.errstate(over="ignore"):
+        for x in (v, w):
+            h = h + five + np.uint64(8)
+            h ^= turned(x.astype(np.uint64) * two, 31) * one
+            h = turned(h, 27) * one + four
+            h = (h ^ h >> np.uint64(33)) * two
+            h = (h ^ h >> np.uint64(29)) * three
+            h ^= h >> np.uint64(32)
+    return h.astype(np.int64)
+
+
 def word_ids(words: list[bytes], ids: dict[bytes, int]) -> np.ndarray:
     """The ids of a text's words between its edges; -1 for words without a state."""
     out = np.empty(len(words) + 2, np.int64)
@@ -131,7 +155,7 @@ def word_ids(words: list[bytes], ids: dict[bytes, int]) -> np.ndarray:
 @dataclass
 class Automaton:
     """ids and log10 weights of the frequent words; arcs by key; failure weights by state, as these arcs alone ask for and
-    (`leave`) as all arcs do; what the base needs."""
+    (`leave`) as all arcs do; what the base needs; `known` is the bitmap of the table's pairs (none: all may be there)."""
 
     ids: dict[bytes, int]
     word: np.ndarray
@@ -141,6 +165,7 @@ class Automaton:
     tokens: int
     distinct: int
     leave: np.ndarray | None = None
+    known: np.ndarray | None = None
 
     @classmethod
     def of(cls, words: list[tuple[bytes, int]], keys: np.ndarray, counts: np.ndarray, tokens: int, distinct: int) -> Automaton:
@@ -161,10 +186,10 @@ class Automaton:
     def unseen(self) -> float:
         return -math.log10(self.tokens + self.distinct + 1)
 
-    def read(self, words: list[bytes]) -> tuple[float, float, int, Counter, np.ndarray]:
+    def read(self, words: list[bytes]) -> tuple[float, float, int, np.ndarray, np.ndarray]:
         """Of a text: the model's and the base's log10 weights, as far as frequent words go, how many tokens are such,
-        the other words, whose weights are still to be added, and the pairs (in two rows) that have no arc here: what an
-        arc of the table gains is still to be added."""
+        the names of the other words, whose weights are still to be added, and the keys of the pairs that have no arc
+        here but may have one in the table, whose gain is still to be added."""
         x = word_ids(words, self.ids)
         state, token = x[:-1], x[1:]
         known = token >= 0
@@ -176,9 +201,12 @@ class Automaton:
         through = self.word[token[known & ~arc]].sum() if known.any() else 0.0
         failure = self.failure if self.leave is None else self.leave
         fails = failure[state[(state >= 0) & ~arc]].sum() if len(failure) else 0.0
-        rare = Counter(words[i] if i < len(words) else END for i in np.flatnonzero(~known).tolist())
         named = named_ids(words, x)
-        return float(self.arc[at[arc]].sum() + through + fails), float(own), int(known.sum()), rare, np.stack([named[:-1][~arc], named[1:][~arc]])
+        pairs = pair_keys(named[:-1][~arc], named[1:][~arc])
+        if self.known is not None:
+            u = pairs.view(np.uint64)
+            pairs = pairs[self.known[(u >> np.uint64(6)) & np.uint64(len(self.known) - 1)] >> (u & np.uint64(63)) & np.uint64(1) == 1]
+        return float(self.arc[at[arc]].sum() + through + fails), float(own), int(known.sum()), named[1:][~known], pairs
 
 
 def _failure(n: Column, spent: Column, lost: Column) -> Column:
@@ -187,32 +215,59 @@ def _failure(n: Column, spent: Column, lost: Column) -> Column:
     return F.log10(F.greatest(1 - spent / n, F.lit(1e-9)) / F.greatest(1 - lost, F.lit(1e-9)))
 
 
+def _least(df: DataFrame, most: int) -> int:
+    """The least count n from which on no more than `most` rows are left: by how many rows have each count, without a
+    sort. Counts beyond a million are told apart by their first six binary digits alone."""
+    n = F.col("n")
+    step = F.greatest(F.lit(1).cast("long"), F.pow(F.lit(2.0), F.floor(F.log2(n.cast("double"))) - 5).cast("long"))
+    floor = F.when(n > 1_000_000, n - n % step).otherwise(n).alias("n")
+    total, least = 0, None
+    for r in df.groupBy(floor).agg(F.count("*").alias("rows")).orderBy(F.desc("n")).toLocalIterator():
+        total += r.rows
+        if total > most:
+            break
+        least = r.n
+    return least if least is not None else 1 << 62
+
+
+def _bitmap(keys: DataFrame) -> np.ndarray:
+    """The bits of the keys `k`: 2 ** BITMAP in words of 64, made where the keys are."""
+    place = F.shiftrightunsigned("k", 6).bitwiseAND(F.lit((1 << (BITMAP - 6)) - 1))
+    bit = F.expr("shiftleft(1L, cast(k & 63 as int))")
+    words = keys.select(place.alias("i"), bit.alias("b")).groupBy("i").agg(F.bit_or("b").alias("b")).toPandas()
+    out = np.zeros(1 << (BITMAP - 6), np.uint64)
+    out[words["i"].to_numpy(np.int64)] = words["b"].to_numpy(np.int64).astype(np.uint64)
+    return out
+
+
 @dataclass
 class Model:
-    """`counts` has w, n and leave (failure weight) of rare words, `gains` what the arcs (v, w) beyond the automaton's
-    add to failing and taking the word's own weight."""
+    """`counts` has id (name), n and leave (failure weight) of rare words, `gains` for the key k of each pair beyond the
+    automaton's what its arc adds to failing and taking the word's own weight."""
 
     automaton: Automaton
     counts: DataFrame
     gains: DataFrame
 
 
-def learn(docs: DataFrame, train: Column, text: str = "text", rare: float = RARE) -> Model:
+def learn(docs: DataFrame, train: Column, text: str = "text", most_words: int | None = None, most_arcs: int | None = None) -> Model:
     """Counts the words and pairs of the documents for which `train` holds."""
+    most_words, most_arcs = MOST_WORDS if most_words is None else most_words, MOST_ARCS if most_arcs is None else most_arcs
     spark = docs.sparkSession
     texts = docs.filter(train).select(F.col(text).alias("t"))
     counts = staged(_word_counts(texts))
     n, v = counts.agg(F.coalesce(F.sum("n"), F.lit(0)), F.count("*")).first()
-    least = max(1, math.ceil(rare * n))
-    words = [(bytes(r.w), r.n) for r in counts.filter(F.col("n") >= least).orderBy(F.desc("n"), "w").toLocalIterator()]
+    least_word = _least(counts, most_words)
+    words = [(bytes(r.w), r.n) for r in counts.filter(F.col("n") >= least_word).orderBy(F.desc("n"), "w").toLocalIterator()]
     ids = {w: i for i, (w, _) in enumerate(words)}
     pairs = staged(_pair_counts(texts, ids).filter(F.col("n") >= LEAST_PAIRS))
-    frequent = (F.col("v") >= 0) & (F.col("w") >= 0) & (F.col("n") >= least)
+    both = (F.col("v") >= 0) & (F.col("w") >= 0)
+    frequent = both & (F.col("n") >= _least(pairs.filter(both), most_arcs))
     arcs = pairs.filter(frequent).select(F.shiftleft("v", _BITS).bitwiseOR(F.col("w")).alias("k"), "n").toPandas()
     a = Automaton.of(words, arcs["k"].to_numpy(np.int64), arcs["n"].to_numpy(np.int64), n, v)
 
     # frequent words come by broadcast, rare ones, with few pairs each, by a join
-    rare_words = counts.filter(F.col("n") < least).select(_name_col(F.col("w")).alias("id"), "w", F.col("n").alias("own"))
+    rare_words = counts.filter(F.col("n") < least_word).select(_name_col(F.col("w")).alias("id"), F.col("n").alias("own"))
 
     def with_word(df: DataFrame, side: str, table: DataFrame, known: DataFrame) -> DataFrame:
         join = lambda t: t.withColumnRenamed("id", side)
@@ -220,7 +275,7 @@ def learn(docs: DataFrame, train: Column, text: str = "text", rare: float = RARE
 
     total = float(n + v + 1)
     states = pa.table({"id": pa.array(np.arange(len(words))), "own": pa.array([c for _, c in words], pa.int64())})
-    weighed = with_word(pairs, "w", rare_words.select("id", "own"), spark.createDataFrame(states)).withColumn("base", (F.col("own") + 1) / F.lit(total)).drop("own")
+    weighed = with_word(pairs, "w", rare_words, spark.createDataFrame(states)).withColumn("base", (F.col("own") + 1) / F.lit(total)).drop("own")
     sums = staged(weighed.groupBy("v").agg(F.sum(F.col("n") - DISCOUNT).alias("spent"), F.sum("base").alias("lost")))
     of = sums.filter(F.col("v") >= 0).toPandas()
     own = np.array([c for _, c in words], np.float64)
@@ -228,20 +283,21 @@ def learn(docs: DataFrame, train: Column, text: str = "text", rare: float = RARE
     spent[of["v"].to_numpy(np.int64)], lost[of["v"].to_numpy(np.int64)] = of["spent"], of["lost"]
     a.leave = np.log10(np.maximum(1 - spent / own, 1e-9) / np.maximum(1 - lost, 1e-9)) if words else np.zeros(0)
     rare_states = rare_words.join(sums.filter(F.col("v") < 0).withColumnRenamed("v", "id"), "id", "left")
-    told = staged(rare_states.select("id", "w", "own", _failure(F.col("own"), F.col("spent"), F.col("lost")).alias("leave")))
+    told = staged(rare_states.select("id", "own", _failure(F.col("own"), F.col("spent"), F.col("lost")).alias("leave")))
     known = spark.createDataFrame(states.append_column("leave", pa.array(a.leave)))
     gain = F.log10((F.col("n") - DISCOUNT) / F.col("own")) - F.col("leave") - F.log10("base")
-    gains = staged(with_word(weighed.filter(~frequent), "v", told.select("id", "own", "leave"), known).select("v", "w", gain.alias("gain")))
-    return Model(a, told.select("w", F.col("own").alias("n"), "leave"), gains)
+    gains = staged(with_word(weighed.filter(~frequent), "v", told, known).select(F.xxhash64("v", "w").alias("k"), gain.alias("gain")))
+    a.known = _bitmap(gains)
+    for done in (counts, pairs, sums):
+        drop_staged(done)
+    return Model(a, told.select("id", F.col("own").alias("n"), "leave"), gains)
 
 
 def score(docs: DataFrame, model: Model, key: str = "doc_id", text: str = "text") -> DataFrame:
     """key, n_tokens, n_known, train_tokens, base_score and score of every row."""
     a, n_total = model.automaton, model.automaton.tokens + model.automaton.distinct + 1
-    counted = T.ArrayType(T.StructType([T.StructField("w", T.BinaryType()), T.StructField("n", T.LongType())]))
-    met = T.ArrayType(T.StructType([T.StructField("v", T.LongType()), T.StructField("w", T.LongType())]))
-    schema = T.StructType([docs.schema[key], T.StructField("rid", T.LongType()), T.StructField("n_tokens", T.LongType()), T.StructField("known", T.LongType()), T.StructField("base", T.DoubleType()), T.StructField("model", T.DoubleType()), T.StructField("rare", counted), T.StructField("pairs", met)])
-    kind = pa.list_(pa.struct([("w", pa.binary()), ("n", pa.int64())]))
+    longs = T.ArrayType(T.LongType())
+    schema = T.StructType([docs.schema[key], T.StructField("rid", T.LongType()), T.StructField("n_tokens", T.LongType()), T.StructField("known", T.LongType()), T.StructField("base", T.DoubleType()), T.StructField("model", T.DoubleType()), T.StructField("rare", longs), T.StructField("pairs", longs)])
 
     def each(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         begin = int.from_bytes(os.urandom(7), "little")  # names rows that share an id apart; it is written only once
@@ -249,18 +305,15 @@ def score(docs: DataFrame, model: Model, key: str = "doc_id", text: str = "text"
             words = [ascii_words(t.as_py()) for t in b.column(1)]
             read = [a.read(w) for w in words]
             rid = range(begin, begin := begin + len(read))
-            rows = [[{"w": w, "n": n} for w, n in r[3].items()] for r in read]
-            ends = np.concatenate(([0], np.cumsum([r[4].shape[1] for r in read]))).astype(np.int32)
-            vw = np.concatenate([r[4] for r in read], axis=1) if read else np.empty((2, 0), np.int64)
-            pairs = pa.ListArray.from_arrays(pa.array(ends), pa.StructArray.from_arrays([pa.array(vw[0]), pa.array(vw[1])], names=["v", "w"]))
-            yield pa.RecordBatch.from_arrays([b.column(0), pa.array(rid, pa.int64()), pa.array([len(w) + 1 for w in words], pa.int64()), pa.array([r[2] for r in read], pa.int64()), pa.array([r[1] for r in read], pa.float64()), pa.array([r[0] for r in read], pa.float64()), pa.array(rows, kind), pairs], names=schema.names)
+            lists = [pa.ListArray.from_arrays(pa.array(np.concatenate(([0], np.cumsum([len(r[i]) for r in read]))).astype(np.int32)), pa.array(np.concatenate([np.empty(0, np.int64), *[r[i] for r in read]]))) for i in (3, 4)]
+            yield pa.RecordBatch.from_arrays([b.column(0), pa.array(rid, pa.int64()), pa.array([len(w) + 1 for w in words], pa.int64()), pa.array([r[2] for r in read], pa.int64()), pa.array([r[1] for r in read], pa.float64()), pa.array([r[0] for r in read], pa.float64()), *lists], names=schema.names)
 
     made = staged(docs.select(key, text).mapInArrow(each, schema))
-    rare = made.select("rid", F.explode("rare").alias("r")).select("rid", "r.w", F.col("r.n").alias("tf"))
-    base = F.col("tf") * F.log10((F.coalesce("n", F.lit(0)) + 1) / F.lit(float(n_total)))
+    rare = made.select("rid", F.explode("rare").alias("id"))
+    base = F.log10((F.coalesce("n", F.lit(0)) + 1) / F.lit(float(n_total)))
     # a rare word is the context of the next token as often as it is a token itself
-    words = rare.join(model.counts, "w", "left").select("rid", F.when(F.col("n").isNotNull(), F.col("tf")).otherwise(0).alias("known"), base.alias("base"), (base + F.col("tf") * F.coalesce("leave", F.lit(0.0))).alias("model"))
-    pairs = made.select("rid", F.explode("pairs").alias("p")).select("rid", "p.v", "p.w").join(model.gains, ["v", "w"]).select("rid", F.col("gain").alias("model"))
+    words = rare.join(model.counts, "id", "left").select("rid", F.col("n").isNotNull().cast("long").alias("known"), base.alias("base"), (base + F.coalesce("leave", F.lit(0.0))).alias("model"))
+    pairs = made.select("rid", F.explode("pairs").alias("k")).join(model.gains, "k").select("rid", F.col("gain").alias("model"))
     parts = words.unionByName(pairs, allowMissingColumns=True).withColumns({key: F.lit(None).cast(docs.schema[key].dataType), "n_tokens": F.lit(None).cast("long")})
     rows = made.select(key, "rid", "n_tokens", "known", "base", "model").unionByName(parts)
     out = rows.groupBy("rid").agg(F.max(key).alias(key), F.max("n_tokens").alias("n_tokens"), F.sum("known").alias("n_known"), F.sum("base").alias("base_score"), F.sum("model").alias("score"))

@@ -230,8 +230,8 @@ def test_lm_sums_to_one_and_matches_the_base(spark):
     rng = random.Random(6)
     texts = [sentence(rng, rng.randrange(0, 60)) for _ in range(120)] + [None, "", "Unseen WORDS only"]
     df = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string")
-    for rare in (1e-6, 5e-3):
-        model = lm.learn(df, F.col("doc_id") < 100, rare=rare)
+    for most in ((200_000, 1_000_000), (30, 40)):
+        model = lm.learn(df, F.col("doc_id") < 100, "text", *most)
         counts = {}
         for t in texts[:100]:
             for w in t.lower().split() + [None]:
@@ -269,7 +269,7 @@ def test_lm_keeps_every_pair_however_small_its_share(spark):
     rng = random.Random(8)
     texts = [sentence(rng, rng.randrange(0, 60)) for _ in range(120)] + [None, "", "Unseen WORDS only"]
     df = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string")
-    got = [{r.doc_id: r.score for r in lm.score(df, lm.learn(df, F.col("doc_id") < 100, rare=rare)).collect()} for rare in (1e-6, 5e-3, 0.5)]
+    got = [{r.doc_id: r.score for r in lm.score(df, lm.learn(df, F.col("doc_id") < 100, "text", *most)).collect()} for most in ((200_000, 1_000_000), (30, 40), (5, 2), (0, 0))]
     cut = lambda t: [None, *(t or "").lower().split(), None]
     one, two = {}, {}
     for t in texts[:100]:
@@ -288,7 +288,7 @@ def test_lm_keeps_every_pair_however_small_its_share(spark):
 
     for i, t in enumerate(texts):
         want = sum(math.log10(step(a, b)) for a, b in zip(cut(t), cut(t)[1:]))
-        assert [g[i] for g in got] == pytest.approx([want] * 3)
+        assert [g[i] for g in got] == pytest.approx([want] * 4)
 
 
 # toxicity
