@@ -39,7 +39,7 @@ from pyspark.sql import types as T
 from relrank.llm.common import ascii_words, drop_staged, slices, staged
 
 #: Bounds of the words and the pairs that are sent to the workers; the others are joined.
-MOST_WORDS, MOST_ARCS = 200_000, 1_000_000
+MOST_WORDS, MOST_ARCS = 200_000, 500_000
 #: Bits of the workers' bitmap of pairs that have an arc in the table, as a power of two.
 BITMAP = 26
 #: Occurrences from which on a pair has an arc.
@@ -234,9 +234,9 @@ def _bitmap(keys: DataFrame) -> np.ndarray:
     """The bits of the keys `k`: 2 ** BITMAP in words of 64, made where the keys are."""
     place = F.shiftrightunsigned("k", 6).bitwiseAND(F.lit((1 << (BITMAP - 6)) - 1))
     bit = F.expr("shiftleft(1L, cast(k & 63 as int))")
-    words = keys.select(place.alias("i"), bit.alias("b")).groupBy("i").agg(F.bit_or("b").alias("b")).toPandas()
+    words = keys.select(place.alias("i"), bit.alias("b")).groupBy("i").agg(F.bit_or("b").alias("b")).toArrow()
     out = np.zeros(1 << (BITMAP - 6), np.uint64)
-    out[words["i"].to_numpy(np.int64)] = words["b"].to_numpy(np.int64).astype(np.uint64)
+    out[words["i"].to_numpy()] = words["b"].to_numpy().astype(np.uint64)
     return out
 
 
@@ -258,13 +258,14 @@ def learn(docs: DataFrame, train: Column, text: str = "text", most_words: int |
     counts = staged(_word_counts(texts))
     n, v = counts.agg(F.coalesce(F.sum("n"), F.lit(0)), F.count("*")).first()
     least_word = _least(counts, most_words)
-    words = [(bytes(r.w), r.n) for r in counts.filter(F.col("n") >= least_word).orderBy(F.desc("n"), "w").toLocalIterator()]
+    got = counts.filter(F.col("n") >= least_word).select("w", "n").toArrow().to_pydict()
+    words = sorted(zip(got["w"], got["n"]), key=lambda x: (-x[1], x[0]))
     ids = {w: i for i, (w, _) in enumerate(words)}
     pairs = staged(_pair_counts(texts, ids).filter(F.col("n") >= LEAST_PAIRS))
     both = (F.col("v") >= 0) & (F.col("w") >= 0)
     frequent = both & (F.col("n") >= _least(pairs.filter(both), most_arcs))
-    arcs = pairs.filter(frequent).select(F.shiftleft("v", _BITS).bitwiseOR(F.col("w")).alias("k"), "n").toPandas()
-    a = Automaton.of(words, arcs["k"].to_numpy(np.int64), arcs["n"].to_numpy(np.int64), n, v)
+    arcs = pairs.filter(frequent).select(F.shiftleft("v", _BITS).bitwiseOR(F.col("w")).alias("k"), "n").toArrow()
+    a = Automaton.of(words, arcs["k"].to_numpy(), arcs["n"].to_numpy(), n, v)
 
     # frequent words come by broadcast, rare ones, with few pairs each, by a join
     rare_words = counts.filter(F.col("n") < least_word).select(_name_col(F.col("w")).alias("id"), F.col("n").alias("own"))
@@ -277,10 +278,10 @@ def learn(docs: DataFrame, train: Column, text: str = "text", most_words: int |
     states = pa.table({"id": pa.array(np.arange(len(words))), "own": pa.array([c for _, c in words], pa.int64())})
     weighed = with_word(pairs, "w", rare_words, spark.createDataFrame(states)).withColumn("base", (F.col("own") + 1) / F.lit(total)).drop("own")
     sums = staged(weighed.groupBy("v").agg(F.sum(F.col("n") - DISCOUNT).alias("spent"), F.sum("base").alias("lost")))
-    of = sums.filter(F.col("v") >= 0).toPandas()
+    of = sums.filter(F.col("v") >= 0).toArrow()
     own = np.array([c for _, c in words], np.float64)
     spent, lost = np.zeros(len(words)), np.zeros(len(words))
-    spent[of["v"].to_numpy(np.int64)], lost[of["v"].to_numpy(np.int64)] = of["spent"], of["lost"]
+    spent[of["v"].to_numpy()], lost[of["v"].to_numpy()] = of["spent"].to_numpy(), of["lost"].to_numpy()
     a.leave = np.log10(np.maximum(1 - spent / own, 1e-9) / np.maximum(1 - lost, 1e-9)) if words else np.zeros(0)
     rare_states = rare_words.join(sums.filter(F.col("v") < 0).withColumnRenamed("v", "id"), "id", "left")
     told = staged(rare_states.select("id", "own", _failure(F.col("own"), F.col("spent"), F.col("lost")).alias("leave")))
