@@ -1,10 +1,10 @@
 """Scores of texts by a weighted backoff automaton over words.
 
-The automaton has a state for every frequent word (and for the edge of a text) and the empty state. A state has arcs
-for the words that follow it often, weighted by their discounted share, and a failure arc to the empty state, weighted
-by what the discount has left over; the empty state has an arc for every word, weighted by its smoothed share of the
-corpus (unseen words share one count). A text is read once from left to right: the state is carried along, arcs or
-failure arcs are followed, and the log-probabilities are added up.
+The automaton has a state for every word (and for the edge of a text) and the empty state. A state has arcs for the
+words that follow it twice or more, and a failure arc to the empty state, weighted by what the discount of its arcs has
+left over; an arc weighs its discounted share and its part of what is left over. The empty state has an arc for every
+word, weighted by its smoothed share of the corpus (unseen words share one count). A text is read once from left to
+right: the state is carried along, arcs or failure arcs are followed, and the log-probabilities are added up.
 
 All counts cover all training documents, and the model grows with them: every word has a state and every pair that
 occurs twice an arc. The most frequent, no more than `MOST_WORDS` and `MOST_ARCS`, go to the workers. All others stay in
@@ -21,8 +21,6 @@ whatever their names, are not read.
 
 from __future__ import annotations
 
-import functools
-import hashlib
 import math
 import os
 from collections import Counter
@@ -32,6 +30,7 @@ from itertools import repeat
 
 import numpy as np
 import pyarrow as pa
+import xxhash
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
@@ -94,14 +93,13 @@ def _pair_counts(texts: DataFrame, ids: dict[bytes, int]) -> DataFrame:
             return pa.RecordBatch.from_arrays([pa.array(v), pa.array(w), pa.array(n.astype(np.int64))], names=["v", "w", "n"])
 
         for b in slices(batches):
-            for t in b.column(0):
-                x = named_ids(words := ascii_words(t.as_py()), word_ids(words, ids))
-                v, w = x[:-1], x[1:]
-                both = (v >= 0) & (w >= 0)
-                held.append(v[both] << _BITS | w[both])
-                others.append((v[~both], w[~both]))
-                size += len(v)
-            if size >= 2_000_000:
+            x, _ = numbered(b.column(0), ids)
+            v, w = x[:-1], x[1:]
+            both = (v >= 0) & (w >= 0)
+            held.append(v[both] << _BITS | w[both])
+            others.append((v[~both], w[~both]))
+            size += len(v)
+            if size >= 3_000_000:
                 yield told()
                 size = 0
         if size:
@@ -110,22 +108,13 @@ def _pair_counts(texts: DataFrame, ids: dict[bytes, int]) -> DataFrame:
     return texts.mapInArrow(each, "v long, w long, n long").groupBy("v", "w").agg(F.sum("n").alias("n"))
 
 
-@functools.lru_cache(1 << 16)
 def _name(word: bytes) -> int:
-    """A negative number that stands for a word without a state on the workers; _name_col() is its Column."""
-    return -1 - int(hashlib.md5(word).hexdigest()[:15], 16)
+    """A negative number that stands for a word without an id on the workers; _name_col() is its Column."""
+    return (xxhash.xxh64_intdigest(word, 42) | 1 << 63) - (1 << 64)
 
 
 def _name_col(word: Column) -> Column:
-    return F.lit(-1).cast("long") - F.conv(F.substring(F.md5(word), 1, 15), 16, 10).cast("long")
-
-
-def named_ids(words: list[bytes], ids: np.ndarray) -> np.ndarray:
-    """The same with names for the words without an id."""
-    out = ids.copy()
-    for i in np.flatnonzero(ids < 0).tolist():
-        out[i] = _name(words[i - 1] if 0 < i <= len(words) else END)
-    return out
+    return F.xxhash64(word).bitwiseOR(F.lit(-(1 << 63)))
 
 
 def pair_keys(v: np.ndarray, w: np.ndarray) -> np.ndarray:
@@ -144,75 +133,78 @@ def pair_keys(v: np.ndarray, w: np.ndarray) -> np.ndarray:
     return h.astype(np.int64)
 
 
-def word_ids(words: list[bytes], ids: dict[bytes, int]) -> np.ndarray:
-    """The ids of a text's words between its edges; -1 for words without a state."""
-    out = np.empty(len(words) + 2, np.int64)
-    out[0] = out[-1] = ids.get(END, -1)
-    out[1:-1] = list(map(ids.get, words, repeat(-1)))
-    return out
+def numbered(texts: pa.Array, ids: dict[bytes, int]) -> tuple[np.ndarray, np.ndarray]:
+    """The words of many texts, one after the other, each text closed by its end, as ids or names of words without an
+    id; an end stands before the first, so that each number's context is the one before. And the texts' tokens."""
+    words, sizes = [END], np.empty(len(texts), np.int64)
+    for i, t in enumerate(texts):
+        own = ascii_words(t.as_py())
+        sizes[i] = len(own) + 1
+        words += own
+        words.append(END)
+    out = np.array(list(map(ids.get, words, repeat(-1))), np.int64)
+    rare = np.flatnonzero(out < 0)
+    out[rare] = [_name(words[i]) for i in rare.tolist()]
+    return out, sizes
 
 
 @dataclass
 class Automaton:
-    """ids and log10 weights of the frequent words; arcs by key; failure weights by state, as these arcs alone ask for and
-    (`leave`) as all arcs do; what the base needs; `known` is the bitmap of the table's pairs (none: all may be there)."""
+    """ids, log10 weights and failure weights (`leave`) of the frequent words; log10 weights of arcs by key; what the
+    base needs; `known` is the bitmap of the table's pairs (none: all may be there)."""
 
     ids: dict[bytes, int]
     word: np.ndarray
+    leave: np.ndarray
     keys: np.ndarray
     arc: np.ndarray
-    failure: np.ndarray
     tokens: int
     distinct: int
-    leave: np.ndarray | None = None
     known: np.ndarray | None = None
 
     @classmethod
-    def of(cls, words: list[tuple[bytes, int]], keys: np.ndarray, counts: np.ndarray, tokens: int, distinct: int) -> Automaton:
-        ids = {w: i for i, (w, _) in enumerate(words)}
+    def of(cls, words: list[tuple[bytes, int]], spent: np.ndarray, keys: np.ndarray, counts: np.ndarray, tokens: int, distinct: int) -> Automaton:
+        """`spent`: of each word, the discounted counts of all its arcs, those of the table as well."""
         own = np.array([n for _, n in words], np.float64)
-        total = tokens + distinct + 1
+        word, leave = (own + 1) / (tokens + distinct + 1), 1 - spent / np.maximum(own, 1)
         order = np.argsort(keys)
         keys, counts = keys[order], counts[order].astype(np.float64)
         left, right = keys >> _BITS, keys & ((1 << _BITS) - 1)
-        share = (counts - DISCOUNT) / own[left] if len(keys) else np.empty(0)
-        word = np.log10((own + 1) / total)
-        spent = np.bincount(left, share, len(own)) if len(keys) else np.zeros(len(own))
-        lost = np.bincount(left, 10 ** word[right], len(own)) if len(keys) else np.zeros(len(own))
-        failure = np.log10(np.maximum(1 - spent, 1e-9) / np.maximum(1 - lost, 1e-9))
-        return cls(ids, word, keys, np.log10(share), failure, tokens, distinct)
+        arc = np.log10((counts - DISCOUNT) / own[left] + leave[left] * word[right]) if len(keys) else np.empty(0)
+        return cls({w: i for i, (w, _) in enumerate(words)}, np.log10(word), np.log10(leave), keys, arc, tokens, distinct)
 
     @property
     def unseen(self) -> float:
         return -math.log10(self.tokens + self.distinct + 1)
 
-    def read(self, words: list[bytes]) -> tuple[float, float, int, np.ndarray, np.ndarray]:
-        """Of a text: the model's and the base's log10 weights, as far as frequent words go, how many tokens are such,
-        the names of the other words, whose weights are still to be added, and the keys of the pairs that have no arc
-        here but may have one in the table, whose gain is still to be added."""
-        x = word_ids(words, self.ids)
+    def read(self, texts: pa.Array) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray, tuple[np.ndarray, np.ndarray], tuple[np.ndarray, np.ndarray]]:
+        """Of each text: its tokens, how many of them are frequent, the base's and the model's log10 weights as far as
+        frequent words go; with the number of each text's before them, the names of the other words, whose weights are
+        still to be added, and the keys of the pairs that have no arc here but may have one in the table."""
+        x, sizes = numbered(texts, self.ids)
+        starts = np.cumsum(sizes) - sizes
         state, token = x[:-1], x[1:]
         known = token >= 0
-        k = state << _BITS | token
+        k = np.where((state >= 0) & known, state << _BITS | token, -1)
         at = np.searchsorted(self.keys, k)
         at[at == len(self.keys)] = 0
-        arc = (state >= 0) & known & (self.keys[at] == k) if len(self.keys) else np.zeros(len(k), bool)
-        own = self.word[token[known]].sum() if known.any() else 0.0
-        through = self.word[token[known & ~arc]].sum() if known.any() else 0.0
-        failure = self.failure if self.leave is None else self.leave
-        fails = failure[state[(state >= 0) & ~arc]].sum() if len(failure) else 0.0
-        named = named_ids(words, x)
-        pairs = pair_keys(named[:-1][~arc], named[1:][~arc])
+        arc = self.keys[at] == k if len(self.keys) else np.zeros(len(k), bool)
+        own = np.zeros(len(k))
+        own[known] = self.word[token[known]]
+        model = own.copy()
+        fails = ~arc & (state >= 0)
+        model[fails] += self.leave[state[fails]]
+        model[arc] = self.arc[at[arc]]
+        open_ = np.flatnonzero(~arc)
+        pairs = pair_keys(state[open_], token[open_])
         if self.known is not None:
             u = pairs.view(np.uint64)
-            pairs = pairs[self.known[(u >> np.uint64(6)) & np.uint64(len(self.known) - 1)] >> (u & np.uint64(63)) & np.uint64(1) == 1]
-        return float(self.arc[at[arc]].sum() + through + fails), float(own), int(known.sum()), named[1:][~known], pairs
-
-
-def _failure(n: Column, spent: Column, lost: Column) -> Column:
-    """Failure weight of a word with n occurrences, from the sums over its arcs."""
-    spent, lost = F.coalesce(spent, F.lit(0.0)), F.coalesce(lost, F.lit(0.0))
-    return F.log10(F.greatest(1 - spent / n, F.lit(1e-9)) / F.greatest(1 - lost, F.lit(1e-9)))
+            there = self.known[(u >> np.uint64(6)) & np.uint64(len(self.known) - 1)] >> (u & np.uint64(63)) & np.uint64(1) == 1
+            open_, pairs = open_[there], pairs[there]
+        per = lambda mask: np.add.reduceat(mask, starts) if len(starts) else np.empty(0, np.int64)
+        looked = np.zeros(len(k), np.int64)
+        looked[open_] = 1
+        return sizes, per(known.astype(np.int64)), per(own), per(model), (per((~known).astype(np.int64)), token[~known]), (per(looked), pairs)
 
 
 def _least(df: DataFrame, most: int) -> int:
@@ -260,38 +252,33 @@ def learn(docs: DataFrame, train: Column, text: str = "text", most_words: int |
     least_word = _least(counts, most_words)
     got = counts.filter(F.col("n") >= least_word).select("w", "n").toArrow().to_pydict()
     words = sorted(zip(got["w"], got["n"]), key=lambda x: (-x[1], x[0]))
-    ids = {w: i for i, (w, _) in enumerate(words)}
-    pairs = staged(_pair_counts(texts, ids).filter(F.col("n") >= LEAST_PAIRS))
+    pairs = staged(_pair_counts(texts, {w: i for i, (w, _) in enumerate(words)}).filter(F.col("n") >= LEAST_PAIRS))
+    sums = staged(pairs.groupBy("v").agg(F.sum(F.col("n") - DISCOUNT).alias("spent")))
+    of, spent = sums.filter(F.col("v") >= 0).toArrow(), np.zeros(len(words))
+    spent[of["v"].to_numpy()] = of["spent"].to_numpy()
     both = (F.col("v") >= 0) & (F.col("w") >= 0)
     frequent = both & (F.col("n") >= _least(pairs.filter(both), most_arcs))
     arcs = pairs.filter(frequent).select(F.shiftleft("v", _BITS).bitwiseOR(F.col("w")).alias("k"), "n").toArrow()
-    a = Automaton.of(words, arcs["k"].to_numpy(), arcs["n"].to_numpy(), n, v)
-
-    # frequent words come by broadcast, rare ones, with few pairs each, by a join
-    rare_words = counts.filter(F.col("n") < least_word).select(_name_col(F.col("w")).alias("id"), F.col("n").alias("own"))
-
-    def with_word(df: DataFrame, side: str, table: DataFrame, known: DataFrame) -> DataFrame:
-        join = lambda t: t.withColumnRenamed("id", side)
-        return df.filter(F.col(side) >= 0).join(F.broadcast(join(known)), side).unionByName(df.filter(F.col(side) < 0).join(join(table), side))
-
-    total = float(n + v + 1)
-    states = pa.table({"id": pa.array(np.arange(len(words))), "own": pa.array([c for _, c in words], pa.int64())})
-    weighed = with_word(pairs, "w", rare_words, spark.createDataFrame(states)).withColumn("base", (F.col("own") + 1) / F.lit(total)).drop("own")
-    sums = staged(weighed.groupBy("v").agg(F.sum(F.col("n") - DISCOUNT).alias("spent"), F.sum("base").alias("lost")))
-    of = sums.filter(F.col("v") >= 0).toArrow()
-    own = np.array([c for _, c in words], np.float64)
-    spent, lost = np.zeros(len(words)), np.zeros(len(words))
-    spent[of["v"].to_numpy()], lost[of["v"].to_numpy()] = of["spent"].to_numpy(), of["lost"].to_numpy()
-    a.leave = np.log10(np.maximum(1 - spent / own, 1e-9) / np.maximum(1 - lost, 1e-9)) if words else np.zeros(0)
-    rare_states = rare_words.join(sums.filter(F.col("v") < 0).withColumnRenamed("v", "id"), "id", "left")
-    told = staged(rare_states.select("id", "own", _failure(F.col("own"), F.col("spent"), F.col("lost")).alias("leave")))
-    known = spark.createDataFrame(states.append_column("leave", pa.array(a.leave)))
-    gain = F.log10((F.col("n") - DISCOUNT) / F.col("own")) - F.col("leave") - F.log10("base")
-    gains = staged(with_word(weighed.filter(~frequent), "v", told, known).select(F.xxhash64("v", "w").alias("k"), gain.alias("gain")))
+    a = Automaton.of(words, spent, arcs["k"].to_numpy(), arcs["n"].to_numpy(), n, v)
+
+    # frequent words come by broadcast, rare ones, with few pairs each, by a join; share and leave are no logarithms here
+    share = ((F.col("own") + 1) / F.lit(float(n + v + 1))).alias("share")
+    leave = (1 - F.coalesce("spent", F.lit(0.0)) / F.col("own")).alias("leave")
+    rare = counts.filter(F.col("n") < least_word).select(_name_col(F.col("w")).alias("id"), F.col("n").alias("own"))
+    rare = staged(rare.join(sums.filter(F.col("v") < 0).withColumnRenamed("v", "id"), "id", "left").select("id", "own", share, leave))
+    states = spark.createDataFrame(pa.table({"id": pa.array(np.arange(len(words))), "own": pa.array([c for _, c in words], pa.int64()), "spent": pa.array(spent)})).select("id", "own", share, leave)
+
+    def with_word(df: DataFrame, side: str, columns: list[str]) -> DataFrame:
+        own = lambda t: t.select(F.col("id").alias(side), *columns)
+        return df.filter(F.col(side) >= 0).join(F.broadcast(own(states)), side).unionByName(df.filter(F.col(side) < 0).join(own(rare), side))
+
+    left = with_word(with_word(pairs.filter(~frequent), "v", ["own", "leave"]), "w", ["share"])
+    failing = F.col("leave") * F.col("share")
+    gains = staged(left.select(F.xxhash64("v", "w").alias("k"), F.log10(1 + (F.col("n") - DISCOUNT) / F.col("own") / failing).alias("gain")))
     a.known = _bitmap(gains)
     for done in (counts, pairs, sums):
         drop_staged(done)
-    return Model(a, told.select("id", F.col("own").alias("n"), "leave"), gains)
+    return Model(a, rare.select("id", F.col("own").alias("n"), F.log10("leave").alias("leave")), gains)
 
 
 def score(docs: DataFrame, model: Model, key: str = "doc_id", text: str = "text") -> DataFrame:
@@ -303,11 +290,11 @@ def score(docs: DataFrame, model: Model, key: str = "doc_id", text: str = "text"
     def each(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         begin = int.from_bytes(os.urandom(7), "little")  # names rows that share an id apart; it is written only once
         for b in slices(batches):
-            words = [ascii_words(t.as_py()) for t in b.column(1)]
-            read = [a.read(w) for w in words]
-            rid = range(begin, begin := begin + len(read))
-            lists = [pa.ListArray.from_arrays(pa.array(np.concatenate(([0], np.cumsum([len(r[i]) for r in read]))).astype(np.int32)), pa.array(np.concatenate([np.empty(0, np.int64), *[r[i] for r in read]]))) for i in (3, 4)]
-            yield pa.RecordBatch.from_arrays([b.column(0), pa.array(rid, pa.int64()), pa.array([len(w) + 1 for w in words], pa.int64()), pa.array([r[2] for r in read], pa.int64()), pa.array([r[1] for r in read], pa.float64()), pa.array([r[0] for r in read], pa.float64()), *lists], names=schema.names)
+            sizes, known, own, whole, *lists = a.read(b.column(1))
+            rid = np.arange(begin, begin + b.num_rows)
+            begin += b.num_rows
+            lists = [pa.ListArray.from_arrays(pa.array(np.concatenate(([0], np.cumsum(n))).astype(np.int32)), pa.array(x)) for n, x in lists]
+            yield pa.RecordBatch.from_arrays([b.column(0), *map(pa.array, (rid, sizes, known, own, whole)), *lists], names=schema.names)
 
     made = staged(docs.select(key, text).mapInArrow(each, schema))
     rare = made.select("rid", F.explode("rare").alias("id"))

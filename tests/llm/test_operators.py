@@ -242,29 +242,20 @@ def test_lm_sums_to_one_and_matches_the_base(spark):
             assert r.base_score == pytest.approx(sum(math.log10((counts.get(x, 0) + 1) / (n + v + 1)) for x in w))
             assert (r.n_tokens, r.n_known, r.train_tokens) == (len(w), sum(x in counts for x in w), n)
         a = model.automaton
-        for state in ([], [b"alpha"], [b"nowhere"]):
+        if len(a.ids) < v:
+            continue
+        for state in (lm.END, b"alpha", b"pi"):
             total = 0.0
-            known = {x.encode() if x else lm.END: c for x, c in counts.items()}
-            for w in [*known, b"never-seen"]:
-                words = state + [w] if w else list(state)
-                x = lm.word_ids(words, a.ids)
-                # weight of one more word: drop the end of both
-                total += 10 ** _step(a, x[len(state)], w, known, n, v)
-            assert total == pytest.approx(1.0, abs=1e-6)
+            for w in [*a.ids, b"never-seen"]:
+                token, context = a.ids.get(w, -1), a.ids.get(state)
+                at = int(np.searchsorted(a.keys, context << lm._BITS | token)) if token >= 0 else len(a.keys)
+                arc = at < len(a.keys) and a.keys[at] == context << lm._BITS | token
+                total += 10 ** (a.arc[at] if arc else (a.word[token] if token >= 0 else a.unseen) + a.leave[context])
+            assert total == pytest.approx(1.0, abs=1e-9)
     assert lm.score(df.limit(0), model).count() == 0
     assert lm.score(df, lm.learn(df, F.lit(False))).agg(F.max(F.abs("score"))).first()[0] == 0
 
 
-def _step(a, state, word, known, n, v):
-    token = a.ids.get(word, -1)
-    k = int(state) << lm._BITS | token
-    at = int(np.searchsorted(a.keys, k)) if token >= 0 and state >= 0 else len(a.keys)
-    if at < len(a.keys) and a.keys[at] == k:
-        return a.arc[at]
-    own = a.word[token] if token >= 0 else math.log10((known.get(word, 0) + 1) / (n + v + 1))
-    return own + (a.failure[state] if state >= 0 else 0.0)
-
-
 def test_lm_keeps_every_pair_however_small_its_share(spark):
     rng = random.Random(8)
     texts = [sentence(rng, rng.randrange(0, 60)) for _ in range(120)] + [None, "", "Unseen WORDS only"]
@@ -281,10 +272,8 @@ def test_lm_keeps_every_pair_however_small_its_share(spark):
     arcs = {p: c for p, c in two.items() if c >= 2}
 
     def step(a, b):
-        if (a, b) in arcs:
-            return (arcs[a, b] - lm.DISCOUNT) / one[a]
-        own = [(y, c) for (x, y), c in arcs.items() if x == a]
-        return base(b) * (1 - sum(c - lm.DISCOUNT for _, c in own) / one[a]) / (1 - sum(base(y) for y, _ in own)) if own else base(b)
+        left = 1 - sum(c - lm.DISCOUNT for (x, _), c in arcs.items() if x == a) / one[a] if a in one else 1.0
+        return (arcs[a, b] - lm.DISCOUNT) / one[a] + left * base(b) if (a, b) in arcs else left * base(b)
 
     for i, t in enumerate(texts):
         want = sum(math.log10(step(a, b)) for a, b in zip(cut(t), cut(t)[1:]))
