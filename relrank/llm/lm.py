@@ -44,8 +44,10 @@ BITMAP = 26
 #: Occurrences from which on a pair has an arc.
 LEAST_PAIRS = 2
 DISCOUNT = 0.75
-#: A worker passes on its counts when it holds so many.
-HOLD = 600_000
+#: A worker passes on its counts when it holds so many words, or so many pairs.
+HOLD, HOLD_PAIRS = 600_000, 3_000_000
+#: Tokens of the corpus for each range of pairs that is added up at once.
+RANGE_TOKENS = 8_000_000
 #: Stands for the end of a text, and as a context for its edge; no word is empty.
 END = b""
 _BITS = 21
@@ -76,36 +78,46 @@ def _word_counts(texts: DataFrame) -> DataFrame:
     return texts.mapInArrow(each, "w binary, n long").groupBy("w").agg(F.sum("n").alias("n"))
 
 
-def _pair_counts(texts: DataFrame, ids: dict[bytes, int]) -> DataFrame:
-    """Counts of all pairs of words: v, w (ids, or names of rare words), n."""
+def _pair_counts(texts: DataFrame, ids: dict[bytes, int], tokens: int) -> DataFrame:
+    """v, w (ids, or names of rare words), n of all pairs of words that occur `LEAST_PAIRS` times. Each task sorts the
+    pairs it has seen by their keys' hash and hands them on in ranges of it, one row of packed numbers for each; whoever
+    gets a range adds up. There are as many ranges as keep one within a worker, whatever the corpus."""
+    parts = max(1, -(-tokens // RANGE_TOKENS))
+    edges = (np.arange(1, parts, dtype=np.float64) * (2.0**64 / parts)).astype(np.uint64)
+
+    def summed(v: np.ndarray, w: np.ndarray, n: np.ndarray | None) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
+        k = pair_keys(v, w).view(np.uint64)
+        order = np.argsort(k)
+        k = k[order]
+        first = np.flatnonzero(np.concatenate(([True], k[1:] != k[:-1])))
+        count = np.diff(np.append(first, len(k))) if n is None else np.add.reduceat(n[order], first)
+        return k[first], v[order[first]], w[order[first]], count
 
     def each(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         held: list[np.ndarray] = []
-        others: list[tuple[np.ndarray, np.ndarray]] = []
-        size = 0
 
-        def told() -> pa.RecordBatch:
-            k, n = np.unique(np.concatenate(held), return_counts=True)
-            v, w = (np.concatenate([k >> _BITS if i == 0 else k & ((1 << _BITS) - 1), *[o[i] for o in others]]) for i in (0, 1))
-            n = np.concatenate([n, np.ones(len(v) - len(n), np.int64)])
+        def told() -> Iterator[pa.RecordBatch]:
+            k, v, w, n = summed(np.concatenate([x[:-1] for x in held]), np.concatenate([x[1:] for x in held]), None)
             held.clear()
-            others.clear()
-            return pa.RecordBatch.from_arrays([pa.array(v), pa.array(w), pa.array(n.astype(np.int64))], names=["v", "w", "n"])
+            cuts = [0, *np.searchsorted(k, edges).tolist(), len(k)]
+            for p, (i, j) in enumerate(zip(cuts, cuts[1:])):
+                if i < j:
+                    yield pa.RecordBatch.from_arrays([pa.array([p], pa.int32()), *(pa.array([x[i:j].tobytes()], pa.binary()) for x in (v, w, n.astype(np.int32)))], names=["p", "v", "w", "n"])
 
         for b in slices(batches):
-            x, _ = numbered(b.column(0), ids)
-            v, w = x[:-1], x[1:]
-            both = (v >= 0) & (w >= 0)
-            held.append(v[both] << _BITS | w[both])
-            others.append((v[~both], w[~both]))
-            size += len(v)
-            if size >= 3_000_000:
-                yield told()
-                size = 0
-        if size:
-            yield told()
+            held.append(numbered(b.column(0), ids)[0])
+            if sum(map(len, held)) >= HOLD_PAIRS:
+                yield from told()
+        if held:
+            yield from told()
+
+    def total(t: pa.Table) -> pa.Table:
+        column = lambda name, kind: np.concatenate([np.frombuffer(x, kind) for x in t[name].to_pylist()])
+        _, v, w, n = summed(column("v", np.int64), column("w", np.int64), column("n", np.int32).astype(np.int64))
+        more = n >= LEAST_PAIRS
+        return pa.table({"v": v[more], "w": w[more], "n": n[more]})
 
-    return texts.mapInArrow(each, "v long, w long, n long").groupBy("v", "w").agg(F.sum("n").alias("n"))
+    return texts.mapInArrow(each, "p int, v binary, w binary, n binary").groupBy("p").applyInArrow(total, "v long, w long, n long")
 
 
 def _name(word: bytes) -> int:
@@ -252,7 +264,7 @@ def learn(docs: DataFrame, train: Column, text: str = "text", most_words: int |
     least_word = _least(counts, most_words)
     got = counts.filter(F.col("n") >= least_word).select("w", "n").toArrow().to_pydict()
     words = sorted(zip(got["w"], got["n"]), key=lambda x: (-x[1], x[0]))
-    pairs = staged(_pair_counts(texts, {w: i for i, (w, _) in enumerate(words)}).filter(F.col("n") >= LEAST_PAIRS))
+    pairs = staged(_pair_counts(texts, {w: i for i, (w, _) in enumerate(words)}, n))
     sums = staged(pairs.groupBy("v").agg(F.sum(F.col("n") - DISCOUNT).alias("spent")))
     of, spent = sums.filter(F.col("v") >= 0).toArrow(), np.zeros(len(words))
     spent[of["v"].to_numpy()] = of["spent"].to_numpy()
