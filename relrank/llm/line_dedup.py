@@ -1,7 +1,8 @@
 """Lines that repeat an earlier line, exactly or with one edit, in DataFrame functions alone.
 
-Lines are ordered by document and place. A line goes if an earlier line of the corpus has an edit distance of at most
-`max_edits` (0 or 1) to it, whether or not that line stays itself; the earliest of equal lines stays otherwise.
+Lines are ordered by document and place. A line that holds a word goes if an earlier line of the corpus is equal, or if
+both have `least_chars` characters and an edit distance of at most `max_edits` (0 or 1), whether or not the earlier line
+stays itself: one edit makes another word of a short line, but hardly another statement of a long one.
 
 The neighbours of a line are found by its deletion neighbourhood, from coarse to fine. First one half of the line is
 deleted and what is left is hashed with the length: an edit lies in one half, so that two neighbours share a key, the
@@ -12,10 +13,11 @@ one character. So the earliest line of each variant is known by a sum over its k
 share it, without pairs. At last the edit distance of each line and the earliest neighbour found for it is verified on
 their texts.
 
-Defined results: null texts stay null; lines of less than `least_chars` characters and lines without a word are never
-removed, nor do they remove others; documents that have lost lines and hold no word any more are dropped by dedup().
-Rows that share an id are one document, line n of each at the same place, so that repeated rows all get the same
-result; a null id sorts first. Other columns stay as they are. Ids are integers.
+Defined results: null texts stay null; lines without a word are never removed, nor do they remove others; documents
+that have lost lines and hold no word any more are dropped by dedup(). Rows with equal id and text are one document and
+all get the same result; rows that share an id alone are documents of their own, ordered by their texts' hash; a null id
+sorts first. Texts and lines of any length are compared whole; an empty table gives an empty result. Other columns stay
+as they are (marked() replaces n_lines and n_removed). Ids are integers.
 """
 
 from __future__ import annotations
@@ -39,16 +41,21 @@ def _hash(*parts: Column) -> tuple[Column, Column]:
     return F.xxhash64(*parts), F.xxhash64(F.lit(7), *parts)
 
 
-def _lines(docs: DataFrame, key: str, text: str, least: int) -> DataFrame:
-    """One row for each line that may be compared: id, no, line."""
-    whole = docs.filter(F.col(text).isNotNull()).select(F.coalesce(F.col(key).cast("long"), F.lit(NO_ID)).alias("id"), F.posexplode(F.split(text, "\n")).alias("no", "line"))
-    return whole.filter((F.char_length("line") >= least) & F.col("line").rlike(_WORD))
+def _document(key: Column, text: Column) -> tuple[Column, Column]:
+    """What tells documents apart: the id and 31 bits of the text's hash."""
+    return F.coalesce(key.cast("long"), F.lit(NO_ID)).alias("id"), F.pmod(F.xxhash64(text), F.lit(2**31)).alias("th")
+
+
+def _lines(docs: DataFrame, key: str, text: str) -> DataFrame:
+    """One row for each line with a word: id, th, no, line."""
+    whole = docs.filter(F.col(text).isNotNull()).select(*_document(docs[key], docs[text]), F.posexplode(F.split(text, "\n")).alias("no", "line"))
+    return whole.filter(F.col("line").rlike(_WORD))
 
 
 def _place() -> Column:
     """A line's place in the corpus's order as one number: hash aggregation can keep its least value."""
     big = lambda c: c.cast("decimal(38,0)")
-    return big(F.col("id")) * F.lit(2**31).cast("decimal(10,0)") + big(F.col("no"))
+    return big(F.col("id")) * F.lit(2**62).cast("decimal(19,0)") + big(F.col("th") * F.lit(2**31) + F.col("no"))
 
 
 def _half_keys() -> dict[str, Column]:
@@ -63,11 +70,11 @@ def _half_keys() -> dict[str, Column]:
 
 
 def _distinct(lines: DataFrame) -> DataFrame:
-    """One row for each different line: h, g (its hash), first (least place), and the keys of its halves."""
+    """One row for each different line: h, g (its hash), first (least place), n (characters), keys of its halves."""
     h, g = _hash(F.col("line"))
     keys = _half_keys()
-    by = lines.select(h.alias("h"), g.alias("g"), _place().alias("place"), *[c.alias(k) for k, c in keys.items()]).groupBy("h", "g")
-    return by.agg(F.min("place").alias("first"), *[F.first(k).alias(k) for k in keys])
+    by = lines.select(h.alias("h"), g.alias("g"), _place().alias("place"), F.char_length("line").alias("n"), *[c.alias(k) for k, c in keys.items()]).groupBy("h", "g")
+    return by.agg(F.min("place").alias("first"), F.first("n").alias("n"), *[F.first(k).alias(k) for k in keys])
 
 
 def _pieces(texts: DataFrame) -> DataFrame:
@@ -130,41 +137,42 @@ def _near(lines: DataFrame, distinct: DataFrame) -> DataFrame:
 
 
 def kept_lines(docs: DataFrame, key: str = "doc_id", text: str = "text", max_edits: int = 1, least_chars: int = LEAST_CHARS) -> DataFrame:
-    """id and th (id and text hash of a document) with `stay`, the numbers of those of its comparable lines that stay."""
+    """id and th (id and text hash of a document) with `stay`, the numbers of those of its lines with a word that stay."""
     if max_edits not in (0, 1):
         raise ValueError("max_edits is 0 or 1")
-    lines = _lines(docs, key, text, least_chars)
+    lines = _lines(docs, key, text)
     distinct = staged(_distinct(lines))
     stay = distinct.select("h", "g", "first")
     if max_edits:
-        stay = stay.join(_near(lines, distinct), ["h", "g"], "left_anti")
-    number = F.pmod("first", F.lit(2**31).cast("decimal(10,0)"))
-    parts = stay.select("first", number.alias("no")).select(F.expr(f"(first - no) div {2**31}L").alias("id"), F.col("no").cast("int").alias("no"))
-    return parts.groupBy("id").agg(F.collect_set("no").alias("stay"))
+        stay = stay.join(_near(lines.filter(F.char_length("line") >= least_chars), distinct.filter(F.col("n") >= least_chars)), ["h", "g"], "left_anti")
+    low = F.pmod("first", F.lit(2**62).cast("decimal(19,0)"))
+    parts = stay.select("first", low.alias("low")).select(F.expr(f"(first - low) div {2**62}BD").alias("id"), F.col("low").cast("long").alias("low"))
+    parts = parts.select("id", F.shiftright("low", 31).alias("th"), F.col("low").bitwiseAND(F.lit(2**31 - 1)).cast("int").alias("no"))
+    return parts.groupBy("id", "th").agg(F.collect_set("no").alias("stay"))
 
 
 def marked(docs: DataFrame, key: str = "doc_id", text: str = "text", max_edits: int = 1, least_chars: int = LEAST_CHARS) -> DataFrame:
     """The columns of `docs`, the text being what is left of it, with n_lines and n_removed."""
     kept = kept_lines(docs, key, text, max_edits, least_chars)
-    whole = docs.select(F.struct(*docs.columns).alias("_row"), F.coalesce(docs[key].cast("long"), F.lit(NO_ID)).alias("id"))
-    joined = whole.join(kept.hint("shuffle_hash"), "id", "left")
+    whole = docs.select(F.struct(*docs.columns).alias("_row"), *_document(docs[key], docs[text]))
+    joined = whole.join(kept.hint("shuffle_hash"), ["id", "th"], "left")
     lines = F.split(F.coalesce(F.col("_row")[text], F.lit("")), "\n")
-    comparable = lambda x: (F.char_length(x) >= least_chars) & x.rlike(_WORD)
 
     def left(p: Column) -> Column:
-        free = F.filter(F.transform(p["l"], lambda x, i: F.when(~comparable(x), i)), lambda i: i.isNotNull())
+        free = F.filter(F.transform(p["l"], lambda x, i: F.when(~x.rlike(_WORD), i)), lambda i: i.isNotNull())
         at = F.filter(F.array_sort(F.array_union(p["s"], free)), lambda i: i < F.size(p["l"]))
         return F.struct(F.size(p["l"]).cast("long").alias("n"), F.transform(at, lambda i: F.get(p["l"], i)).alias("left"))
 
     told = F.get(F.transform(F.array(F.struct(lines.alias("l"), F.coalesce("stay", F.array().cast("array<int>")).alias("s"))), left), 0)
     out = joined.select("_row", told.alias("_told"))
     some = F.col("_row")[text].isNotNull()
-    columns = [F.when(some, F.array_join("_told.left", "\n")).alias(c) if c == text else F.col("_row")[c].alias(c) for c in docs.columns]
+    others = [c for c in docs.columns if c not in ("n_lines", "n_removed")]
+    columns = [F.when(some, F.array_join("_told.left", "\n")).alias(c) if c == text else F.col("_row")[c].alias(c) for c in others]
     return out.select(*columns, F.when(some, F.col("_told.n")).otherwise(0).alias("n_lines"), F.when(some, F.col("_told.n") - F.size("_told.left")).otherwise(0).cast("long").alias("n_removed"))
 
 
 def dedup(docs: DataFrame, key: str = "doc_id", text: str = "text", max_edits: int = 1, least_chars: int = LEAST_CHARS) -> DataFrame:
     """The documents with what is left of their text; those that have lost lines and hold no word any more are dropped."""
-    plain = docs.drop("n_lines", "n_removed")
-    out = marked(plain, key, text, max_edits, least_chars)
-    return out.filter((F.col("n_removed") == 0) | F.col(text).rlike(_WORD)).select(*plain.columns)
+    whole = docs.select(F.col(key).alias("_key"), F.col(text).alias("_text"), F.struct(*docs.columns).alias("_row"))
+    out = marked(whole, "_key", "_text", max_edits, least_chars).filter((F.col("n_removed") == 0) | F.col("_text").rlike(_WORD))
+    return out.select(*[F.col("_text").alias(c) if c == text else F.col("_row")[c].alias(c) for c in docs.columns])
