@@ -33,7 +33,8 @@ prior AS (
       SELECT rule, sum(bad) / sum(n) AS mean, avg((bad / n) * (bad / n)) - 2 * sum(bad) / sum(n) * avg(bad / n) + (sum(bad) / sum(n)) * (sum(bad) / sum(n)) AS spread, avg(1 / n) AS inverse
       FROM host GROUP BY rule))),
 bad AS (
-  SELECT DISTINCT coalesce(source, '') AS source, source IS NULL AS none FROM host JOIN prior USING (rule) WHERE (bad + mean * strength) / (n + strength) > 0.5),
+  SELECT DISTINCT coalesce(source, '') AS source, source IS NULL AS none FROM (SELECT *, (bad + mean * strength) / (n + strength) AS rate FROM host JOIN prior USING (rule))
+  WHERE rate - 2 * sqrt(rate * (1 - rate) / (n + strength + 1)) > greatest(0.2, least(3 * mean, 0.5))),
 judged AS (
   SELECT f.*, fails_short OR fails_repeats AS base_failed, NOT (fails_short OR fails_repeats) AND bad.source IS NULL AS kept
   FROM f LEFT JOIN bad ON coalesce(f.source, '') = bad.source AND (f.source IS NULL) = bad.none)
@@ -42,17 +43,17 @@ judged AS (
 OP7 = "WITH " + QUALITY_MEASURES.format(docs="documents") + "SELECT doc_id, n_words, word_chars, n_symbols, n_dup_lines, n_repeat_words, base_failed, kept FROM judged"
 
 
-#: Lines that stay: no earlier line is equal or one edit away. Two lines with one edit share their first half or
-#: their second one, at the length of the shorter.
+#: Lines that stay: no earlier line is equal, or of 20 characters as well and one edit away. Two lines with one edit
+#: share their first half or their second one, at the length of the shorter.
 LINE_DEDUP = r"""
 l AS (
   SELECT doc_id, no, line, length(line) AS n FROM (
     SELECT doc_id, unnest(lines) AS line, generate_subscripts(lines, 1) AS no FROM (SELECT doc_id, string_split(text, chr(10)) AS lines FROM {docs} WHERE text IS NOT NULL))),
-c AS (SELECT *, (n >= 20 AND regexp_matches(line, '[^ \t\n\x0B\f\r]')) AS comparable FROM l),
+c AS (SELECT *, regexp_matches(line, '[^ \t\n\x0B\f\r]') AS comparable FROM l),
 d AS (SELECT line, min(n) AS n, min((doc_id, no)) AS first FROM c WHERE comparable GROUP BY line),
 k AS (
-  SELECT line, first, n, 'h' || len || ':' || line[1:len // 2] AS key FROM d, unnest([n, n - 1]) AS t(len)
-  UNION ALL SELECT line, first, n, 't' || len || ':' || line[n - (len - len // 2) + 1:n] FROM d, unnest([n, n - 1]) AS t(len)),
+  SELECT line, first, n, 'h' || len || ':' || line[1:len // 2] AS key FROM d, unnest([n, n - 1]) AS t(len) WHERE n >= 20
+  UNION ALL SELECT line, first, n, 't' || len || ':' || line[n - (len - len // 2) + 1:n] FROM d, unnest([n, n - 1]) AS t(len) WHERE n >= 20),
 gone AS (SELECT DISTINCT x.line FROM k x JOIN k y ON x.key = y.key AND y.first < x.first WHERE levenshtein(x.line, y.line) <= 1),
 stay AS (SELECT first.doc_id AS doc_id, first.no AS no FROM (SELECT {{'doc_id': first[1], 'no': first[2]}} AS first FROM d WHERE line NOT IN (SELECT line FROM gone))),
 left_lines AS (

@@ -2,15 +2,20 @@
 
 Each text is measured by a few rules. The failures are summed by host (here the column `source`), every host's rate
 of failures is shrunk towards the corpus by a beta prior that is fitted to the hosts' rates by their moments, and the
-verdicts go back to the documents: those of a host that fails some rule more often than `host_limit` are rejected.
+verdicts go back to the documents. A host's documents are rejected if it fails some rule, by its posterior and as good as
+certainly (`SURE` standard deviations below its mean), more than `FACTOR` times as often as the corpus. The limit is
+never under `LEAST`, as whoever fails seldom is no junk host though all others fail still less, and never over `MOST`,
+as junk hosts may make up most of the corpus.
 
 Defined results: null and empty texts have no words and fail; a null host is a host of its own; repeated rows count
-and are returned once each; an empty table gives an empty result. Columns of the input whose name a measure uses are
-replaced in the result of measure() and leave the others untouched.
+and are returned once each; texts of any length are measured whole; of equal rates the hosts share the verdict; an empty
+table gives an empty result. Columns of the input whose name a measure uses are replaced in the result of measure() and
+leave the others untouched.
 """
 
 from __future__ import annotations
 
+import functools
 from collections.abc import Callable
 
 from pyspark.sql import Column, DataFrame
@@ -23,6 +28,8 @@ SYMBOLS = "#*$%&|<>"
 RULES = ("short", "repeats", "symbols", "dup_lines", "word_length")
 #: Hosts up to this number may be broadcast as a list of names.
 BROADCAST_HOSTS = 100_000
+#: When a host goes: see above.
+FACTOR, LEAST, MOST, SURE = 3.0, 0.2, 0.5, 2.0
 
 
 def _let(value: Column, body: Callable[[Column], Column]) -> Column:
@@ -74,18 +81,21 @@ def measure(docs: DataFrame, text: str = "text") -> DataFrame:
 
 
 def host_rates(measured: DataFrame, host: str = "source") -> DataFrame:
-    """One row for each host: host, n_docs, and for each rule the failures and the shrunk rate.
+    """One row for each host: host, n_docs, and for each rule the failures, the shrunk rate, the posterior's lower bound
+    and the limit.
 
     The prior of a rule is the beta distribution whose mean is the corpus's rate and whose strength follows from how
     much the hosts' rates differ beyond what chance explains; hosts that don't differ get a strong prior."""
     by = measured.groupBy(F.col(host).alias("host")).agg(F.count("*").alias("n_docs"), *[F.sum(F.col(f"fails_{r}").cast("long")).alias(f"f_{r}") for r in RULES])
     by = staged(by)
     sums = by.agg(F.sum("n_docs").alias("n"), F.sum(1 / F.col("n_docs")).alias("inverse"), F.count("*").alias("hosts"), *[F.sum(f"f_{r}").alias(f"f_{r}") for r in RULES], *[F.sum((F.col(f"f_{r}") / F.col("n_docs")) ** 2).alias(f"q_{r}") for r in RULES], *[F.sum(F.col(f"f_{r}") / F.col("n_docs")).alias(f"s_{r}") for r in RULES]).first()
-    shrunk = {}
+    told: dict[str, Column] = {}
     for r in RULES:
         mean, strength = prior(sums["n"] or 0, sums["hosts"], sums["inverse"] or 0.0, sums[f"f_{r}"] or 0, sums[f"s_{r}"] or 0.0, sums[f"q_{r}"] or 0.0)
-        shrunk[f"rate_{r}"] = (F.col(f"f_{r}") + F.lit(mean * strength)) / (F.col("n_docs") + F.lit(strength))
-    return by.withColumns(shrunk)
+        rate = (F.col(f"f_{r}") + F.lit(mean * strength)) / (F.col("n_docs") + F.lit(strength))
+        spread = F.sqrt(rate * (1 - rate) / (F.col("n_docs") + F.lit(strength + 1)))
+        told |= {f"rate_{r}": rate, f"surely_{r}": rate - F.lit(SURE) * spread, f"limit_{r}": F.lit(max(LEAST, min(FACTOR * mean, MOST)))}
+    return by.withColumns(told)
 
 
 def prior(n: int, hosts: int, inverse: float, failures: int, rates: float, squares: float, weakest: float = 2.0, strongest: float = 1000.0) -> tuple[float, float]:
@@ -100,10 +110,10 @@ def prior(n: int, hosts: int, inverse: float, failures: int, rates: float, squar
     return mean, min(max(strength, weakest), strongest)
 
 
-def bad_hosts(measured: DataFrame, host: str = "source", host_limit: float = 0.5) -> DataFrame:
-    """The hosts whose shrunk rate of failures exceeds the limit for some rule: column host."""
-    worst = F.greatest(*[F.col(f"rate_{r}") for r in RULES])
-    return host_rates(measured, host).filter(worst > host_limit).select("host")
+def bad_hosts(measured: DataFrame, host: str = "source") -> DataFrame:
+    """The hosts that as good as certainly fail some rule more often than its limit: column host."""
+    bad = [F.col(f"surely_{r}") > F.col(f"limit_{r}") for r in RULES]
+    return host_rates(measured, host).filter(functools.reduce(lambda a, b: a | b, bad)).select("host")
 
 
 def _marked(df: DataFrame, bad: DataFrame, host: str) -> DataFrame:
@@ -113,20 +123,20 @@ def _marked(df: DataFrame, bad: DataFrame, host: str) -> DataFrame:
     return df.join(bad, F.col(host).eqNullSafe(F.col("_host")), "left").withColumn("_bad_host", F.coalesce("_bad", F.lit(False))).drop("_host", "_bad")
 
 
-def verdicts(docs: DataFrame, key: str = "doc_id", text: str = "text", host: str = "source", host_limit: float = 0.5) -> DataFrame:
+def verdicts(docs: DataFrame, key: str = "doc_id", text: str = "text", host: str = "source") -> DataFrame:
     """key, host, the measures, base_failed and kept for each row. The measures are taken once and written to the
     shared folder, so that texts are never shuffled."""
     columns = [F.col(key), F.col(host), "n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words", "base_failed", *[f"fails_{r}" for r in RULES]]
     measured = staged(measure(docs.select(key, text, host), text).select(*columns))
-    out = _marked(measured, bad_hosts(measured, host, host_limit), host)
+    out = _marked(measured, bad_hosts(measured, host), host)
     return out.withColumn("kept", ~F.col("base_failed") & ~F.col("_bad_host")).drop("_bad_host")
 
 
-def keep_good(docs: DataFrame, text: str = "text", host: str = "source", host_limit: float = 0.5) -> DataFrame:
+def keep_good(docs: DataFrame, text: str = "text", host: str = "source") -> DataFrame:
     """The rows of documents that no rule and no host verdict rejects, with the columns of `docs`. The measures are taken
     once: they are written with the rows that pass the document's own rules, and host verdicts choose among these."""
     judged = measure(docs.select(F.struct(*docs.columns).alias("_row"), F.col(text).alias("_text"), F.col(host).alias("_host_of")), "_text")
     row = F.when(~F.col("base_failed"), F.col("_row")).alias("_row")
     rated = staged(judged.select("_host_of", *[f"fails_{r}" for r in RULES], "base_failed", row))
-    out = _marked(rated.filter(~F.col("base_failed")).select("_host_of", "_row"), bad_hosts(rated, "_host_of", host_limit), "_host_of")
+    out = _marked(rated.filter(~F.col("base_failed")).select("_host_of", "_row"), bad_hosts(rated, "_host_of"), "_host_of")
     return out.filter(~F.col("_bad_host")).select("_row.*")

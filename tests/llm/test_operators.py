@@ -74,23 +74,24 @@ def edits(a, b):
 
 def test_line_dedup_is_the_brute_force(spark):
     rng = random.Random(5)
-    base = ["".join(rng.choice("ab c") for _ in range(rng.choice([19, 20, 21, 49, 50, 97, 98, 130]))) for _ in range(40)]
+    base = ["".join(rng.choice("ab c") for _ in range(rng.choice([4, 19, 20, 21, 49, 50, 97, 98, 130]))) for _ in range(40)]
 
     def near(x):
         i = rng.randrange(len(x))
         return rng.choice([x, x[:i] + x[i + 1 :], x[:i] + "z" + x[i + 1 :], x[:i] + "a" + x[i:], x[:i] + "zz" + x[i + 1 :], x[:i] + "b" + x[i + 1 :]])
 
-    docs = [(d, "\n".join(near(rng.choice(base)) for _ in range(rng.randrange(1, 6)))) for d in range(150)] + [(500, None), (501, ""), (502, "short\nshort"), (503, " " * 30)]
+    docs = [(d, "\n".join(near(rng.choice(base)) for _ in range(rng.randrange(1, 6)))) for d in range(150)] + [(500, None), (501, ""), (502, "short\nshort"), (503, " " * 30), (504, "short"), (2**61, "a line of words that is\nx"), (-(2**61), "y")]
     rng.shuffle(docs)
-    lines = [(d, i, x) for d, t in sorted(docs) if t is not None for i, x in enumerate(t.split("\n")) if len(x) >= 20 and x.strip()]
-    gone = {(d, i) for n, (d, i, x) in enumerate(lines) if any(abs(len(x) - len(y)) < 2 and edits(x, y) <= 1 for _, _, y in lines[:n])}
+    lines = [(d, i, x) for d, t in sorted(docs) if t is not None for i, x in enumerate(t.split("\n")) if x.strip()]
+    near_by = lambda x, y: x == y or min(len(x), len(y)) >= 20 and abs(len(x) - len(y)) < 2 and edits(x, y) <= 1
+    gone = {(d, i) for n, (d, i, x) in enumerate(lines) if any(near_by(x, y) for _, _, y in lines[:n])}
     want = {d: None if t is None else "\n".join(x for i, x in enumerate(t.split("\n")) if (d, i) not in gone) for d, t in docs}
     df = spark.createDataFrame(docs, "doc_id long, text string")
     got = {r.doc_id: r for r in line_dedup.marked(df).collect()}
     assert {d: r.text for d, r in got.items()} == want
     assert sum(r.n_removed for r in got.values()) == len(gone) > 100
     left = {r.doc_id for r in line_dedup.dedup(df).collect()}
-    assert {500, 501, 502, 503} <= left and all((d in left) == (got[d].n_removed == 0 or bool(want[d].strip())) for d in want)
+    assert {500, 501, 502, 503} <= left and 504 not in left and all((d in left) == (got[d].n_removed == 0 or bool(want[d].strip())) for d in want)
     exact = {r.doc_id: r.n_removed for r in line_dedup.marked(df, max_edits=0).collect()}
     assert sum(exact.values()) == len(lines) - len({x for *_, x in lines})
 
@@ -98,6 +99,9 @@ def test_line_dedup_is_the_brute_force(spark):
 def test_line_dedup_odd(spark, odd):
     rows = line_dedup.marked(odd.withColumn("stay", F.lit(1))).collect()
     assert len(rows) == odd.count() and {r.doc_id for r in rows if r.n_removed} == {7}
+    again = odd.sparkSession.createDataFrame([(1, "A a"), (2, "B b"), (2, "A a"), (2, "A a"), (None, "N n"), (None, "N n\nM m")], "doc_id long, text string")
+    left = sorted((r.doc_id or 0, r.text, r.n_removed) for r in line_dedup.marked(again).collect())
+    assert [x for x in left if x[0]] == [(1, "A a", 0), (2, "", 1), (2, "", 1), (2, "B b", 0)] and sum(x[2] for x in left if not x[0]) == 1
     assert "score" in line_dedup.dedup(odd).columns and line_dedup.dedup(odd.limit(0)).count() == 0
 
 
@@ -195,6 +199,10 @@ def test_host_verdicts(spark):
     assert all(kept[i] for i in range(50)) and not any(kept[100 + i] for i in range(50)) and kept[200] and kept[201] and not kept[202]
     assert {r.doc_id for r in quality.keep_good(df).collect()} == {i for i, k in kept.items() if k}
     assert quality.verdicts(df.limit(0)).count() == 0
+    # a host that fails in two of five is rejected if others hardly do, although it fails less than every second time
+    rows = [(i, "short" if i % 25 == 0 or i < 200 and i % 5 < 2 else good, f"h{i // 200}") for i in range(3000)]
+    found = quality.verdicts(spark.createDataFrame(rows, "doc_id long, text string, source string")).collect()
+    assert {r.doc_id for r in found if not r.base_failed and not r.kept} == {i for i in range(200) if rows[i][1] == good}
     mean, strength = quality.prior(100, 2, 0.04, 50, 1.0, 0.5)
     assert mean == 0.5 and strength == 1000
 
