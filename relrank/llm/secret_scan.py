@@ -1,13 +1,18 @@
 """Secrets in texts: three base patterns, and formats inferred from the credentials that they label.
 
-For each kind of credential a prefix tree of its examples is folded into a probabilistic automaton: two states become
-one if their frequencies of ending and of every symbol differ by less than a Hoeffding bound, and so do the states
-that the same symbols lead to. Symbols are classes of characters. Every run of credential characters is then scored
-by the log-likelihood of the best format against an automaton of ordinary runs; those that win by `LEAST_GAIN` are
-added as spans of the kind `format`, unless they overlap a base span.
-
-Defined results: null is an empty text without spans; positions are code points, ends exclusive; spans are ordered by
-start, then by kind as listed in KINDS; without any labelled credential nothing is added to the base spans.
+For each kind of credential a prefix tree of its examples is folded into a probabilistic automaton. Two states may
+become one if their frequencies of ending and of every symbol, those of the states that the same symbols lead to, and
+their distributions of how many symbols are still to come differ by less than a Hoeffding bound: by the last, states of
+formats of a fixed length stay apart though the same symbols follow them. Where a test on few examples has no power, a
+state joins the one whose distribution of what is to come is nearest, and none that is farther than `FARTHEST`. Symbols
+are classes of characters. Every run of credential characters is then scored by the log-likelihood of the best format
+against an automaton of ordinary runs; those that end as the format does and win by `LEAST_GAIN` are added as spans of the kind `format`, unless
+they overlap a base span.
+
+Defined results: null is an empty text without spans; texts of any length are read whole; positions are code points, ends
+exclusive; spans are ordered by start, then by kind as listed in KINDS; of formats that win alike it doesn't matter which;
+repeated rows get equal spans and teach once; without any labelled credential, as in an empty table, nothing is added to
+the base spans; other columns of the input, whatever their names, are not read.
 """
 
 from __future__ import annotations
@@ -15,6 +20,7 @@ from __future__ import annotations
 import hashlib
 import math
 import re
+from collections import Counter
 from collections.abc import Iterator
 from dataclasses import dataclass, field
 
@@ -31,12 +37,16 @@ HEX = re.compile("[0-9a-f]{24,}")
 ASSIGN_LEAST, ACCESS_LEAST = 6, 20
 
 FOUND = T.ArrayType(T.StructType([T.StructField("kind", T.StringType()), T.StructField("start", T.IntegerType()), T.StructField("end", T.IntegerType())]))
-RUN = re.compile("[A-Za-z0-9+/_.=-]{16,}")
+RUN = re.compile("[A-Za-z0-9+/_.=-]{6,}")
 #: Bounds of the sample of documents and of credentials (each kind) that the automata are inferred from.
 SAMPLE_DOCUMENTS = 20_000
 SAMPLE_CREDENTIALS = 2_000
 LEAST_GAIN = 12.0
-_SIZE = {"d": 10, "a": 6, "l": 20, "U": 26}
+#: How far the distributions of what is to come may be apart, as the greatest difference of their sums, in any merge.
+FARTHEST = 0.5
+#: Symbols that may be met: the letters' and digits' classes and the six other characters, and the end.
+SYMBOLS = 11
+CACHE_RUNS = 200_000
 
 
 def base_spans(text: str | None) -> list[tuple[int, str, int]]:
@@ -50,9 +60,12 @@ def base_spans(text: str | None) -> list[tuple[int, str, int]]:
     return [(s, KINDS[k], e) for s, k, e in sorted(out)]
 
 
+_CLASSES = {ord(c): k for k, chars in (("d", "0123456789"), ("a", "abcdef"), ("l", "ghijklmnopqrstuvwxyz"), ("U", "ABCDEFGHIJKLMNOPQRSTUVWXYZ")) for c in chars}
+
+
 def symbols(run: str) -> str:
     """The classes of a run's characters: d digit, a for a-f, l other small letter, U capital; the rest as they are."""
-    return "".join("d" if c.isdigit() else "a" if c in "abcdef" else "l" if c.islower() else "U" if c.isupper() else c for c in run)
+    return run.translate(_CLASSES)
 
 
 def runs_of(text: str | None) -> list[tuple[int, int]]:
@@ -61,11 +74,13 @@ def runs_of(text: str | None) -> list[tuple[int, int]]:
 
 @dataclass
 class Automaton:
-    """State by state: how often it was reached, how often a run ended there, and by symbol the next state and count."""
+    """State by state: how often it was reached, how often a run ended there, by symbol the next state and count, and
+    how many symbols were still to come, by how often."""
 
     reached: list[int] = field(default_factory=lambda: [0])
     ended: list[int] = field(default_factory=lambda: [0])
     arcs: list[dict[str, list[int]]] = field(default_factory=lambda: [{}])
+    ahead: list[Counter] = field(default_factory=lambda: [Counter()])
 
     @classmethod
     def tree(cls, examples: list[str]) -> Automaton:
@@ -73,41 +88,58 @@ class Automaton:
         for x in examples:
             at = 0
             t.reached[0] += 1
-            for c in x:
+            t.ahead[0][len(x)] += 1
+            for i, c in enumerate(x, 1):
                 arc = t.arcs[at].get(c)
                 if arc is None:
                     arc = t.arcs[at][c] = [len(t.arcs), 0]
-                    t.reached.append(0), t.ended.append(0), t.arcs.append({})
+                    t.reached.append(0), t.ended.append(0), t.arcs.append({}), t.ahead.append(Counter())
                 arc[1] += 1
                 at = arc[0]
                 t.reached[at] += 1
+                t.ahead[at][len(x) - i] += 1
             t.ended[at] += 1
         return t
 
     @classmethod
     def inferred(cls, examples: list[str], alpha: float = 0.05, least: int = 20) -> Automaton:
-        """Folds the prefix tree from its root outwards. States reached less than `least` times join the first
-        state they are compatible with, which for such states mostly is one of their own depth class."""
+        """Folds the prefix tree from its root outwards: each state next to those that stand joins the compatible one
+        that is nearest to it in what is to come, or stands itself."""
         t = cls.tree(examples)
         bound = math.sqrt(0.5 * math.log(2 / alpha))
 
-        def differ(f1: int, n1: int, f2: int, n2: int) -> bool:
-            return bool(n1 and n2) and abs(f1 / n1 - f2 / n2) > bound * (1 / math.sqrt(n1) + 1 / math.sqrt(n2))
+        def limit(n: int, m: int) -> float:
+            return bound * (1 / math.sqrt(n) + 1 / math.sqrt(m))
 
-        def compatible(a: int, b: int) -> bool:
+        def differ(f1: int, n1: int, f2: int, n2: int) -> bool:
+            return bool(n1 and n2) and abs(f1 / n1 - f2 / n2) > limit(n1, n2)
+
+        def apart(p: int, q: int) -> float:
+            """The greatest difference of the shares of runs that end within so many symbols."""
+            n, m, a, b, most = t.reached[p], t.reached[q], 0, 0, 0.0
+            for k in sorted(t.ahead[p].keys() | t.ahead[q].keys()):
+                a, b = a + t.ahead[p][k], b + t.ahead[q][k]
+                most = max(most, abs(a / n - b / m))
+            return most
+
+        def distance(a: int, b: int) -> float | None:
+            """How far what is to come is apart; none if the states may not become one."""
+            far = apart(a, b)
+            if far > FARTHEST or far > limit(t.reached[a], t.reached[b]):
+                return None
             todo = [(a, b)]
             while todo:
                 p, q = todo.pop()
                 n, m = t.reached[p], t.reached[q]
-                if differ(t.ended[p], n, t.ended[q], m):
-                    return False
+                if differ(t.ended[p], n, t.ended[q], m) or (p, q) != (a, b) and apart(p, q) > limit(n, m):
+                    return None
                 for c in t.arcs[p].keys() | t.arcs[q].keys():
                     x, y = t.arcs[p].get(c), t.arcs[q].get(c)
                     if differ(x[1] if x else 0, n, y[1] if y else 0, m):
-                        return False
+                        return None
                     if x and y and x[0] != y[0] and min(t.reached[x[0]], t.reached[y[0]]) >= least:
                         todo.append((x[0], y[0]))
-            return True
+            return far
 
         def fold(a: int, b: int) -> None:
             todo = [(a, b)]
@@ -115,6 +147,7 @@ class Automaton:
                 p, q = todo.pop()
                 t.reached[p] += t.reached[q]
                 t.ended[p] += t.ended[q]
+                t.ahead[p].update(t.ahead[q])
                 for c, (to, n) in t.arcs[q].items():
                     own = t.arcs[p].get(c)
                     if own is None:
@@ -128,34 +161,35 @@ class Automaton:
         while blue:
             b = min(blue, key=lambda s: (-t.reached[s], s))
             parent, c = blue.pop(b)
-            into = next((r for r in red if compatible(r, b)), None)
+            into = min(((d, r) for r in red if (d := distance(r, b)) is not None), default=None)
             if into is None:
                 red.append(b)
-                into = b
             else:
-                t.arcs[parent][c][0] = into
-                fold(into, b)
+                t.arcs[parent][c][0] = into[1]
+                fold(into[1], b)
             reds = set(red)
             blue = {arc[0]: (r, c) for r in red for c, arc in t.arcs[r].items() if arc[0] not in reds}
         return t._compact(red)
 
     def _compact(self, states: list[int]) -> Automaton:
         place = {s: i for i, s in enumerate(states)}
-        return Automaton([self.reached[s] for s in states], [self.ended[s] for s in states], [{c: [place[to], n] for c, (to, n) in self.arcs[s].items()} for s in states])
+        return Automaton([self.reached[s] for s in states], [self.ended[s] for s in states], [{c: [place[to], n] for c, (to, n) in self.arcs[s].items()} for s in states], [self.ahead[s] for s in states])
 
-    def log_likelihood(self, text: str) -> float:
-        """log of the probability of a string of symbols, with one virtual count for what a state hasn't seen."""
+    def log_likelihood(self, text: str, whole: bool = False) -> float:
+        """log of the probability of a string of symbols; what a state hasn't seen has one virtual count together, and
+        leads to a state of its own where all goes on alike. With `whole`, strings that end where none has ended are
+        impossible: a format's length is part of it."""
         at, total = 0, 0.0
         for c in text:
-            arc = self.arcs[at].get(c)
-            n = self.reached[at] + 1
-            if arc is None:
-                total += math.log(1 / n / 70)
-                at = 0
-            else:
-                total += math.log((arc[1] + 1 / 70) / n)
-                at = arc[0]
-        return total + math.log((self.ended[at] + 1 / 70) / (self.reached[at] + 1))
+            if at < 0:
+                total -= math.log(SYMBOLS)
+                continue
+            arc, n = self.arcs[at].get(c), self.reached[at] + 1
+            total += math.log(((arc[1] if arc else 0) + 1 / SYMBOLS) / n)
+            at = arc[0] if arc else -1
+        if whole and (at < 0 or not self.ended[at]):
+            return -math.inf
+        return total + (math.log((self.ended[at] + 1 / SYMBOLS) / (self.reached[at] + 1)) if at >= 0 else -math.log(SYMBOLS))
 
 
 @dataclass
@@ -165,12 +199,20 @@ class Formats:
     kinds: dict[str, Automaton]
     ordinary: Automaton | None
 
+    def __post_init__(self):
+        self.cache: dict[str, float] = {}
+
     def gain(self, run: str) -> float:
         """log-likelihood of the best format less that of an ordinary run."""
         if not self.kinds or self.ordinary is None:
             return -math.inf
-        s = symbols(run)
-        return max(a.log_likelihood(s) for a in self.kinds.values()) - self.ordinary.log_likelihood(s)
+        s = run.translate(_CLASSES)
+        got = self.cache.get(s)
+        if got is None:
+            if len(self.cache) >= CACHE_RUNS:
+                self.cache.clear()
+            got = self.cache[s] = max(a.log_likelihood(s, True) for a in self.kinds.values()) - self.ordinary.log_likelihood(s)
+        return got
 
     def spans(self, text: str | None) -> list[tuple[int, str, int]]:
         """Base spans and the runs that look like credentials, in order."""
@@ -178,11 +220,11 @@ class Formats:
         if not text or not self.kinds:
             return base
         more = []
-        for s, e in runs_of(text):
-            run = text[s:e].rstrip(".=-")
-            # the character classes of credentials mix: a run of one class alone is a word
-            if not run.isalpha() and len(run) >= 16 and not any(b < s + len(run) and f > s for b, _, f in base) and self.gain(run) >= LEAST_GAIN:
-                more.append((s, "format", s + len(run)))
+        for m in RUN.finditer(text):
+            run = m[0].rstrip(".=-")
+            s, e = m.start(), m.start() + len(run)
+            if run and self.gain(run) >= LEAST_GAIN and not any(b < e and f > s for b, _, f in base):
+                more.append((s, "format", e))
         return sorted(base + more, key=lambda x: (x[0], KINDS.index(x[1])))
 
 

@@ -227,10 +227,52 @@ def test_automata_learn_formats(spark, odd):
     f = secret_scan.Formats({"access": a}, words)
     assert f.gain("AKIA" + "A1B2" * 4) > secret_scan.LEAST_GAIN > f.gain("mentalsolutionsrate")
     assert ("format" in {k for _, k, _ in f.spans("key AKJA9A1B2C3D4E5F6G7H x")}) and f.spans("just words of a text") == []
+    rng = random.Random(14)
+    digits = lambda n: "".join(rng.choice("0123456789abcdef") for _ in range(n))
+    fixed = secret_scan.Automaton.inferred([secret_scan.symbols(digits(32)) for _ in range(2000)])
+    assert 30 < len(fixed.reached) < 60
+    ordinary = secret_scan.Automaton.inferred([secret_scan.symbols("".join(rng.choice("abcdefghijklmnop") for _ in range(rng.randrange(6, 15)))) for _ in range(2000)])
+    known = secret_scan.Formats({"hex": fixed}, ordinary)
+    assert all(known.gain(digits(32)) > secret_scan.LEAST_GAIN for _ in range(200))
+    assert not any(known.gain(digits(n)) > secret_scan.LEAST_GAIN for n in (6, 8, 12) for _ in range(200))
     rows = secret_scan.digests(secret_scan.scan(odd, secret_scan.infer(odd))).collect()
     assert len(rows) == odd.count() and {r.base_sha256 for r in rows} == {secret_scan.digest_of([])}
 
 
+def test_secrets_are_found_with_their_label_hidden(spark):
+    """Credentials of held-out rows without what labels them: the automata find them, and leave other runs alone. The
+    spans equal those of scoring every run by a plain loop over its likelihoods."""
+    rng = random.Random(15)
+    made = lambda: rng.choice("ABCDEFGHIJKLMNOPQRSTUVWXYZ") + "".join(rng.choice("ABCDEFGHIJKLMNOPQRSTUVWXYZ0123456789abcdefghij") for _ in range(23))
+    rows = [(i, f"{sentence(rng, 30)} token={made()} {sentence(rng, 10)}" if i % 3 == 0 else sentence(rng, 40)) for i in range(900)]
+    formats = secret_scan.infer(spark.createDataFrame(rows, "doc_id long, text string"))
+    assert len(formats.kinds["assign"].reached) > 5
+    secrets = [made() for _ in range(200)]
+    hidden = [(i, f"{sentence(rng, 20)} {x} {sentence(rng, 20)}") for i, x in enumerate(secrets)]
+    got = {r.doc_id: r for r in secret_scan.digests(secret_scan.scan(spark.createDataFrame(hidden + [(1000, None), (1001, sentence(rng, 3000))], "doc_id long, text string"), formats)).collect()}
+    found = {i: [t[int(a) : int(b)] for k, a, b in (x.split(":") for x in got[i].spans.split(",") if x)] for i, t in hidden}
+    assert sum(found[i] == [x] for i, x in enumerate(secrets)) >= 190 and sum(len(x) for x in found.values()) <= 200
+    assert got[1000].spans == got[1001].spans == ""
+
+    def weight(a, text):
+        at, p = 0, 1.0
+        for c in text:
+            if at is None:
+                p /= secret_scan.SYMBOLS
+                continue
+            to, n = a.arcs[at].get(c, (None, 0))
+            p *= (n + 1 / secret_scan.SYMBOLS) / (a.reached[at] + 1)
+            at = to
+        if a is not formats.ordinary and (at is None or not a.ended[at]):
+            return 0.0
+        return p * ((a.ended[at] + 1 / secret_scan.SYMBOLS) / (a.reached[at] + 1) if at is not None else 1 / secret_scan.SYMBOLS)
+
+    for i, t in hidden[:50]:
+        brute = [x for x in re.findall("[A-Za-z0-9+/_.=-]{6,}", t) if max(weight(a, secret_scan.symbols(x)) for a in formats.kinds.values()) >= math.exp(secret_scan.LEAST_GAIN) * weight(formats.ordinary, secret_scan.symbols(x))]
+        assert brute == found[i]
+    assert secret_scan.scan(spark.createDataFrame(hidden, "doc_id long, text string").limit(0), formats).count() == 0
+
+
 # language model
 
 
