@@ -93,20 +93,25 @@ def staged(df: DataFrame) -> DataFrame:
     return out
 
 
-def drop_staged(only: DataFrame | None = None, since: int = 0) -> None:
-    """Deletes the tables that staged() has written: all of them, those written after the first `since`, or one."""
-    path = getattr(only, "_relrank_path", None)
-    if only is not None and path is None:
-        return
-    for entry in _STAGED[since:]:
-        if path in (None, entry[1]):
-            _STAGED.remove(entry)
-            try:
-                jvm = entry[0].sparkContext._jvm
-                at = jvm.org.apache.hadoop.fs.Path(entry[1])
-                at.getFileSystem(entry[0].sparkContext._jsc.hadoopConfiguration()).delete(at, True)
-            except Exception:  # noqa: BLE001  the session may be over
-                pass
+def staged_tables() -> frozenset[str]:
+    """The paths of the tables that staged() has written."""
+    return frozenset(path for _, path in _STAGED)
+
+
+def drop_staged(only: DataFrame | None = None, since: frozenset[str] | None = None, but: DataFrame | None = None) -> None:
+    """Deletes tables that staged() has written: one, or all but those of an earlier staged_tables() and one other."""
+    keep = {getattr(but, "_relrank_path", None)} | (since or frozenset())
+    for entry in list(_STAGED):
+        spark, path = entry
+        if path in keep or only is not None and path != getattr(only, "_relrank_path", None):
+            continue
+        _STAGED.remove(entry)
+        try:
+            jvm = spark.sparkContext._jvm
+            at = jvm.org.apache.hadoop.fs.Path(path)
+            at.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).delete(at, True)
+        except Exception:  # noqa: BLE001  the session may be over
+            pass
 
 
 def slices(batches: Iterator[pa.RecordBatch], rows: int = 512) -> Iterator[pa.RecordBatch]:

@@ -4,11 +4,14 @@ A page is parsed into a tree; parts that never belong to an article (scripts, st
 the page, forms, adverts and the like) are cut off. Every node gets the number of its characters for each of its tags,
 corrected by how many of them stand in links, and the sum of its children's densities. The node with the largest sum
 is the article, together with what is beside its path to the body and as dense as the least dense node of that path:
-the smallest subtree that holds all of it. An <article> or <main> around the densest node only widens it. Its text is given block by block.
+the smallest subtree that holds all of it. An <article> or <main> around the densest node only widens it. Its text is
+given block by block.
 
 Defined results: null and empty pages, and pages without text in the body, give an empty text; unclosed and wrongly
 nested tags are closed as a browser would in the common cases; of equal sums the outer, then the earlier node wins.
-White space inside a block becomes one blank; blocks are joined by a line feed.
+White space inside a block becomes one blank; blocks are joined by a line feed. Pages of any length and depth are read
+whole; repeated rows get equal texts; an empty table gives an empty result; columns of the input but the page's and those
+to be kept, whatever their names, are not read.
 """
 
 from __future__ import annotations
@@ -210,7 +213,7 @@ def article_of(root: Node) -> Node | None:
 
 
 def blocks(node: Node) -> list[str]:
-    """The text of a subtree, block by block; blocks of links alone are left out if there is other text."""
+    """The text of a subtree, block by block."""
     out: list[str] = []
     parts: list[str] = []
 

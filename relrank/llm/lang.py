@@ -5,8 +5,10 @@ falling frequency. A text gets the language whose profile is nearest by out-of-p
 own most frequent n-grams of how far their ranks are apart, with the longest distance for those the profile lacks.
 
 Defined results: null texts and texts without a letter are `und` with score 0; so is everything if nothing was
-learned. Equal counts rank by the n-gram's key, equal distances go to the language that sorts first. Rows without a
-language are not learned from. The score is the nearest language's share of closeness against the second.
+learned, as from an empty table. Equal counts rank by the n-gram's key, equal distances go to the language that sorts
+first. Rows without a language or an id are not learned from; rows that share an id are drawn together and each count;
+texts of any length are read whole; other columns of the input, whatever their names, are not read. The score is the
+nearest language's share of closeness against the second.
 """
 
 from __future__ import annotations
@@ -20,7 +22,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-#: Bound of the sample that profiles are learned from: so many documents of each language, by the hash of their id.
+#: Size of the sample that profiles are learned from: about so many documents of each language, by the hash of their id.
 SAMPLE_PER_LANGUAGE = 4000
 PROFILE = 400
 TEXT_PROFILE = 300
@@ -99,11 +101,15 @@ class Profiles:
 
 
 def learn(docs: DataFrame, key: str = "doc_id", text: str = "text", lang: str = "lang", per_language: int = SAMPLE_PER_LANGUAGE, top: int = PROFILE) -> Profiles:
-    """Profiles of the languages of `docs`, from at most `per_language` documents each."""
-    order = Window.partitionBy("_lang").orderBy(F.xxhash64("_key"), "_key")
-    ids = docs.select(F.col(key).alias("_key"), F.col(lang).alias("_lang")).filter(F.col("_lang").isNotNull() & F.col("_key").isNotNull())
-    ids = ids.withColumn("_n", F.row_number().over(order)).filter(F.col("_n") <= per_language).select("_key").distinct()
-    sample = docs.select(F.col(key).alias("_key"), F.col(text).alias("text"), F.col(lang).alias("lang")).filter(F.col("lang").isNotNull()).join(F.broadcast(ids), "_key", "left_semi")
+    """Profiles of the languages of `docs`, from about `per_language` documents each: those whose id's hash is below a
+    share that follows from the language's number of documents. No rows are ranked or moved for the sample."""
+    known = docs.filter(F.col(lang).isNotNull() & F.col(key).isNotNull())
+    sizes = known.groupBy(F.col(lang).alias("lang")).agg(F.count("*").alias("n")).collect()
+    if not sizes:
+        return Profiles.of({}, top)
+    share = F.create_map(*[x for r in sizes for x in (F.lit(r.lang), F.lit(min(1.0, per_language / r.n)))])
+    drawn = F.pmod(F.xxhash64(F.col(key), F.lit(5)), F.lit(1 << 30)) / float(1 << 30)
+    sample = known.filter(drawn < F.element_at(share, F.col(lang))).select(F.col(text).alias("text"), F.col(lang).alias("lang"))
 
     def counted(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
@@ -115,7 +121,7 @@ def learn(docs: DataFrame, key: str = "doc_id", text: str = "text", lang: str =
                 n = np.bincount(at, np.concatenate([c for _, c in found]), len(keys)).astype(np.int64)
                 yield pa.RecordBatch.from_arrays([pa.array([name] * len(keys), pa.string()), pa.array(keys.astype(np.int64)), pa.array(n)], names=["lang", "gram", "n"])
 
-    counts = sample.select("text", "lang").mapInArrow(counted, "lang string, gram long, n long").groupBy("lang", "gram").agg(F.sum("n").alias("n"))
+    counts = sample.mapInArrow(counted, "lang string, gram long, n long").groupBy("lang", "gram").agg(F.sum("n").alias("n"))
     first = counts.withColumn("r", F.row_number().over(Window.partitionBy("lang").orderBy(F.desc("n"), "gram"))).filter(F.col("r") <= top)
     ranked: dict[str, list[int]] = {}
     for row in sorted(first.select("lang", "r", "gram").collect()):

@@ -14,7 +14,9 @@ make up the similarity; so no link that could join two components is left out, a
 
 Defined results: null, empty and blank texts have no shingles and are linked with nothing; fewer words than a shingle
 takes make one shingle of all words; rows that share an id count as one document as far as links go, and are all
-returned; a null id is kept, alone. With the bands used here a pair of similarity 0.8 is missed by chance one time in
+returned; a null id is kept, alone, and links nothing; of tied leaders the greatest id leads; texts of any length are
+read whole; an empty table gives an empty result; other columns of the input, whatever their names, are not read by
+find() and kept by keep_one(). With the bands used here a pair of similarity 0.8 is missed by chance one time in
 a million.
 """
 
@@ -40,6 +42,8 @@ ROUNDS = 2
 BLOCK = 256
 #: A list of ids up to this length may be broadcast.
 BROADCAST_IDS = 1_000_000
+#: Keys over which the rows of one cluster are dealt if facts on clusters are too many to be broadcast.
+SALTS = 64
 CACHE_WORDS = 120_000
 _STEP, _MIX = np.uint64(0x9E3779B97F4A7C15), np.uint64(0xD6E8FEB86659FD93)
 _S32 = np.uint64(32)
@@ -218,14 +222,14 @@ def _across(placed: DataFrame, docs: DataFrame, key: str, text: str, width: int,
     alone = each.groupBy("cluster", "x").agg(F.count("*").alias("n"), F.min("node").alias("node")).filter(F.col("n") == 1).groupBy("node").agg(F.count("*").alias("alone"))
     counts = members.groupBy("cluster", "component").agg(F.count("*").alias("n"))
     largest = counts.groupBy("cluster").agg(F.max_by("component", F.struct("n", "component")).alias("largest"), F.sum("n").alias("members"))
-    rows = sets.join(alone, "node", "left").join(largest, "cluster").withColumn("met", F.size("s") - F.coalesce("alone", F.lit(0)))
+    rows = _with_facts(sets.join(alone, "node", "left"), largest).withColumn("met", F.size("s") - F.coalesce("alone", F.lit(0)))
     outside = (F.col("component") != F.col("largest")) & (100 * F.col("met") >= percent * F.size("s"))
     rows = staged(rows.select("cluster", "node", "s", "members", outside.alias("asks")))
     asked = rows.filter("asks").groupBy("cluster").agg(F.count("*").alias("askers"))
     blocks = lambda n: F.ceil(F.col(n) / BLOCK).cast("int")
     own = lambda n: F.pmod(F.xxhash64("node"), blocks(n)).cast("int")
     every = lambda n: F.explode(F.sequence(F.lit(0), blocks(n) - 1))
-    rows = rows.join(asked, "cluster")
+    rows = _with_facts(rows, asked)
     told = rows.select("cluster", "node", "s", F.lit(False).alias("asks"), own("members").alias("mb"), every("askers").alias("ab"))
     asks = rows.filter("asks").select("cluster", "node", "s", "asks", own("askers").alias("ab"), every("members").alias("mb"))
     kind = placed.schema["node"].dataType
@@ -233,6 +237,16 @@ def _across(placed: DataFrame, docs: DataFrame, key: str, text: str, width: int,
     return told.unionByName(asks).groupBy("cluster", "mb", "ab").applyInPandas(lambda pdf: _linked(pdf, percent), out).distinct()
 
 
+def _with_facts(rows: DataFrame, facts: DataFrame) -> DataFrame:
+    """Adds what is known of each cluster, one row for each: by broadcast if they were counted and are few, else with
+    every cluster's rows, as one may hold most of them, dealt over SALTS keys."""
+    facts = staged(facts)
+    if facts.count() <= BROADCAST_IDS:
+        return rows.join(F.broadcast(facts), "cluster")
+    every = facts.withColumn("_salt", F.explode(F.sequence(F.lit(0), F.lit(SALTS - 1))))
+    return rows.withColumn("_salt", F.pmod(F.xxhash64("node"), F.lit(SALTS)).cast("int")).join(every, ["cluster", "_salt"]).drop("_salt")
+
+
 def _linked(pdf: pd.DataFrame, percent: int) -> pd.DataFrame:
     """The links between the askers of a block and its other rows, by whole sets."""
     told = pdf[~pdf["asks"]]

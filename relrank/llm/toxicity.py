@@ -8,7 +8,9 @@ segments add to it; a logistic curve over that evidence gives the score.
 
 Defined results: null and empty texts, and texts without letters, have no segment and get the lowest score learned; if
 nothing was learned (no labels, or one class), every score is the share of toxic labels seen, or 0. A document labelled
-more than once counts as toxic if any of its labels says so. Ties between segments keep page order.
+more than once counts as toxic if any of its labels says so. Ties between segments keep page order. Texts of any length
+are read whole and all their segments count; repeated rows get equal scores; an empty table gives an empty result; other
+columns of the input, whatever their names, are not read.
 """
 
 from __future__ import annotations
@@ -35,9 +37,7 @@ STRENGTH = 6.0
 #: What every word is charged, so that clean text runs downhill: the one of these that calibrates best is taken.
 CHARGES = (0.4, 0.8, 1.2, 1.6, 2.0, 2.6)
 SUSPECT = 0.3
-#: So many of a text's best segments count.
-SEGMENTS = 50
-#: No word weighs more than this, so that no single one decides.
+#: A parameter of the method: no word weighs more than this, so that no single one decides.
 MOST_ODDS = 4.5
 CACHE_WORDS = 400_000
 PASSAGES = T.ArrayType(T.StructType([T.StructField("first", T.IntegerType()), T.StructField("last", T.IntegerType()), T.StructField("sum", T.DoubleType()), T.StructField("log_p", T.DoubleType())]))
@@ -123,7 +123,7 @@ class Model:
         """-log10 of the chance that a clean text has as many segments as good: for each r, segments as good as the
         r-th best come by chance as often as a Poisson law tells; the least likely r counts."""
         most, level = 0.0, self.log_size + math.log(max(n, 1))
-        for r, s in enumerate(sorted((s for _, _, s in found), reverse=True)[:SEGMENTS], 1):
+        for r, s in enumerate(sorted((s for _, _, s in found), reverse=True), 1):
             expected = math.exp(min(level - self.decay * s, 50.0))
             if expected < r:
                 log_p = r * math.log(max(expected, 1e-300)) - expected - math.lgamma(r + 1) - math.log1p(-expected / (r + 1))
@@ -214,8 +214,7 @@ def _calibrate(model: Model, rows: DataFrame) -> None:
                 found = [m.scored(t) for m in tried]
                 yield pa.RecordBatch.from_arrays([pa.array([y] * len(found), pa.int32()), pa.array(range(len(found)), pa.int32()), pa.array([n for n, _ in found], pa.int64()), pa.array([[s for _, _, s in f] for _, f in found], pa.list_(pa.float64()))], names=["y", "tried", "n", "sums"])
 
-    best = F.slice(F.reverse(F.array_sort("sums")), 1, SEGMENTS).alias("sums")
-    seen = rows.filter("aside").mapInArrow(told, "y int, tried int, n long, sums array<double>").select("y", "tried", "n", best).collect()
+    seen = rows.filter("aside").mapInArrow(told, "y int, tried int, n long, sums array<double>").collect()
     fits = []
     for i, charge in enumerate(CHARGES):
         own = [r for r in seen if r.tried == i]
