@@ -10,7 +10,7 @@ from relrank import _tokenizer_assets
 from pyspark.sql import DataFrame, SparkSession
 
 from relrank.llm import bpe, decontam, line_dedup, near_dup, quality
-from relrank.llm.common import staged, table
+from relrank.llm.common import drop_staged, staged, staged_tables, table
 
 
 def quality_rules(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
@@ -40,12 +40,17 @@ def tokens(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 STAGES = [("quality_rules", quality_rules), ("repeated_lines", repeated_lines), ("near_duplicates", near_duplicates), ("benchmark_leaks", benchmark_leaks), ("tokens", tokens)]
 
-#: MinHash, latent retrieval and BPE have no SQL form; tests hold the pipeline against brute force.
+#: MinHash, latent retrieval and BPE have no SQL form; tests hold the pipeline against a brute-force version.
 ORACLE_SQL = None
 
 
 def run(spark: SparkSession, sf_dir: str) -> DataFrame:
-    docs = table(spark, sf_dir, "documents")
+    """The rows of the last stage. What a stage has written for itself, and the documents that it got, go when its
+    result is written. Defined results are those of the stages' modules: null and empty texts fail the quality
+    rules; repeated rows are one document to line dedup and to near-dedup, and stay or go together; an empty table
+    gives an empty result."""
+    docs, before = table(spark, sf_dir, "documents"), staged_tables()
     for _, stage in STAGES[:-1]:
         docs = staged(stage(spark, docs, sf_dir))
+        drop_staged(since=before, but=docs)
     return STAGES[-1][1](spark, docs, sf_dir)
