@@ -47,7 +47,9 @@ DISCOUNT = 0.75
 #: A worker passes on its counts when it holds so many words, or so many pairs.
 HOLD, HOLD_PAIRS = 600_000, 3_000_000
 #: Tokens of the corpus for each range of pairs that is added up at once.
-RANGE_TOKENS = 8_000_000
+RANGE_TOKENS = 2_000_000
+#: Most tasks that the ranges are dealt over.
+MOST_TASKS = 100_000
 #: Stands for the end of a text, and as a context for its edge; no word is empty.
 END = b""
 _BITS = 21
@@ -117,7 +119,7 @@ def _pair_counts(texts: DataFrame, ids: dict[bytes, int], tokens: int) -> DataFr
         more = n >= LEAST_PAIRS
         return pa.table({"v": v[more], "w": w[more], "n": n[more]})
 
-    return texts.mapInArrow(each, "p int, v binary, w binary, n binary").groupBy("p").applyInArrow(total, "v long, w long, n long")
+    return texts.mapInArrow(each, "p int, v binary, w binary, n binary").repartition(min(parts, MOST_TASKS), "p").groupBy("p").applyInArrow(total, "v long, w long, n long")
 
 
 def _name(word: bytes) -> int:
