@@ -11,14 +11,18 @@ lists (queries x LIST rows) and the weights of the values that stand in queries
 
 from __future__ import annotations
 
+import hashlib
+
 from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
+from relrank import store
 from relrank.functions.coefficients import bind
 from relrank.operators import metrics, prep
 from relrank.plans import topk
 from relrank.query import Condition, Model, RankedQuery, text_key
 from relrank.sources import logs, tables
+from relrank.sources.stored import stored
 from relrank.sources.tables import LINEITEM_TID, LISTINGS
 
 ATTRS = ["city", "has_a", "has_b", "style"]
@@ -111,7 +115,7 @@ def _r_scores(lists: DataFrame, cells: DataFrame, weights: DataFrame, utility: D
 
 def _few_answers(spark: SparkSession, sf_dir: str) -> tuple[DataFrame, DataFrame, DataFrame, DataFrame, DataFrame]:
     """Lists of the test queries, the cells that meet their conditions, weights by measure, utility, the log."""
-    rows = tables.listings(spark, sf_dir).select(*LINEITEM_TID, *ATTRS)
+    rows = store.listings(spark, sf_dir).select(*LINEITEM_TID, *ATTRS)
     logged, asked = _log(spark)
     asked = _local(asked)
     w = _local(_value_weights(rows, logged, asked.select("attr", "val").distinct()))
@@ -149,7 +153,7 @@ def log_size(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 def many_answers(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Mean R of tie-breaks on queries that many rows satisfy: by demand, by rarity, and by commonness."""
-    rows = tables.listings(spark, sf_dir).select(*LINEITEM_TID, *ATTRS, "class").filter(F.col("class").isin(*CLASSES))
+    rows = store.listings(spark, sf_dir).select(*LINEITEM_TID, *ATTRS, "class").filter(F.col("class").isin(*CLASSES))
     logged, _ = _log(spark)
     # ln(rqf + 1) orders as the sum of logarithms of smoothed demand does: the denominators are the same for all rows
     ties = {"tie_qf": F.ln(F.col("rqf") + 1), "tie_idf_rare": F.col("idf"), "tie_idf_common": -F.col("idf")}
@@ -175,7 +179,7 @@ def _flag_model(rows: DataFrame, logged: DataFrame, attrs: list[str], numeric: t
 
 def price_flag(spark: SparkSession, sf_dir: str) -> DataFrame:
     """A price and a rare flag: the mean score of rows with the flag at any price, and of rows at the price without it."""
-    rows = tables.listings(spark, sf_dir)
+    rows = store.listings(spark, sf_dir)
     q = RankedQuery.of(Condition.between("price", 20000, 40000), Condition.eq("has_a", True))
     model = _flag_model(rows, _log(spark)[0], ["has_a"], ("price",))
     near = F.col("price").between(20000, 40000)
@@ -187,7 +191,7 @@ def price_flag(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 def flag_flag(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Two flags, about equally rare, one asked for much more often: the score of each combination."""
-    rows = tables.listings(spark, sf_dir).select(*LINEITEM_TID, "has_a", "has_b")
+    rows = store.listings(spark, sf_dir).select(*LINEITEM_TID, "has_a", "has_b")
     q = RankedQuery.of(Condition.eq("has_a", True), Condition.eq("has_b", True))
     model = _flag_model(rows, _log(spark)[0], ["has_a", "has_b"])
     scores = {m: bind(rows, q, LISTINGS, model, m).total(rows) for m in ("idf", "qf")}
@@ -196,22 +200,47 @@ def flag_flag(spark: SparkSession, sf_dir: str) -> DataFrame:
     return out.select("x.measure", "has_a", "has_b", "n", F.round("x.s", 6).alias("score"))
 
 
-def index_subsets(size: int, orders: int | None = None):
-    """A query on four attributes by demand with `size` of them indexed: the cheapest choice of the attributes, by trying
-    all, and a random one, with the rows that lock-step reading touches. The relation is held (in memory, or on disk
-    beyond it) for the trials; `orders` cuts it to so many orders, for tests and benches."""
+#: Attributes of listings that drawn queries use, and how many queries there are.
+DRAWN, QUERIES = ["city", "has_a", "has_b", "has_c", "bedrooms", "style", "class"], 25
+
+
+def subset_study(spark: SparkSession, sf_dir: str, queries: int = QUERIES, conditions: int = 4, k: int = 10) -> list[tuple]:
+    """For drawn queries on so many attributes each, the rows that lock-step reading by demand touches with every subset
+    of them indexed: query_id, attributes of the subset, rows touched, rows of the relation, stopped before the end."""
+
+    def make() -> list[tuple]:
+        rows, index = store.listings(spark, sf_dir), store.listings_index(spark, sf_dir)
+        qf = prep.build_qf(_log(spark)[0])
+        idf = store.relation_model(spark, sf_dir, "listings", rows, LISTINGS).weights.select("attr", "val", "freq", "n", "idf")
+        model = Model(stored(prep.build_qfidf(idf, qf), "weights-listings"), index.n)
+        asked: dict[int, list] = {}
+        for r in topk.drawn_queries(rows, LINEITEM_TID, idf, DRAWN, queries, sizes=(conditions, conditions)).select("query_id", "attr", "val").collect():
+            kind = rows.schema[r.attr].dataType.typeName()
+            asked.setdefault(r.query_id, []).append((r.attr, r.val == "true" if kind == "boolean" else int(r.val) if kind in ("integer", "long") else r.val))
+        out = []
+        for q, own in sorted(asked.items()):
+            b = bind(rows, RankedQuery.of(*[Condition.eq(a, v) for a, v in sorted(own)], k=k), LISTINGS, model, "qfidf")
+            for subset, (at, _, n) in topk.subset_profiles(index, b).items():
+                out.append((q, subset, n if at is not None else index.n, index.n, at is not None))
+        return out
+
+    return store.once(spark, sf_dir, f"subsets-{queries}-{conditions}-{k}", make)
+
+
+def index_subsets(size: int, queries: int = QUERIES):
+    """With `size` of four attributes indexed, over drawn queries: the mean share of the relation that is touched by the
+    best choice for each query, found by trying all, and by a random one, and how many queries stop early."""
 
     def run(spark: SparkSession, sf_dir: str) -> DataFrame:
-        rows = tables.listings(spark, sf_dir)
-        rows = (rows if orders is None else rows.filter(F.col("l_orderkey") < orders)).select(*LINEITEM_TID, *ATTRS).persist()
-        q = RankedQuery.of(Condition.eq("city", "NATION_1"), Condition.eq("has_a", True), Condition.eq("has_b", True), Condition.eq("style", "Brand#2"))
-        b = bind(rows, q, LISTINGS, _flag_model(rows, _log(spark)[0], ATTRS), "qf")
-        n, out = rows.count(), []
-        for choice, pick in (("best", topk.best_index_subset), ("random", topk.random_index_subset)):
-            subset, cost = pick(rows, b, size)
-            out.append((choice, ",".join(subset), cost, round(cost / n, 6) if n else 0.0))
-        rows.unpersist()
-        return spark.createDataFrame(out, "choice string, indexed string, distinct_tuples long, share double")
+        by: dict[int, list] = {}
+        for q, subset, cost, n, stopped in subset_study(spark, sf_dir, queries):
+            if len(subset) == size:
+                by.setdefault(q, []).append((cost / max(n, 1), subset, stopped))
+        rows = []
+        for choice, pick in (("best", min), ("random", lambda x: sorted(x, key=lambda y: hashlib.md5("|".join(y[1]).encode()).digest())[0])):
+            chosen = [pick(x) for x in by.values()]
+            rows.append((choice, len(chosen), round(sum(x[0] for x in chosen) / max(len(chosen), 1), 6), sum(x[2] for x in chosen)))
+        return spark.createDataFrame(rows, "choice string, queries long, share double, stopped long")
 
     return run
 

@@ -10,19 +10,51 @@ import functools
 import math
 from dataclasses import dataclass, field
 
+import numpy as np
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from relrank.operators.prep import kernel_idf_exact
-from relrank.query import Condition, Model, RankedQuery, RelationProfile, Smooth, number, satisfies, text_key
+from relrank.query import BINS_PER_H, Condition, Model, RankedQuery, RelationProfile, number, satisfies, text_key
 
 MEASURES = ("overlap", "idf", "qf", "qfidf", "cooccur")
-GRID = 16
+#: Bandwidths around a range's nearest value in which the grid looks for a better one.
+REACH = 4
+
+
+@dataclass
+class Range:
+    """A range with the weights of its values: a table of equal steps from number `first` on, between which weights are
+    interpolated. The steps follow the bandwidth, so that no value is far from one, however many rows there are."""
+
+    lo: float
+    hi: float
+    low: float
+    step: float
+    first: int
+    table: np.ndarray
+
+    def column(self, x: Column, kernel, range_max: str = "clamp") -> Column:
+        """The coefficient of a value: inside the range its own weight, outside the nearest end's, less by distance. With
+        `grid` the largest over the table's points in reach that lie in the range as well: a rarer value nearby may
+        give more than the own one."""
+        table = F.split(F.lit(",".join(map(repr, self.table.tolist()))), ",").cast("array<double>")
+        near = F.least(F.greatest(x, F.lit(self.lo)), F.lit(self.hi))
+        place = (near - F.lit(self.low)) / F.lit(self.step) - 0.5 - F.lit(float(self.first))
+        i = F.floor(place).cast("int")
+        own = kernel(near) * (F.get(table, i) * (1.0 - (place - i)) + F.get(table, i + 1) * (place - i))
+        if range_max == "clamp":
+            return own
+        reach = REACH * BINS_PER_H
+        center = lambda j: F.lit(self.low) + (j + F.lit(self.first) + 0.5) * F.lit(self.step)
+        inside = lambda j: center(j).between(F.lit(self.lo), F.lit(self.hi))
+        others = F.transform(F.sequence(i - reach, i + reach), lambda j: F.when(inside(j), kernel(center(j)) * F.get(table, j)))
+        return F.greatest(own, F.array_max(others))
 
 
 @dataclass
 class Bound:
-    """A query with its weights: for a categorical condition value by value, for a numeric one point by point."""
+    """A query with its weights: for a categorical condition value by value (`keys` are their texts in side tables), for
+    a numeric one point by point, or a range's table."""
 
     query: RankedQuery
     profile: RelationProfile
@@ -30,14 +62,36 @@ class Bound:
     weights: dict[str, dict] = field(default_factory=dict)
     h: dict[str, float | None] = field(default_factory=dict)
     neighbours: dict[str, dict[str, float]] = field(default_factory=dict)
+    ranges: dict[str, Range] = field(default_factory=dict)
+    keys: dict[str, dict] = field(default_factory=dict)
 
-    is_monotone = True
+    @property
+    def is_monotone(self) -> bool:
+        """Whether a row that is at least as good by every coefficient scores as much: the sum is, if none is negative."""
+        return all(w >= 0 for own in (*self.weights.values(), *self.neighbours.values()) for w in own.values()) and all((r.table >= 0).all() for r in self.ranges.values())
 
     def best(self, attr: str) -> float:
         """The largest coefficient that a row can have."""
-        return max(self.neighbours.get(attr, {}).values() or self.weights[attr].values(), default=0.0) if attr in self.neighbours else max(self.weights[attr].values(), default=0.0)
+        if attr in self.ranges:
+            return float(self.ranges[attr].table.max())
+        return max((self.neighbours.get(attr) or self.weights[attr]).values(), default=0.0)
+
+    def at(self, c: Condition, x: float) -> float:
+        """The coefficient of a numeric value, on the driver."""
+        if self.measure == "overlap":
+            return 1.0 if (any(x == float(v) for v in c.values) if c.kind != "range" else (c.lo is None or x >= c.lo) and (c.hi is None or x <= c.hi)) else 0.0
+        h = self.h[c.attr]
+        if c.attr in self.ranges:
+            r = self.ranges[c.attr]
+            near = min(max(x, r.lo), r.hi)
+            place = (near - r.low) / r.step - 0.5 - r.first
+            i = min(max(int(place), 0), len(r.table) - 2)
+            return math.exp(-0.5 * ((x - near) / h) ** 2) * float(r.table[i] * (i + 1 - place) + r.table[i + 1] * (place - i))
+        if h is None:
+            return self.weights[c.attr].get(x, 0.0)
+        return max(math.exp(-0.5 * ((x - q) / h) ** 2) * w for q, w in self.weights[c.attr].items())
 
-    def column(self, df: DataFrame, c: Condition, set_agg: str = "max", range_max: str = "grid") -> Column:
+    def column(self, df: DataFrame, c: Condition, set_agg: str = "max", range_max: str = "clamp") -> Column:
         kind = df.schema[c.attr].dataType
         if self.measure == "overlap":
             return satisfies(df, c).cast("double")
@@ -50,16 +104,15 @@ class Bound:
             share = len(c.values) if set_agg == "avg" else 1
             return hit.otherwise(0.0) / share if share > 1 else hit.otherwise(0.0)
         x, h = number(F.col(c.attr), kind), self.h[c.attr]
-        points = self.weights[c.attr]
+        points = self.weights.get(c.attr, {})
+        if h is None and c.kind == "range":
+            return F.when(satisfies(df, c), F.lit(points[None])).otherwise(0.0)
         if h is None:
             return functools.reduce(lambda acc, qw: acc.when(x == F.lit(qw[0]), F.lit(qw[1])), points.items(), F.when(F.lit(False), 0.0)).otherwise(0.0)
-        at = lambda q, w: F.exp(-0.5 * ((x - F.lit(q)) / F.lit(h)) * ((x - F.lit(q)) / F.lit(h))) * F.lit(w)
-        if c.kind == "range" and range_max == "clamp":
-            qs = sorted(points)
-            step = (qs[-1] - qs[0]) / (len(qs) - 1) if len(qs) > 1 else 1.0
-            i = F.round((F.least(F.greatest(x, F.lit(qs[0])), F.lit(qs[-1])) - F.lit(qs[0])) / F.lit(step or 1.0)).cast("int")
-            q, w = F.get(F.array(*[F.lit(v) for v in qs]), i), F.get(F.array(*[F.lit(points[v]) for v in qs]), i)
-            return F.coalesce(F.exp(-0.5 * ((x - q) / F.lit(h)) * ((x - q) / F.lit(h))) * w, F.lit(0.0))
+        kernel = lambda q: F.exp(-0.5 * ((x - q) / F.lit(h)) * ((x - q) / F.lit(h)))
+        if c.kind == "range":
+            return F.coalesce(self.ranges[c.attr].column(x, kernel, range_max), F.lit(0.0))
+        at = lambda q, w: kernel(F.lit(q)) * F.lit(w)
         each = [at(q, w) for q, w in points.items()]
         if set_agg == "avg":
             return F.coalesce(sum(each[1:], each[0]) / len(each), F.lit(0.0))
@@ -71,23 +124,17 @@ class Bound:
         return functools.reduce(lambda a, b: a + b, parts)
 
 
-def grid_of(c: Condition, s: Smooth) -> list[float]:
-    """The points that stand for a range; open ends are closed by the attribute's own."""
-    lo, hi = (s.low if c.lo is None else c.lo), (s.high if c.hi is None else c.hi)
-    return [lo + (hi - lo) * i / GRID for i in range(GRID + 1)] if hi > lo else [lo]
-
-
 def bind(df: DataFrame, query: RankedQuery, profile: RelationProfile, model: Model, measure: str = "idf", expert: dict | None = None) -> Bound:
     """`expert` replaces the weights of (attribute, value) pairs given by hand."""
     query.check(profile)
     if measure not in MEASURES and measure != "expert":
         raise ValueError(f"no measure {measure}")
     b = Bound(query, profile, measure)
+    cat = [c for c in query.conditions if profile.kind(c.attr) == "categorical"]
+    b.keys = keyed = {c.attr: {_key(df, c.attr, v): v for v in c.values} for c in cat}
     if measure == "overlap":
         b.weights = {c.attr: {v: 1.0 for v in c.values or (0,)} for c in query.conditions}
         return b
-    cat = [c for c in query.conditions if profile.kind(c.attr) == "categorical"]
-    keyed = {c.attr: {_key(df, c.attr, v): v for v in c.values} for c in cat}
     if cat:
         wanted = functools.reduce(lambda a, x: a | x, [(F.col("attr") == a) & F.col("val").isin(list(k)) for a, k in keyed.items()])
         rows = {(r["attr"], r["val"]): r for r in model.weights.filter(wanted).collect()}
@@ -100,13 +147,36 @@ def bind(df: DataFrame, query: RankedQuery, profile: RelationProfile, model: Mod
             b.neighbours[c.attr] = _neighbours(c, keyed[c.attr], b.weights[c.attr], model)
     for c in query.conditions:
         if profile.kind(c.attr) == "numeric":
-            s = model.data[c.attr]
-            points = grid_of(c, s) if c.kind == "range" else [float(v) for v in c.values]
-            b.h[c.attr] = s.h
-            b.weights[c.attr] = _point_weights(df, points, s, model.log.get(c.attr), measure, model)
+            _bind_numeric(b, c, model)
     return b
 
 
+def _bind_numeric(b: Bound, c: Condition, model: Model) -> None:
+    """The weights of a numeric condition from the stored densities of the data and the log; no job is run."""
+    s, log = model.data[c.attr], model.log.get(c.attr)
+    b.h[c.attr] = s.h
+
+    def weigh(q: np.ndarray, idf: np.ndarray) -> np.ndarray:
+        if b.measure in ("idf", "expert"):
+            return idf
+        if log is None or log.h is None:
+            return idf / (model.rqf_max + 1) if b.measure == "qfidf" else np.zeros(len(q))
+        top, own = max(log.peak, model.rqf_max), log.rqf(q)
+        return (own + 1) / (top + 1) * idf if b.measure == "qfidf" else own / max(top, *own)
+
+    if s.h is None:  # a constant column: its value is as common as can be, any other can't be met
+        b.weights[c.attr] = {float(v): 0.0 for v in c.values} or {None: 0.0}
+    elif c.kind == "range":
+        lo, hi = (s.low if c.lo is None else c.lo), (s.high if c.hi is None else c.hi)
+        lo, hi = min(lo, hi), max(lo, hi)
+        first, idf = s.table(lo, hi)
+        centers = s.low + (np.arange(first, first + len(idf)) + 0.5) * s.step()
+        b.ranges[c.attr] = Range(lo, hi, s.low, s.step(), first, weigh(centers, idf))
+    else:
+        q = np.array([float(v) for v in c.values])
+        b.weights[c.attr] = dict(zip(q.tolist(), weigh(q, s.idf(q)).tolist()))
+
+
 def _key(df: DataFrame, attr: str, value) -> str:
     kind = df.schema[attr].dataType.typeName()
     return f"{float(value):.4f}" if kind in ("double", "float") or kind.startswith("decimal") else str(value).lower() if isinstance(value, bool) else str(value)
@@ -120,22 +190,6 @@ def _neighbours(c: Condition, keys: dict, qf: dict, model: Model) -> dict[str, f
     return out
 
 
-def _point_weights(df: DataFrame, points: list[float], data: Smooth, log: Smooth | None, measure: str, model: Model) -> dict[float, float]:
-    asked = df.sparkSession.createDataFrame([(p,) for p in points], "q double")
-    if data.h is None:
-        return {p: 0.0 for p in points}
-    idf = {r["q"]: r["idf"] for r in kernel_idf_exact(data, asked).collect()}
-    if measure in ("idf", "expert"):
-        return {p: idf[p] for p in points}
-    qf = {p: 0.0 for p in points}
-    if log is not None and log.h is not None:
-        peaks = log.points.select(F.col("v").alias("q"))
-        mass = {r["q"]: math.exp(math.log(log.n) - r["idf"]) for r in kernel_idf_exact(log, asked.unionByName(peaks)).collect()}
-        top = max(max(mass.values()), model.rqf_max)
-        qf = {p: (mass[p] + 1) / (top + 1) if measure == "qfidf" else mass[p] / top for p in points}
-    return {p: qf[p] * idf[p] for p in points} if measure == "qfidf" else qf
-
-
 def bucketed(df: DataFrame, attr: str, value: float, buckets: int = 20, method: str = "width") -> Column:
     """The plain way for numbers: bucket, then rarity of the bucket that the value is in."""
     x = number(F.col(attr), df.schema[attr].dataType)

@@ -40,32 +40,69 @@ def bandwidth(col: str, table: str) -> str:
 
 
 def kernel_idf(q: str, col: str, table: str) -> str:
+    """The kernel sum over all rows."""
     return f"(SELECT ln(count(*) / sum(exp(-0.5 * pow(({col} - {q}) / (SELECT h FROM hh), 2)))) FROM {table})"
 
 
+def smooth(col: str, table: str) -> str:
+    """Bandwidth and least value, the values in bins of a sixteenth of the bandwidth by their centres, and the rarity at
+    the centres of all steps."""
+    return f"""hh AS (SELECT 1.06 * stddev_samp({col}) * pow(count({col}), -0.2) AS h, min({col}) AS lo, max({col}) AS top, count(*) AS n FROM {table}),
+bb AS (SELECT (SELECT lo FROM hh) + (bin + 0.5) * (SELECT h / 16 FROM hh) AS c, count(*)::DOUBLE AS n FROM (SELECT floor(({col} - (SELECT lo FROM hh)) / (SELECT h / 16 FROM hh)) AS bin FROM {table}) GROUP BY bin),
+st AS (SELECT j, c0 AS c, {smooth_idf('c0')} AS w FROM (SELECT j, (SELECT lo FROM hh) + (j + 0.5) * (SELECT h / 16 FROM hh) AS c0 FROM (SELECT unnest(range(-3, (SELECT floor((top - lo) / (h / 16)) FROM hh)::BIGINT + 4)) AS j)))"""
+
+
+def smooth_idf(q: str) -> str:
+    return f"(SELECT ln((SELECT n FROM hh) / sum(bb.n * exp(-0.5 * pow((bb.c - {q}) / (SELECT h FROM hh), 2)))) FROM bb)"
+
+
+def in_range(col: str, table: str, lo: str, hi: str, grid: bool = False) -> str:
+    """k(v, s): the coefficient of each value v: of the nearest value in the range the rarity between its steps, less by
+    distance; with grid the largest over the steps in the range as well."""
+    near = f"least(greatest(v, {lo}), {hi})"
+    own = f"""own AS (SELECT v, exp(-0.5 * pow((v - near) / (SELECT h FROM hh), 2)) * (a.w * (1 - (place - floor(place))) + b.w * (place - floor(place))) AS s
+  FROM (SELECT v, {near} AS near, ({near} - (SELECT lo FROM hh)) / (SELECT h / 16 FROM hh) - 0.5 AS place FROM (SELECT DISTINCT {col}::DOUBLE AS v FROM {table})) x JOIN st a ON a.j = floor(place)::BIGINT JOIN st b ON b.j = floor(place)::BIGINT + 1)"""
+    if not grid:
+        return f"{smooth(col, table)}, {own}, k AS (SELECT * FROM own)"
+    return f"""{smooth(col, table)}, {own}, k AS (SELECT v, greatest(any_value(own.s), max(exp(-0.5 * pow((v - st.c) / (SELECT h FROM hh), 2)) * st.w)) AS s FROM own, st WHERE st.c BETWEEN {lo} AND {hi} GROUP BY v)"""
+
+
 def gauss(q: str, col: str) -> str:
     return f"exp(-0.5 * pow(({col} - {q}) / (SELECT h FROM hh), 2))"
 
 
-def drawn(m: int, k: int = 10, n: int = 100) -> str:
-    attrs = ATTRS[:m]
-    return _batch("lineitem", KEYS, attrs, k, n)
+COLUMNS = {"l_orderkey": "l_orderkey::VARCHAR", "l_partkey": "l_partkey::VARCHAR", "l_suppkey": "l_suppkey::VARCHAR", "l_extendedprice": "l_extendedprice::DECIMAL(18,4)::VARCHAR", **CATEGORICAL}
 
 
-def _batch(table: str, keys: str, attrs: list[str], k: int, n: int, head: str = "") -> str:
-    weights = ", ".join(f"w{i} AS (SELECT {a} AS v, ln((SELECT count(*) FROM {table}) / count(*)) AS w FROM {table} GROUP BY {a})" for i, a in enumerate(attrs))
-    qcols = ", ".join(f"{table}.{a} AS q{i}, w{i}.w AS u{i}" for i, a in enumerate(attrs))
-    joins = " ".join(f"JOIN w{i} ON w{i}.v = {table}.{a}" for i, a in enumerate(attrs))
-    own = [a for a in attrs if a not in TID.split(", ")]
-    total = " + ".join(case(f"t.{a} = q.q{i}", f"q.u{i}") for i, a in enumerate(attrs))
-    tid = ", ".join(f"t.{c}" for c in TID.split(", "))
-    return f"""WITH {head}{weights},
-q AS (SELECT row_number() OVER (ORDER BY md5(concat_ws('|', '7', {keys})), {TID}) AS query_id, {qcols} FROM {table} {joins} QUALIFY query_id <= {n}),
-t AS (SELECT {TID}{''.join(', ' + a for a in own)} FROM {table} QUALIFY row_number() OVER (PARTITION BY {', '.join(attrs)} ORDER BY {TID}) <= {k}),
-s AS (SELECT q.query_id, {tid}, round({total}, 10) AS s FROM t, q WHERE {total} > 0)
+def batch(table: str, columns: dict[str, str], k: int, n: int, sizes: tuple[int, int] | None, head: str = "") -> str:
+    """Every query against every row: n queries with the values of drawn rows, on drawn attributes."""
+    each = " UNION ALL ".join(f"SELECT {TID}, '{a}' AS attr, {c} AS val FROM {table}" for a, c in columns.items())
+    size = f"{sizes[0]} + ('0x' || substr(md5('m|' || query_id), 1, 8))::BIGINT % {sizes[1] - sizes[0] + 1}" if sizes else str(len(columns))
+    return f"""WITH {head}cells AS ({each}), w AS (SELECT attr, val, ln((SELECT count(*) FROM {table}) / count(*)) AS w FROM cells GROUP BY attr, val),
+q AS (SELECT row_number() OVER (ORDER BY md5(concat_ws('|', '7', {KEYS})), {TID}) AS query_id, {TID} FROM {table} QUALIFY query_id <= {n}),
+c AS (SELECT query_id, attr, val, row_number() OVER (PARTITION BY query_id ORDER BY md5('a|' || query_id || '|' || attr)) AS place FROM q JOIN cells USING ({TID})),
+asked AS (SELECT query_id, attr, val, w FROM c JOIN w USING (attr, val) WHERE place <= {size}),
+hits AS (SELECT query_id, {TID}, round(sum(w), 10) AS s FROM asked JOIN cells USING (attr, val) GROUP BY query_id, {TID}),
+s AS (SELECT q.query_id, {", ".join("t." + x for x in TID.split(", "))}, coalesce(hits.s, 0) AS s FROM (SELECT query_id FROM q) q CROSS JOIN {table} t
+  LEFT JOIN hits ON hits.query_id = q.query_id AND {" AND ".join(f"hits.{x} = t.{x}" for x in TID.split(", "))})
 SELECT query_id, row_number() OVER (PARTITION BY query_id ORDER BY s DESC, {TID}) AS rank, {TID}, round(s, 6) AS score FROM s QUALIFY rank <= {k}"""
 
 
+def drawn(least: int, most: int, k: int = 10, n: int = 100) -> str:
+    return batch("lineitem", COLUMNS, k, n, (least, most))
+
+
+def profile() -> str:
+    """Lock-step reading of six lists: where it stops, from the definition of its bound."""
+    lists = " UNION ALL ".join(f"SELECT {TID}, {i} AS list, (row_number() OVER (ORDER BY {TID}) - 1) * 6 + {i} AS pos, {idf(m)} AS w FROM lineitem WHERE {m}" for i, m in enumerate(SIX))
+    return f"""WITH e AS ({lists}), f AS (SELECT {TID}, min(pos) AS first, round(sum(w), 10) AS s FROM e GROUP BY {TID}),
+ends AS (SELECT list, max(pos) AS last, any_value(w) AS w FROM e GROUP BY list),
+phase AS (SELECT 0 AS begin, round(sum(w), 10) AS bound FROM ends UNION ALL SELECT x.last, round(coalesce(sum(y.w), 0), 10) FROM ends x LEFT JOIN ends y ON y.last > x.last GROUP BY x.last),
+met AS (SELECT begin, first, row_number() OVER (PARTITION BY begin ORDER BY first) AS n FROM phase JOIN f ON s >= bound - 1e-9),
+stop AS (SELECT min(greatest(begin, first)) AS pos_at FROM met WHERE n = 10)
+SELECT pos_at::BIGINT AS stop_at, (SELECT count(*) FROM e WHERE pos_at IS NULL OR pos <= pos_at) AS sorted_accesses, (SELECT count(*) FROM f WHERE pos_at IS NULL OR first <= pos_at) AS distinct_tuples FROM stop"""
+
+
 STAR = "lineitem JOIN part ON l_partkey = p_partkey JOIN orders ON l_orderkey = o_orderkey JOIN supplier ON l_suppkey = s_suppkey JOIN nation ON s_nationkey = n_nationkey JOIN region ON n_regionkey = r_regionkey"
 KEYS = "l_orderkey::VARCHAR, l_linenumber::VARCHAR, l_partkey::VARCHAR, l_suppkey::VARCHAR, l_extendedprice::DECIMAL(18,4)::VARCHAR"
 #: The planted log's rule, value by value.
@@ -76,25 +113,35 @@ asked AS (
 demand AS (SELECT attr, val, count(*) AS n FROM asked GROUP BY attr, val)"""
 
 
-def skew() -> str:
-    place = lambda a, d: f"least(floor(1 / (1 - ('0x' || substr(md5(concat_ws('|', {KEYS}, '{a}')), 1, 13))::BIGINT / 4503599627370496.0::DOUBLE)), {d})::BIGINT AS z_{a}"
-    view = f"z AS (SELECT {TID}, {place('a', 25)}, {place('b', 50)}, {place('c', 7)} FROM lineitem), "
-    return _batch("z", KEYS, ["z_a", "z_b", "z_c"], 10, 20, view)
+SKEWED = {"a": 7, "b": 25, "c": 50, "d": 300, "e": 2000}
+
+
+def skew(z: float) -> str:
+    """Ranks by the running sums of r ** -z."""
+    sums = ", ".join(f"h_{a} AS (SELECT r, round(sum(pow(r, -{z})) OVER (ORDER BY r) / (SELECT sum(pow(r, -{z})) FROM (SELECT unnest(range(1, {d + 1}))::DOUBLE AS r)), 12) AS up FROM (SELECT unnest(range(1, {d + 1}))::DOUBLE AS r))" for a, d in SKEWED.items())
+    draw = lambda a: f"('0x' || substr(md5(concat_ws('|', {KEYS}, '{a}')), 1, 13))::BIGINT / 4503599627370496.0::DOUBLE"
+    lists = ", ".join(f"(SELECT list(up ORDER BY r) FROM h_{a} WHERE r < {d})" + f" AS l_{a}" for a, d in SKEWED.items())
+    place = ", ".join(f"(len(list_filter(l_{a}, lambda x: x <= u_{a})) + 1)::BIGINT AS z_{a}" for a in SKEWED)
+    view = f"{sums}, edges AS (SELECT {lists}), u AS (SELECT {TID}, {', '.join(f'{draw(a)} AS u_{a}' for a in SKEWED)} FROM lineitem), z AS MATERIALIZED (SELECT {TID}, {place} FROM u, edges), "
+    return batch("z", {f"z_{a}": f"z_{a}::VARCHAR" for a in SKEWED}, 10, 100, (1, 5), view)
 
 
 def judged() -> str:
     tid = "concat_ws('-', l_orderkey, l_linenumber, l_partkey, l_suppkey)"
     rel = f"(('0x' || substr(md5(concat_ws('|', query_id, {tid})), 1, 4))::BIGINT < 30000)::INT AS rel"
     most = "((1 - pow(pow(2, -1 / 9.0::DOUBLE), sum(rel))) / (1 - pow(2, -1 / 9.0::DOUBLE)))"
-    return f"WITH j AS (SELECT query_id, rank, {rel} FROM ({drawn(3)})) SELECT query_id, 1::BIGINT AS user_id, round(CASE WHEN sum(rel) > 0 THEN sum(rel * pow(2, -(rank - 1) / 9.0::DOUBLE)) / {most} ELSE 0 END, 6) AS r FROM j GROUP BY query_id"
+    return f"WITH j AS (SELECT query_id, rank, {rel} FROM ({drawn(3, 3)})) SELECT query_id, 1::BIGINT AS user_id, round(CASE WHEN sum(rel) > 0 THEN sum(rel * pow(2, -(rank - 1) / 9.0::DOUBLE)) / {most} ELSE 0 END, 6) AS r FROM j GROUP BY query_id"
 
 
-def numeric_demand() -> str:
-    head = f"""o AS (SELECT l_orderkey, min(p_size)::DOUBLE AS lo, max(p_size)::DOUBLE AS hi FROM lineitem JOIN part ON l_partkey = p_partkey JOIN orders ON l_orderkey = o_orderkey GROUP BY l_orderkey),
+def numeric_demand(measure: str) -> str:
+    """A size by what the log asks for: kernel sums over the ends of its ranges, against the greatest of all."""
+    head = f"""{LOG}, o AS (SELECT l_orderkey, min(p_size)::DOUBLE AS lo, max(p_size)::DOUBLE AS hi FROM lineitem JOIN part ON l_partkey = p_partkey JOIN orders ON l_orderkey = o_orderkey GROUP BY l_orderkey),
 e AS (SELECT lo AS v FROM o UNION ALL SELECT hi FROM o), c AS (SELECT v, count(*) AS n FROM e GROUP BY v),
 m AS (SELECT p.v, sum(c.n * exp(-0.5 * pow((c.v - p.v) / {bandwidth('v', 'e')}, 2))) AS mass FROM c, (SELECT v FROM c UNION SELECT 20::DOUBLE) p GROUP BY p.v),
-w AS (SELECT max(mass) FILTER (WHERE v = 20) / greatest(max(mass), 1) AS w FROM m), hh AS (SELECT {bandwidth('p_size', 'part')} AS h)"""
-    return ranked(f"{gauss('20', 'p_size')} * (SELECT w FROM w)", "part", "p_partkey", head=head)
+hh AS (SELECT {bandwidth('p_size', 'part')} AS h)"""
+    own, top = "(SELECT mass FROM m WHERE v = 20)", "greatest((SELECT max(mass) FROM m), (SELECT max(rqf) FROM rq))"
+    weight = f"{own} / {top}" if measure == "qf" else f"({own} + 1) / ({top} + 1) * {kernel_idf('20', 'p_size', 'part')}"
+    return ranked(f"{gauss('20', 'p_size')} * ({weight})", "part", "p_partkey", head=head)
 
 
 def two_flags() -> str:
@@ -105,25 +152,27 @@ def two_flags() -> str:
 
 
 def price_or_flag() -> str:
-    return f"""WITH v AS (SELECT l_extendedprice AS price, l_discount >= 0.09 AS has_a FROM {STAR}), hh AS (SELECT {bandwidth('price', 'v')} AS h),
-p AS (SELECT q, ln((SELECT count(*) FROM v) / sum(exp(-0.5 * pow((price - q) / (SELECT h FROM hh), 2)))) AS w FROM v, (SELECT 20000 + 1250.0::DOUBLE * range AS q FROM range(17)) GROUP BY q),
-k AS (SELECT price, max(exp(-0.5 * pow((price - q) / (SELECT h FROM hh), 2)) * w) AS s FROM (SELECT DISTINCT price FROM v), p GROUP BY price),
-r AS (SELECT has_a, price BETWEEN 20000 AND 40000 AS in_range, s + has_a::INT * (SELECT ln(count(*) / sum(has_a::INT)) FROM v) AS s FROM v JOIN k USING (price) WHERE has_a OR price BETWEEN 20000 AND 40000)
+    return f"""WITH vv AS (SELECT l_extendedprice AS price, l_discount >= 0.09 AS has_a FROM {STAR}), {in_range('price', 'vv', '20000', '40000')},
+r AS (SELECT has_a, price BETWEEN 20000 AND 40000 AS in_range, s + has_a::INT * (SELECT ln(count(*) / sum(has_a::INT)) FROM vv) AS s FROM vv JOIN k ON price = v WHERE has_a OR price BETWEEN 20000 AND 40000)
 SELECT 'idf' AS measure, has_a, in_range, count(*) AS n, round(avg(s), 6) AS mean_score FROM r GROUP BY ALL
 UNION ALL SELECT 'overlap', has_a, in_range, count(*), (has_a::INT + in_range::INT)::DOUBLE FROM r GROUP BY ALL"""
 
 
+def priced(score: str, head: str) -> str:
+    """Ranks lineitem by a score that may use the price's coefficient k.s."""
+    return f"WITH {head}, s AS (SELECT {TID}, round({score}, 10) AS s FROM lineitem JOIN k ON l_extendedprice = k.v) SELECT row_number() OVER (ORDER BY s DESC, {TID}) AS rank, {TID}, round(s, 6) AS score FROM s ORDER BY s DESC, {TID} LIMIT 10"
+
+
 def oracle_sql() -> dict[str, str]:
     six = ranked(" + ".join(case(m, idf(m)) for m in SIX))
     overlap = ranked(" + ".join(f"({m})::INT::DOUBLE" for m in SIX))
-    price = f"hh AS (SELECT {bandwidth('l_extendedprice', 'lineitem')} AS h)"
-    numeric = f"{gauss('30000', 'l_extendedprice')} * {kernel_idf('30000', 'l_extendedprice', 'lineitem')}"
+    price = smooth("l_extendedprice", "lineitem")
+    numeric = f"{gauss('30000', 'l_extendedprice')} * {smooth_idf('30000')}"
     mixed = ranked(f"{case(SIX[0], idf(SIX[0]))} + {case(SIX[2], idf(SIX[2]))} + {numeric}", head=price)
     sets = [f"l_linenumber = {v}" for v in (1, 3, 5)]
     in_max = "CASE " + " ".join(f"WHEN {m} THEN {idf(m)}" for m in sets) + " ELSE 0 END"
-    grid = price + f", g AS (SELECT 20000 + 1250.0 * i AS q, {kernel_idf('(20000 + 1250.0 * i)', 'l_extendedprice', 'lineitem')} AS w FROM range(0, 17) t(i))"
-    best = "(SELECT max(exp(-0.5 * pow((l_extendedprice - q) / (SELECT h FROM hh), 2)) * w) FROM g)"
-    near = "(SELECT exp(-0.5 * pow((l_extendedprice - q) / (SELECT h FROM hh), 2)) * w FROM g WHERE q = 20000 + 1250.0 * round((least(greatest(l_extendedprice, 20000), 40000) - 20000) / 1250.0))"
+    flag, of_price = case(SIX[0], idf(SIX[0])), lambda grid=False: in_range("l_extendedprice", "lineitem", "20000", "40000", grid)
+    clamp = priced(f"k.s + {flag}", of_price())
     weight = lambda name, a, v: f"(SELECT {name} FROM qf WHERE attr = '{a}' AND val = '{v}')"
     of_part = lambda f: ranked(f"{f('p_brand', 'Brand#1')} + {f('p_type', 'PROMO')}", "part", "p_partkey", head=f"{LOG}, {PART_IDF}, {PAIRS}")
     qf = of_part(lambda a, v: case(f"{a} = '{v}'", weight("qf", a, v)))
@@ -138,7 +187,7 @@ SELECT row_number() OVER (ORDER BY s DESC, t DESC, {TID}) AS rank, {TID}, round(
     demand = f"round({{names}}coalesce((SELECT ln(qf_smooth) FROM qf WHERE attr = 'p_brand' AND val = p_brand), ln(1 / ((SELECT max(rqf) FROM rq) + 1))), 10)"
     out = {
         "overlap_topk": overlap, "threshold_overlap": overlap, "idf_topk": six, "expert_topk": ranked(f"{case(SIX[0], '2.0')} + {case(SIX[2], '1.5')}"), "numeric_idf_topk": ranked(numeric, head=price), "mixed_topk": mixed, "threshold_numeric": mixed,
-        "in_set_max": ranked(f"{in_max} + {case(SIX[0], idf(SIX[0]))}"), "in_set_avg": ranked(f"({in_max}) / 3 + {case(SIX[0], idf(SIX[0]))}"), "range_grid": ranked(f"{best} + {case(SIX[0], idf(SIX[0]))}", head=grid), "range_clamp": ranked(f"{near} + {case(SIX[0], idf(SIX[0]))}", head=grid),
+        "in_set_max": ranked(f"{in_max} + {case(SIX[0], idf(SIX[0]))}"), "in_set_avg": ranked(f"({in_max}) / 3 + {case(SIX[0], idf(SIX[0]))}"), "range_grid": priced(f"k.s + {flag}", of_price(True)), "range_clamp": clamp, "two_sided_range": clamp, "threshold_range": clamp,
         "idf_weights": f"SELECT attr, val, count(*)::BIGINT AS freq, (SELECT count(*) FROM lineitem)::BIGINT AS n, round(ln((SELECT count(*) FROM lineitem) / count(*)), 6) AS idf FROM ({cells}) GROUP BY attr, val",
         "kernel_idf_points": f"WITH hh AS (SELECT {bandwidth('o_totalprice', 'orders')} AS h) SELECT q::DOUBLE AS q, round({kernel_idf('q', 'o_totalprice', 'orders')}, 6) AS idf FROM unnest([50000, 100000, 150000, 200000, 450000]) t(q)",
         "smooth_hist": "WITH b AS (SELECT floor((p_size - (SELECT min(p_size) FROM part)) / 0.5)::BIGINT AS bin, count(*)::BIGINT AS cnt FROM part GROUP BY 1), m AS (SELECT x.bin, x.cnt, sum(y.cnt * exp(-0.5 * pow((x.bin - y.bin) / 4.0, 2))) AS mass FROM b x JOIN b y ON abs(x.bin - y.bin) <= 16 GROUP BY x.bin, x.cnt) SELECT bin, round((SELECT min(p_size) FROM part) + (bin + 0.5) * 0.5, 6)::DOUBLE AS center, cnt, round(ln((SELECT count(*) FROM part) / mass), 6) AS idf FROM m",
@@ -163,13 +212,18 @@ SELECT query_id, row_number() OVER (PARTITION BY query_id ORDER BY score DESC, d
         "log_sample_qf": f"WITH {LOG} SELECT attr, val, count(*)::BIGINT AS rqf FROM cond WHERE ('0x' || substr(md5('7|' || query_id), 1, 8))::BIGINT < {int(0.25 * 2**32)} GROUP BY attr, val",
         "parse_log": "SELECT DISTINCT l_orderkey AS query_id, 'p_brand' AS attr, 'in' AS op, p_brand AS val, NULL::DOUBLE AS lo, NULL::DOUBLE AS hi FROM lineitem JOIN part ON l_partkey = p_partkey JOIN orders ON l_orderkey = o_orderkey UNION ALL SELECT DISTINCT l_orderkey, 'p_type', 'in', p_type, NULL, NULL FROM lineitem JOIN part ON l_partkey = p_partkey JOIN orders ON l_orderkey = o_orderkey UNION ALL SELECT l_orderkey, 'p_size', 'range', NULL, min(p_size)::DOUBLE, max(p_size)::DOUBLE FROM lineitem JOIN part ON l_partkey = p_partkey JOIN orders ON l_orderkey = o_orderkey GROUP BY l_orderkey",
         "stream_qf_windows": "SELECT date_trunc('day', ts)::TIMESTAMP AS window_start, 'event_type' AS attr, event_type AS val, count(*) AS rqf FROM events GROUP BY ALL",
-        "rollup_log": "SELECT user_id, event_type AS val, count(*) AS n FROM events GROUP BY ROLLUP (user_id, event_type)",
-        "cube_log": "SELECT strftime(ts, '%Y-%m-%d') AS day, event_type AS val, count(*) AS n FROM events GROUP BY CUBE (strftime(ts, '%Y-%m-%d'), event_type)",
-        "seen_anti_join": "SELECT count(*) - 10 AS unseen FROM lineitem", "topk_agreement": "SELECT 10::BIGINT AS common, 0::BIGINT AS only_a, 0::BIGINT AS only_b", "batch_topk": drawn(4, 10, 20), "e6_k10": drawn(3, 10), "e6_k100": drawn(3, 100),
+        "batch_topk": batch("lineitem", {a: CATEGORICAL[a] for a in ATTRS[:4]}, 10, 20, None), "access_profile": profile(),
     }
-    out |= {k: six for k in ("threshold_idf", "threshold_partial_index", "threshold_rarest", "block_topk", "inverted_topk", "signature_topk", "full_sort_topk")}
-    out["threshold_in_range"] = out["in_set_max"]
+    out |= {k: six for k in ("threshold_idf", "threshold_partial_index", "threshold_rarest", "threshold_steepest", "threshold_dedupe", "block_topk", "inverted_topk", "signature_topk", "full_sort_topk")}
+    out |= {k: out["in_set_max"] for k in ("threshold_in_set", "signature_sets")} | {"threshold_ties": out["tie_idf_rare"], "threshold_qfidf": qfidf}
+    met = f"(CASE WHEN {' OR '.join(sets)} THEN 1 ELSE 0 END + ({SIX[0]})::INT)"
+    out["full_first_topk"] = f"WITH s AS (SELECT {TID}, {met} AS met, round({in_max} + {flag}, 10) AS s FROM lineitem) SELECT row_number() OVER (ORDER BY met DESC, s DESC, {TID}) AS rank, {TID}, round(s, 6) AS score FROM s ORDER BY met DESC, s DESC, {TID} LIMIT 10"
+    whole = in_range("l_extendedprice", "lineitem", "(SELECT lo FROM hh)", "(SELECT top FROM hh)")
+    out["tie_numeric"] = f"""WITH {whole}, a AS (SELECT l_linenumber AS v, ln((SELECT count(*) FROM lineitem) / count(*)) AS w FROM lineitem GROUP BY 1),
+s AS (SELECT {TID}, round({" + ".join(case(m, idf(m)) for m in two)}, 10) AS s, round(a.w + k.s, 10) AS t FROM lineitem JOIN a ON a.v = l_linenumber JOIN k ON k.v = l_extendedprice)
+SELECT row_number() OVER (ORDER BY s DESC, t DESC, {TID}) AS rank, {TID}, round(s, 6) AS score, round(t, 6) AS tie FROM s ORDER BY s DESC, t DESC, {TID} LIMIT 10"""
     city, kind = "n_name = 'NATION_1'", "p_type = 'PROMO'"
     out["star_topk"] = ranked(" + ".join(case(m, idf(m, "v")) for m in (city, kind, "l_linenumber = 3")), "v", head=f"v AS (SELECT * FROM {STAR})")
-    out |= {"e8_skew": skew(), "r_metric": judged(), "qf_numeric_topk": numeric_demand(), "e4_flag_flag": two_flags(), "e4_price_flag": price_or_flag()}
-    return out | {f"e5_w{m}": drawn(m) for m in range(1, 6)} | {f"e6_k{k}": drawn(3, k) for k in (1, 50, 500)}
+    out |= {f"e8_skew_z{str(z).replace('.', '')}": skew(z) for z in (0.5, 1.0, 2.0, 3.0)}
+    out |= {"r_metric": judged(), "qf_numeric_topk": numeric_demand("qf"), "threshold_qf_numeric": numeric_demand("qf"), "qfidf_numeric_topk": numeric_demand("qfidf"), "e4_flag_flag": two_flags(), "e4_price_flag": price_or_flag()}
+    return out | {f"e5_w{m}": drawn(m, m) for m in range(1, 6)} | {f"e6_k{k}": drawn(1, 5, k) for k in (1, 10, 50, 100, 500)}

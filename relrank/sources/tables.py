@@ -2,8 +2,8 @@
 
 from __future__ import annotations
 
-import math
-
+import numpy as np
+import pandas as pd
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -41,13 +41,26 @@ def draw(df: DataFrame, tid: tuple[str, ...], name: str) -> Column:
     return F.conv(F.substring(key, 1, 13), 16, 10).cast("double") / F.lit(float(2**52))
 
 
+#: Numbers of distinct values of the attributes of the skewed view.
+SKEWED = {"a": 7, "b": 25, "c": 50, "d": 300, "e": 2000}
+
+
 def skewed(df: DataFrame, tid: tuple[str, ...], attrs: dict[str, int], z: float = 2.0) -> DataFrame:
-    """The attributes' values replaced by ranks with a power law of exponent z > 1 over so many distinct values."""
-    if z <= 1:
-        raise ValueError("z is greater than 1")
-    rank = lambda a, d: F.least(F.floor(F.pow(1 - draw(df, tid, a), F.lit(-1 / (z - 1)))), F.lit(d)).cast("long")
-    return df.select(*tid, *[rank(a, d).alias(f"z_{a}") for a, d in attrs.items()])
+    """The attributes' values replaced by ranks that follow a power law of exponent z > 0 over so many distinct values:
+    rank r is as likely as r ** -z says. A draw finds its rank in the shares' running sums, a table as long as there are
+    ranks, by binary search."""
+    if z <= 0:
+        raise ValueError("z is greater than 0")
+
+    def rank(a: str, d: int) -> Column:
+        shares = np.arange(1, d + 1, dtype=float) ** -z
+        edges = np.round(np.cumsum(shares) / shares.sum(), 12)[:-1]
+
+        @F.pandas_udf("long")
+        def place(u: pd.Series) -> pd.Series:
+            return pd.Series(np.searchsorted(edges, u.to_numpy(), "right") + 1)
 
+        return place(f"_u_{a}").alias(f"z_{a}")
 
-def bits_for(distinct: int) -> int:
-    return max(1, math.ceil(math.log2(distinct)))
+    drawn = df.select(*tid, *[draw(df, tid, a).alias(f"_u_{a}") for a in attrs])
+    return drawn.select(*tid, *[rank(a, d) for a, d in attrs.items()])

@@ -2,16 +2,21 @@
 
 from __future__ import annotations
 
+import statistics
+import time
+
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from relrank import experiments
+from relrank import experiments, store
 from relrank.functions.coefficients import Bound, bind, bucketed
 from relrank.operators import metrics, prep
 from relrank.operators.text import text_cosine
 from relrank.plans import topk
-from relrank.query import Condition, Model, RankedQuery, RelationProfile, Smooth
+from relrank.plans.index import Index
+from relrank.query import Condition, Model, RankedQuery
 from relrank.sources import logs, tables
+from relrank.sources.stored import stored
 from relrank.sources.tables import LINEITEM, LINEITEM_TID, PART, read
 from relrank.streaming import workload
 
@@ -26,27 +31,17 @@ def _lineitem(spark, d) -> DataFrame:
     return read(spark, d, "lineitem")
 
 
-def _rarity(df: DataFrame, attrs: list[str], numeric: tuple[str, ...] = ()) -> Model:
-    idf = prep.build_idf(df, attrs).withColumns({"rqf": F.lit(0), "rqf_max": F.lit(0), "qf": F.lit(0.0), "qf_smooth": F.lit(1.0), "qfidf": F.col("idf")})
-    return Model(idf, 0, {a: prep.density(df, a) for a in numeric})
-
-
 def _bound(spark, d, query: RankedQuery, measure: str = "idf", **options) -> tuple[DataFrame, Bound]:
     df = _lineitem(spark, d)
-    own = [c.attr for c in query.conditions]
-    return df, bind(df, query, LINEITEM, _rarity(df, [a for a in own if a in LINEITEM.categorical], tuple(a for a in own if a in LINEITEM.numeric)), measure, **options)
+    return df, bind(df, query, LINEITEM, store.lineitem_model(spark, d), measure, **options)
 
 
-def _conditions(spark, d) -> DataFrame:
-    return logs.parse_log(logs.log_baskets(spark, d))[0]
+def _indexed(spark, d, query: RankedQuery, measure: str = "idf") -> tuple[Index, Bound]:
+    return store.lineitem_index(spark, d), _bound(spark, d, query, measure)[1]
 
 
 def _demand(spark, d, pairs: bool = False) -> tuple[DataFrame, Model]:
-    part, conditions = read(spark, d, "part"), _conditions(spark, d)
-    qf = prep.build_qf(conditions)
-    weights = prep.build_qfidf(prep.build_idf(part, list(PART.categorical)), qf)
-    top = float(qf.agg(F.max("rqf_max")).first()[0] or 0)
-    return part, Model(weights, 0, pairs=prep.build_pairs(conditions, qf) if pairs else None, rqf_max=top)
+    return read(spark, d, "part"), store.part_model(spark, d, pairs)
 
 
 def _scan(query, measure="idf", **options):
@@ -65,18 +60,20 @@ def _parts(measure):
     return run
 
 
-def _waves(query, measure="idf", indexed=None, policy="lockstep"):
+def _waves(query, measure="idf", **options):
     def run(spark, d):
-        df, b = _bound(spark, d, query, measure)
-        return topk.threshold_topk(df, b, indexed=indexed, policy=policy)[0].select("rank", *TID, "score")
+        return topk.threshold_topk(*_indexed(spark, d, query, measure), **options)[0].select("rank", *TID, "score")
 
     return run
 
 
-def _part_waves(measure):
+SIZE = RankedQuery.of(Condition.eq("p_size", 20.0))
+
+
+def _part_waves(measure, query=PARTS):
     def run(spark, d):
         part, model = _demand(spark, d, measure == "cooccur")
-        return topk.threshold_topk(part, bind(part, PARTS, PART, model, measure), block=64)[0].select("rank", "p_partkey", "score")
+        return topk.threshold_topk(store.part_index(spark, d), bind(part, query, PART, model, measure), block=64)[0].select("rank", "p_partkey", "score")
 
     return run
 
@@ -84,6 +81,7 @@ def _part_waves(measure):
 NUMERIC = RankedQuery.of(Condition.eq("l_extendedprice", 30000.0))
 MIXED = RankedQuery.of(Condition.eq("l_returnflag", "R"), Condition.eq("l_linenumber", 3), Condition.eq("l_extendedprice", 30000.0))
 SETS = RankedQuery.of(Condition.isin("l_linenumber", 1, 3, 5), Condition.eq("l_returnflag", "R"))
+SIDES = RankedQuery.from_sql("SELECT * FROM lineitem WHERE l_extendedprice >= 20000 AND l_extendedprice < 40000 AND l_returnflag = 'R'")
 RANGE = RankedQuery.of(Condition.between("l_extendedprice", 20000, 40000), Condition.eq("l_returnflag", "R"))
 
 
@@ -92,9 +90,8 @@ def idf_weights(spark, d):
 
 
 def kernel_idf_points(spark, d):
-    df = read(spark, d, "orders")
     points = spark.createDataFrame([(float(x),) for x in (50000, 100000, 150000, 200000, 450000)], "q double")
-    return prep.kernel_idf_exact(prep.density(df, "o_totalprice"), points).select("q", F.round("idf", 6).alias("idf"))
+    return prep.kernel_idf_exact(read(spark, d, "orders"), "o_totalprice", points).select("q", F.round("idf", 6).alias("idf"))
 
 
 def smooth_hist(spark, d):
@@ -102,29 +99,28 @@ def smooth_hist(spark, d):
 
 
 def qf_weights(spark, d):
-    return prep.build_qf(_conditions(spark, d)).select("attr", "val", "rqf", "rqf_max", F.round("qf", 6).alias("qf"), F.round("qf_smooth", 6).alias("qf_smooth"))
+    return store.demand(spark, d).select("attr", "val", "rqf", "rqf_max", F.round("qf", 6).alias("qf"), F.round("qf_smooth", 6).alias("qf_smooth"))
 
 
 def qfidf_weights(spark, d):
     return _demand(spark, d)[1].weights.select("attr", "val", "freq", "rqf", F.round("idf", 6).alias("idf"), F.round("qf_smooth", 6).alias("qf_smooth"), F.round("qfidf", 6).alias("qfidf"))
 
 
-def qf_numeric_topk(spark, d):
-    part, c = read(spark, d, "part"), _conditions(spark, d)
-    ends = c.filter(F.col("attr") == "p_size").select(F.explode(F.array("lo", "hi")).alias("v"))
-    model = Model(prep.build_idf(part, ["p_type"]), 0, {"p_size": prep.density(part, "p_size")}, {"p_size": prep.density(ends, "v")})
-    b = bind(part, RankedQuery.of(Condition.eq("p_size", 20.0)), RelationProfile(("p_partkey",), (), ("p_size",)), model, "qf")
-    return topk.scan_topk(part, b).select("rank", "p_partkey", "score")
+def part_size(measure):
+    def run(spark, d):
+        part, model = _demand(spark, d)
+        return topk.scan_topk(part, bind(part, SIZE, PART, model, measure)).select("rank", "p_partkey", "score")
+
+    return run
 
 
 def jaccard_pairs(spark, d):
-    c = _conditions(spark, d)
-    return prep.build_pairs(c, prep.build_qf(c)).select("attr", "t", "q", "n_both", "n_either", F.round("jaccard", 6).alias("jaccard"), F.round("coeff", 6).alias("coeff"))
+    return store.pairs(spark, d).select("attr", "t", "q", "n_both", "n_either", F.round("jaccard", 6).alias("jaccard"), F.round("coeff", 6).alias("coeff"))
 
 
 def fpgrowth_pairs(spark, d):
-    c = _conditions(spark, d)
-    return prep.build_pairs(c, prep.build_qf(c), miner="fpgrowth").select("attr", "t", "q", "n_both", "n_either", F.round("jaccard", 6).alias("jaccard"), F.round("coeff", 6).alias("coeff"))
+    c = store.conditions(spark, d)
+    return prep.build_pairs(c, store.demand(spark, d), miner="fpgrowth").select("attr", "t", "q", "n_both", "n_either", F.round("jaccard", 6).alias("jaccard"), F.round("coeff", 6).alias("coeff"))
 
 
 def sequence_pairs(spark, d):
@@ -162,8 +158,7 @@ def tie_qf(spark, d):
 def tie_idf(how):
     def run(spark, d):
         df, b = _bound(spark, d, TWO)
-        weights = prep.build_idf(df, ["l_linenumber", "l_quantity"])
-        return topk.topk_with_ties(df, b, weights, ["l_linenumber", "l_quantity"], how)
+        return topk.topk_with_ties(df, b, store.lineitem_model(spark, d).weights, ["l_linenumber", "l_quantity"], how)
 
     return run
 
@@ -174,12 +169,11 @@ def many_answers(spark, d):
 
 
 def access_profile(spark, d):
-    return topk.access_profile(*_bound(spark, d, SIX))
+    return topk.access_profile(*_indexed(spark, d, SIX))
 
 
 def block_topk(spark, d):
-    df, b = _bound(spark, d, SIX)
-    return topk.block_topk(df, b, F.floor(F.col("l_orderkey") / 256))[0].select("rank", *TID, "score")
+    return topk.block_topk(*_indexed(spark, d, SIX))[0].select("rank", *TID, "score")
 
 
 def other_plan(plan):
@@ -189,23 +183,69 @@ def other_plan(plan):
     return run
 
 
+def inverted(spark, d):
+    return topk.inverted_topk(*_indexed(spark, d, SIX)).select("rank", *TID, "score")
+
+
+def signature_sets(spark, d):
+    return topk.signature_topk(*_bound(spark, d, SETS)).select("rank", *TID, "score")
+
+
+def threshold_ties(spark, d):
+    ties = topk.Ties(store.lineitem_model(spark, d).weights, ["l_linenumber", "l_quantity"], "idf_rare")
+    return topk.threshold_topk(*_indexed(spark, d, TWO), ties=ties)[0].select("rank", *TID, "score", "tie")
+
+
+def tie_numeric(spark, d):
+    """Two conditions, and a number among what they leave open as the tie-break."""
+    df, b = _bound(spark, d, TWO)
+    model = store.lineitem_model(spark, d)
+    return topk.topk_with_ties(df, b, model.weights, ["l_linenumber", "l_extendedprice"], "idf_rare", data=model.data)
+
+
+def access_counts(spark, d):
+    """What the waves read for one query list by list, how many different rows were looked up, and of how many."""
+    index, b = _indexed(spark, d, SIX)
+    _, seen = topk.threshold_topk(index, b, policy="rarest")
+    rows = spark.createDataFrame(sorted(seen.lists.items()), "attr string, entries long")
+    return rows.withColumns({"distinct_tuples": F.lit(seen.distinct(index)).cast("long"), "n": F.lit(index.n).cast("long")})
+
+
 def vector_topk(spark, d):
     e = read(spark, d, "embeddings")
     return topk.vector_topk(e, e.filter("vec_id = 0").first()["embedding"])
 
 
-def drawn(m: int, k: int = 10, n: int = 100):
+#: All eleven columns of the fact table as categories, as the published experiments take theirs.
+COLUMNS = ["l_orderkey", "l_partkey", "l_suppkey", "l_linenumber", "l_quantity", "l_extendedprice", "l_discount", "l_tax", "l_returnflag", "l_linestatus", "l_shipdate"]
+
+
+def drawn(least: int, most: int, k: int = 10, n: int = 100):
+    """n queries, each on a number of attributes from `least` to `most`; attributes and values are drawn from the data."""
+
     def run(spark, d):
-        df, attrs = _lineitem(spark, d), ATTRS[:m]
-        return topk.batch_topk(df, TID, topk.drawn_queries(df, TID, prep.build_idf(df, attrs), attrs, n), attrs, k)
+        df = _lineitem(spark, d)
+        weights = store.once(spark, d, "weights-columns", lambda: stored(prep.build_idf(df, COLUMNS), "weights-columns", ["attr", "val"]))
+        return topk.batch_topk(df, TID, topk.drawn_queries(df, TID, weights, COLUMNS, n, sizes=(least, most)), COLUMNS, k)
 
     return run
 
 
-def e8_skew(spark, d):
-    df = tables.skewed(_lineitem(spark, d), TID, {"a": 25, "b": 50, "c": 7}, 2.0)
-    attrs = ["z_a", "z_b", "z_c"]
-    return topk.batch_topk(df, TID, topk.drawn_queries(df, TID, prep.build_idf(df, attrs), attrs, 20), attrs, 10)
+def fixed_batch(spark, d):
+    """20 queries on the same four attributes."""
+    df, attrs = _lineitem(spark, d), ATTRS[:4]
+    return topk.batch_topk(df, TID, topk.drawn_queries(df, TID, store.lineitem_model(spark, d).weights, attrs, 20), attrs, 10)
+
+
+def skew(z: float, n: int = 100):
+    """n queries on 1 to 5 attributes of a view whose values follow a power law."""
+
+    def run(spark, d):
+        attrs = [f"z_{a}" for a in tables.SKEWED]
+        df = store.once(spark, d, f"skew-{z}", lambda: stored(tables.skewed(_lineitem(spark, d), TID, tables.SKEWED, z), "skew"))
+        return topk.batch_topk(df, TID, topk.drawn_queries(df, TID, prep.build_idf(df, attrs), attrs, n, sizes=(1, 5)), attrs, 10)
+
+    return run
 
 
 def boolean_select(spark, d):
@@ -217,7 +257,7 @@ def random_topk(spark, d):
 
 
 def _judged(spark, d):
-    ranked = drawn(3)(spark, d).select("query_id", "rank", F.concat_ws("-", *[F.col(c).cast("string") for c in TID[:4]]).alias("tid"))
+    ranked = drawn(3, 3)(spark, d).select("query_id", "rank", F.concat_ws("-", *[F.col(c).cast("string") for c in TID[:4]]).alias("tid"))
     rel = (F.conv(F.substring(F.md5(F.concat_ws("|", F.col("query_id").cast("string"), "tid")), 1, 4), 16, 10).cast("long") < 30000).cast("int")
     return ranked, ranked.select("query_id", F.lit(1).cast("long").alias("user_id"), "tid", rel.alias("rel")).distinct()
 
@@ -227,55 +267,65 @@ def r_metric(spark, d):
 
 
 def log_sample_qf(spark, d):
-    return prep.build_qf(prep.sample_log(_conditions(spark, d), 0.25)).select("attr", "val", "rqf")
+    return prep.build_qf(prep.sample_log(store.conditions(spark, d), 0.25)).select("attr", "val", "rqf")
 
 
 def star_topk(spark, d):
-    df = tables.listings(spark, d)
+    df = store.listings(spark, d)
     q = RankedQuery.of(Condition.eq("city", "NATION_1"), Condition.eq("class", "PROMO"), Condition.eq("bedrooms", 3))
-    return topk.scan_topk(df, bind(df, q, tables.LISTINGS, _rarity(df, ["city", "class", "bedrooms"]), "idf")).select("rank", *TID, "score")
+    return topk.scan_topk(df, bind(df, q, tables.LISTINGS, store.relation_model(spark, d, "listings", df, tables.LISTINGS), "idf")).select("rank", *TID, "score")
 
 
 def parse_log(spark, d):
-    return _conditions(spark, d).select("query_id", "attr", "op", "val", "lo", "hi")
+    return store.conditions(spark, d).select("query_id", "attr", "op", "val", "lo", "hi")
 
 
 def windows(spark, d):
     return workload.windowed_rqf(logs.log_events(spark, d), "1 day")
 
 
-def rollup_log(spark, d):
-    return logs.log_events(spark, d).rollup("user_id", "val").agg(F.count("*").alias("n"))
-
-
-def cube_log(spark, d):
-    e = logs.log_events(spark, d).withColumn("day", F.date_format("ts", "yyyy-MM-dd"))
-    return e.cube("day", "val").agg(F.count("*").alias("n"))
-
-
-def seen_anti_join(spark, d):
-    df, b = _bound(spark, d, SIX)
-    return df.select(*TID).join(topk.scan_topk(df, b).select(*TID), list(TID), "left_anti").groupBy().agg(F.count("*").alias("unseen"))
-
-
-def topk_agreement(spark, d):
-    df, b = _bound(spark, d, SIX)
-    return metrics.topk_agreement(topk.scan_topk(df, b), topk.signature_topk(df, b), list(TID))
+def time_ratios(spark: SparkSession, sf_dir: str, queries: int = 5, k: int = 10) -> dict[str, dict]:
+    """For drawn queries on 1 to 5 attributes: seconds of the waves over seconds of the scan, the share of the rows that
+    the waves look up, and the share of rows and postings that their scans read; medians over the queries, by measure."""
+    df, index = _lineitem(spark, sf_dir), store.lineitem_index(spark, sf_dir)
+    model, attrs, out = store.lineitem_model(spark, sf_dir), list(LINEITEM.categorical), {}
+    kinds = {a: df.schema[a].dataType.typeName() for a in attrs}
+    value = lambda a, v: float(v) if kinds[a] == "double" else int(v) if kinds[a] in ("integer", "long") else v
+    attrs = [a for a in attrs if not kinds[a].startswith("timestamp")]
+    for m in range(1, 6):
+        asked: dict[int, list] = {}
+        for r in topk.drawn_queries(df, TID, model.weights, attrs, queries, sizes=(m, m)).select("query_id", "attr", "val").collect():
+            asked.setdefault(r.query_id, []).append(Condition.eq(r.attr, value(r.attr, r.val)))
+        for measure in ("overlap", "idf"):
+            ratio, looked, read = [], [], []
+            for conditions in asked.values():
+                b = bind(df, RankedQuery.of(*conditions, k=k), LINEITEM, model, measure)
+                began = time.perf_counter()
+                topk.scan_topk(df, b).collect()
+                scan, began = time.perf_counter() - began, time.perf_counter()
+                got, seen = topk.threshold_topk(index, b, policy="rarest")
+                got.collect()
+                ratio.append((time.perf_counter() - began) / scan)
+                looked.append(seen.distinct(index) / index.n)
+                read.append(seen.rows_read / index.n)
+            out[f"{measure}_w{m}"] = {"time_ratio": round(statistics.median(ratio), 2), "looked_up": round(statistics.median(looked), 5), "rows_read": round(statistics.median(read), 3)}
+    return out
 
 
 def queries() -> dict:
     out = {
         "overlap_topk": _scan(SIX, "overlap"), "idf_weights": idf_weights, "idf_topk": _scan(SIX), "kernel_idf_points": kernel_idf_points, "numeric_idf_topk": _scan(NUMERIC), "smooth_hist": smooth_hist,
-        "qf_weights": qf_weights, "qf_topk": _parts("qf"), "qf_numeric_topk": qf_numeric_topk, "qfidf_weights": qfidf_weights, "qfidf_topk": _parts("qfidf"), "in_set_max": _scan(SETS), "in_set_avg": _scan(SETS, set_agg="avg"),
-        "range_grid": _scan(RANGE), "range_clamp": _scan(RANGE, range_max="clamp"), "mixed_topk": _scan(MIXED), "jaccard_pairs": jaccard_pairs, "fpgrowth_pairs": fpgrowth_pairs, "cooccur_topk": _parts("cooccur"), "sequence_pairs": sequence_pairs,
+        "qf_weights": qf_weights, "qf_topk": _parts("qf"), "qf_numeric_topk": part_size("qf"), "qfidf_numeric_topk": part_size("qfidf"), "qfidf_weights": qfidf_weights, "qfidf_topk": _parts("qfidf"), "in_set_max": _scan(SETS), "in_set_avg": _scan(SETS, set_agg="avg"),
+        "range_grid": _scan(RANGE, range_max="grid"), "range_clamp": _scan(RANGE), "two_sided_range": _scan(SIDES), "mixed_topk": _scan(MIXED), "jaccard_pairs": jaccard_pairs, "fpgrowth_pairs": fpgrowth_pairs, "cooccur_topk": _parts("cooccur"), "sequence_pairs": sequence_pairs,
         "expert_topk": expert_topk, "bucket_width_topk": bucket_topk("width"), "bucket_depth_topk": bucket_topk("depth"), "tfidf_cosine": tfidf_cosine, "score_classes": score_classes, "tie_qf": tie_qf, "tie_idf_rare": tie_idf("idf_rare"),
-        "tie_idf_common": tie_idf("idf_common"), "many_answers": many_answers, "threshold_overlap": _waves(SIX, "overlap"), "threshold_idf": _waves(SIX), "threshold_qf": _part_waves("qf"), "threshold_numeric": _waves(MIXED),
-        "threshold_partial_index": _waves(SIX, indexed=["l_quantity", "l_discount"]), "threshold_in_range": _waves(SETS), "threshold_cooccur": _part_waves("cooccur"), "threshold_rarest": _waves(SIX, policy="rarest"), "access_profile": access_profile,
-        "block_topk": block_topk, "inverted_topk": other_plan(topk.inverted_topk), "signature_topk": other_plan(topk.signature_topk), "full_sort_topk": other_plan(topk.full_sort_topk), "vector_topk": vector_topk, "batch_topk": drawn(4, 10, 20),
-        "boolean_select": boolean_select, "random_topk": random_topk, "r_metric": r_metric, "log_sample_qf": log_sample_qf, "star_topk": star_topk, "parse_log": parse_log, "stream_qf_windows": windows, "e6_k10": drawn(3, 10), "e6_k100": drawn(3, 100),
-        "e8_skew": e8_skew, "rollup_log": rollup_log, "cube_log": cube_log, "seen_anti_join": seen_anti_join, "topk_agreement": topk_agreement,
+        "tie_idf_common": tie_idf("idf_common"), "tie_numeric": tie_numeric, "many_answers": many_answers, "threshold_overlap": _waves(SIX, "overlap"), "threshold_idf": _waves(SIX), "threshold_qf": _part_waves("qf"), "threshold_qfidf": _part_waves("qfidf"), "threshold_numeric": _waves(MIXED),
+        "threshold_qf_numeric": _part_waves("qf", SIZE), "threshold_range": _waves(RANGE), "threshold_partial_index": _waves(SIX, indexed=["l_quantity", "l_discount"]), "threshold_in_set": _waves(SETS), "threshold_cooccur": _part_waves("cooccur"), "threshold_rarest": _waves(SIX, policy="rarest"),
+        "threshold_steepest": _waves(SIX, policy="steepest"), "threshold_dedupe": _waves(SIX, dedupe=True), "threshold_ties": threshold_ties, "access_profile": access_profile, "access_counts": access_counts, "full_first_topk": _scan(SETS, full_first=True),
+        "block_topk": block_topk, "inverted_topk": inverted, "signature_topk": other_plan(topk.signature_topk), "signature_sets": signature_sets, "full_sort_topk": other_plan(topk.full_sort_topk), "vector_topk": vector_topk, "batch_topk": fixed_batch,
+        "boolean_select": boolean_select, "random_topk": random_topk, "r_metric": r_metric, "log_sample_qf": log_sample_qf, "star_topk": star_topk, "parse_log": parse_log, "stream_qf_windows": windows,
     }
-    return out | experiments.queries() | {f"e5_w{m}": drawn(m) for m in range(1, 6)} | {f"e6_k{k}": drawn(3, k) for k in (1, 50, 500)}
+    out |= {f"e5_w{m}": drawn(m, m) for m in range(1, 6)} | {f"e6_k{k}": drawn(1, 5, k) for k in (1, 10, 50, 100, 500)} | {f"e8_skew_z{str(z).replace('.', '')}": skew(z) for z in (0.5, 1.0, 2.0, 3.0)}
+    return out | experiments.queries()
 
 
 def oracle_sql() -> dict[str, str]:

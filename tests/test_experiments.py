@@ -1,8 +1,5 @@
 """The user study and the index subsets on the smallest tables: what the published behaviour says of order and size."""
 
-import pytest
-from pyspark.sql import functions as F
-
 from relrank import experiments
 
 SF = "/root/testdata/sf0.001"
@@ -42,16 +39,13 @@ def test_a_rare_flag_gains_on_a_price_and_demand_parts_two_flags(spark):
     assert s["idf", True, False] < 2 * s["idf", False, True]
 
 
-@pytest.mark.parametrize("size", [1, 3, 4])
-def test_the_best_subset_is_at_most_as_costly_as_a_random_one(spark, size):
-    r = {x.choice: x for x in experiments.index_subsets(size)(spark, SF).collect()}
-    assert r["best"].distinct_tuples <= r["random"].distinct_tuples
-    assert len(r["best"].indexed.split(",")) == size
+def test_the_best_subset_is_at_most_as_costly_as_a_random_one(spark):
+    """And with every attribute indexed there is no choice."""
+    for size in (1, 2, 3, 4):
+        r = {x.choice: x for x in experiments.index_subsets(size, 3)(spark, SF).collect()}
+        assert 0 < r["best"].share <= r["random"].share <= 1 and r["best"].queries == 3
+        assert size < 4 or r["best"].share == r["random"].share
 
 
-def test_index_subsets_run_over_all_orders(spark, monkeypatch):
-    listings = experiments.tables.listings
-    want = {x.choice: (x.distinct_tuples, x.share) for x in experiments.index_subsets(1)(spark, SF).collect()}
-    monkeypatch.setattr(experiments.tables, "listings", lambda *a: listings(*a).withColumn("l_orderkey", F.col("l_orderkey") + 18_000))
-    got = {x.choice: (x.distinct_tuples, x.share) for x in experiments.queries()["e7_n1"](spark, SF).collect()}
-    assert got["best"][0] > 0 and got["best"] == want["best"]
+def test_index_subsets_run_over_all_orders(spark):
+    assert experiments.store.listings_index(spark, SF).n == experiments.tables.read(spark, SF, "lineitem").count()
