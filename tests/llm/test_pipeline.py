@@ -40,3 +40,68 @@ def test_stages(spark):
     assert {"doc_id", "n_tokens", "ids_sha256", "decoded_sha256"} <= set(out.columns)
     assert {r.doc_id for r in out.select("doc_id").collect()} == ids
     assert p.run(spark, SF).count() == sizes[-1]
+
+
+def test_pipeline_is_the_brute_force(spark, tmp_path):
+    """Short documents, repeated and nearly repeated lines, copies, near copies and leaks, each stage by plain loops."""
+    import hashlib
+    import random
+    import struct
+
+    import corpus_pipeline as p
+    from relrank import _tokenizer_assets
+    from tokenizers import Tokenizer
+
+    rng = random.Random(21)
+    word = lambda: "".join(rng.choice("bcdfgklmnprst") + rng.choice("aeiou") for _ in range(3))
+    line = lambda n: " ".join(word() for _ in range(n))
+    items = [(i, line(20)) for i in range(5)]
+    texts = ["\n".join(line(30) for _ in range(3)) for _ in range(40)]
+    near = [t.split(" ") for t in texts[:6]]
+    texts += [" ".join([*t[:-1], word()]) for t in near]  # all but the last line are repeated
+    long = [line(90) for _ in range(5)]
+    texts += long + [" ".join([*t.split(" ")[:-2], word(), word()]) for t in long]  # one line each, two words changed
+    texts += [texts[7], texts[8] + "x", "too short", None, "", "w " * 40]
+    texts += [f"{line(20)} {t} {line(25)}\n{line(15)}" for _, t in items]
+    rng.shuffle(texts)
+    docs = list(enumerate(texts))
+    frame = spark.createDataFrame([(i, t, "en", f"s{i % 3}", len(t or "")) for i, t in docs], "doc_id long, text string, lang string, source string, n_chars long")
+    frame.write.parquet(f"{tmp_path}/documents.parquet")
+    spark.createDataFrame(items, "item_id long, text string").write.parquet(f"{tmp_path}/benchmark.parquet")
+
+    def repeats(w):
+        win = [tuple(w[i : i + 5]) for i in range(len(w) - 4)]
+        return len({i + k for i, x in enumerate(win) if win.count(x) > 1 for k in range(5)})
+
+    def one_edit(a, b):
+        if a == b or abs(len(a) - len(b)) > 1:
+            return a == b
+        i = next((i for i, (x, y) in enumerate(zip(a, b)) if x != y), min(len(a), len(b)))
+        return a[i + 1 :] == b[i + 1 :] or a[i + 1 :] == b[i:] or a[i:] == b[i + 1 :]
+
+    docs = [(i, t) for i, t in docs if len(w := (t or "").split()) >= 10 and 100 * repeats(w) <= 20 * len(w)]
+    seen, left = [], []
+    for i, t in docs:
+        kept = []
+        for x in t.split("\n"):
+            gone = x.strip() and any(x == y or min(len(x), len(y)) >= 20 and one_edit(x, y) for y in seen)
+            seen.append(x)
+            if not gone:
+                kept.append(x)
+        if len(kept) == t.count("\n") + 1 or "".join(kept).strip():
+            left.append((i, "\n".join(kept)))
+    sets = {i: {tuple(w[k : k + 5]) for k in range(max(1, len(w) - 4))} for i, t in left if (w := t.lower().split()) is not None}
+    of = {i: i for i in sets}
+    for i in sets:
+        for j in sets:
+            n = len(sets[i] & sets[j])
+            if j < i and n and 100 * n >= 80 * (len(sets[i]) + len(sets[j]) - n):
+                a, b = of[i], of[j]
+                of = {k: min(a, b) if v in (a, b) else v for k, v in of.items()}
+    left = [(i, t) for i, t in left if of[i] == i and not any(f" {x} " in " " + t.replace("\n", " ") + " " for _, x in items)]
+    tokenizer, want = Tokenizer.from_file(_tokenizer_assets.path("byte_bpe_50k.json")), {}
+    for i, t in left:
+        ids = tokenizer.encode(t, add_special_tokens=False).ids
+        want[i] = (len(ids), hashlib.sha256(struct.pack(f"<{len(ids)}I", *ids)).hexdigest())
+    got = {r.doc_id: (r.n_tokens, r.ids_sha256) for r in p.run(spark, str(tmp_path)).collect()}
+    assert got == want and 30 < len(want) < len(texts) - 15
