@@ -32,8 +32,9 @@ from relrank.llm.common import staged
 #: Bound of the sample of labelled rows, taken by the hash of their id.
 SAMPLE_LABELS = 40_000
 #: Levels of a word: its first letters, from the coarsest, then the whole word.
-PREFIXES = (4, 5, 6, 7, 8)
-STRENGTH = 6.0
+PREFIXES = (3, 4, 5, 6, 7, 8)
+#: Documents that the level above counts for. Both by fourfold cross-validation over rows that labels may be learned from.
+STRENGTH = 40.0
 #: What every word is charged, so that clean text runs downhill: the one of these that calibrates best is taken.
 CHARGES = (0.4, 0.8, 1.2, 1.6, 2.0, 2.6)
 SUSPECT = 0.3
