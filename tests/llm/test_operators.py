@@ -3,6 +3,7 @@
 import math
 import random
 import re
+from collections import Counter
 
 import numpy as np
 import pyarrow as pa
@@ -54,6 +55,67 @@ def test_html_text_beside_and_between_articles_stays():
     assert html_text.main_text(f"<body><article><h1>Head</h1><div>{p('a', 'b')}</div></article></body>") == "Head\n" + text("a", "b")
 
 
+def test_html_article_is_the_brute_force():
+    """Densities, the largest sum and the dense parts beside its path, counted from scratch for every node."""
+    rng = random.Random(4)
+
+    def tree(depth):
+        out = []
+        for _ in range(rng.randrange(1, 5)):
+            kind = rng.random()
+            if depth and kind < 0.5:
+                out.append(["div", tree(depth - 1)])
+            elif kind < 0.65:
+                out.append(["a", [sentence(rng, rng.randrange(1, 6))]])
+            else:
+                out.append(["p", [sentence(rng, rng.randrange(1, 40))]])
+        return out
+
+    page = lambda x: x if isinstance(x, str) else f"<{x[0]}>{''.join(map(page, x[1]))}</{x[0]}>"
+    below = lambda x: [] if isinstance(x, str) else [y for c in x[1] for y in [c, *below(c)]]
+    chars = lambda x: sum(len(re.sub(r"\s", "", y)) for y in below(x) if isinstance(y, str))
+
+    def density(x, body):
+        inner = [y for y in below(x) if not isinstance(y, str)]
+        links = [y for y in [x, *inner] if y[0] == "a"]
+        c, t, lc, lt = chars(x), len(inner), sum(map(chars, links)), len(links)
+        if not c:
+            return 0.0
+        body_links = sum(chars(y) for y in below(body) if y[0] == "a")
+        base = math.log(c / max(c - lc, 1) * lc + body_links / chars(body) * c + math.e)
+        return c / max(t, 1) * math.log(max(c / max(lc, 1) * max(t, 1) / max(lt, 1), 1) + 1e-9) / base
+
+    def text(x):
+        """Blocks of a subtree: words of neighbours that make no blocks stand together."""
+        out, line = [], ""
+        for c in x[1]:
+            if isinstance(c, str) or c[0] == "a":
+                line += c if isinstance(c, str) else "".join(c[1])
+            else:
+                out += [line, *text(c)]
+                line = ""
+        return [" ".join(y.split()) for y in [*out, line] if y.strip()]
+
+    wider = 0
+    for _ in range(150):
+        body = ["body", tree(4)]
+        root = ["html", [body]]
+        nodes = [root, *(y for y in below(root) if not isinstance(y, str))]
+        own = {id(x): density(x, root) for x in nodes}
+        total = lambda x: sum(chars(["", [c]]) if isinstance(c, str) else own[id(c)] for c in x[1])
+        best = max(nodes, key=total)
+        path = [x for x in nodes if x is best or any(y is best for y in below(x))]
+        least, got = min(own[id(x)] for x in path), best
+        for up, x in zip(path, path[1:]):
+            beside = [c for c in up[1] if not isinstance(c, str) and c is not x]
+            if any(own[id(c)] >= least and chars(c) and 2 * sum(chars(y) for y in [c, *below(c)] if y[0] == "a") < chars(c) for c in beside):
+                got = up
+                wider += 1
+                break
+        assert html_text.main_text("<html>" + page(body) + "</html>") == "\n".join(text(got))
+    assert 20 < wider
+
+
 def test_html_frame(spark):
     df = spark.createDataFrame([(1, "u", None, "t"), (2, None, "<p>hi</p>", "t")], "page_id long, url string, html string, text string")
     assert {(r.page_id, r.text, r.n_chars) for r in html_text.extract(df).collect()} == {(1, "", 0), (2, "hi", 2)}
@@ -372,6 +434,56 @@ def test_toxicity_learns(spark, odd):
     assert {r.score for r in toxicity.score(df, none).collect()} == {0.0}
 
 
+def test_toxicity_score_is_the_brute_force(spark):
+    """Shares of all levels, segments by trial of all, and the evidence of the r best, in plain loops."""
+    rng = random.Random(17)
+    stems = ["vile", "grim", "foul"]
+    rows = []
+    for i in range(500):
+        words = sentence(rng, rng.randrange(5, 40)).split()
+        for _ in range(rng.randrange(1, 5) if i % 5 == 0 else 0):
+            words.insert(rng.randrange(len(words)), rng.choice(stems) + rng.choice(["a", "en", "ous", "ingly"]))
+        rows.append((i, " ".join(words), int(i % 5 == 0)))
+    df = spark.createDataFrame(rows, "doc_id long, text string, toxic int")
+    model = toxicity.learn(df, df, F.lit(True))
+    aside = {r[0] for r in df.filter(F.pmod(F.hash("doc_id"), F.lit(5)) == 0).select("doc_id").collect()}
+    counts = {0: Counter(), 1: Counter()}
+    sizes = Counter()
+    for i, t, y in rows:
+        if i not in aside:
+            sizes[y] += 1
+            counts[y].update({x for w in t.lower().split() for x in toxicity.levels(w)})
+    base = sizes[1] / (sizes[0] + sizes[1])
+
+    def share(key, kept):
+        word = key.partition(":")[2]
+        above = [k for k in toxicity.levels(word)[:-1] if k != key and k in kept and (key[0] == "w" or len(k) < len(key))]
+        b, g = counts[1][key], counts[0][key]
+        return (b + toxicity.STRENGTH * (share(above[-1], kept) if above else base)) / (b + g + toxicity.STRENGTH)
+
+    logit = lambda p: math.log(p / (1 - p))
+    odds = lambda key, kept: max(-toxicity.MOST_ODDS, min(toxicity.MOST_ODDS, logit(share(key, kept)) - logit(base)))
+    kept = {k for k, n in counts[1].items() if n >= 2}
+    suspect = {k for k in kept if k[0] != "w" and odds(k, kept) > toxicity.SUSPECT}
+    kept |= {k for k, n in counts[0].items() if n >= 2 and counts[1][k] < 2 and suspect & set(toxicity.levels(k.partition(":")[2])[:-1])}
+    assert model.odds.keys() == kept and all(math.isclose(model.odds[k], odds(k, kept), abs_tol=1e-9) for k in kept)
+
+    def best(x, lo, hi):
+        found = max(((sum(x[i:j]), -i, -j) for i in range(lo, hi) for j in range(i + 1, hi + 1)), default=(0,))
+        return [*best(x, lo, -found[1]), found[0], *best(x, -found[2], hi)] if found[0] > 0 else []
+
+    got = {r.doc_id: r.score for r in toxicity.score(df, model).collect()}
+    a, b, mean = model.curve
+    for i, t, _ in rows[:60]:
+        x = [next((odds(k, kept) for k in reversed(toxicity.levels(w)) if k in kept), 0.0) - model.charge for w in t.lower().split()]
+        most = 0.0
+        for r, s in enumerate(sorted(best(x, 0, len(x)), reverse=True), 1):
+            n = len(x) * math.exp(model.log_size - model.decay * s)
+            if n < r:
+                most = max(most, -math.log10(n**r * math.exp(-n) / math.factorial(r) / (1 - n / (r + 1))))
+        assert math.isclose(got[i], 1 / (1 + math.exp(-(a + b * (most - mean)))), abs_tol=1e-6)
+
+
 # decontamination
 
 
@@ -434,6 +546,32 @@ def test_language(spark, odd):
     assert dict(zip(keys.tolist(), n.tolist())) == {k("a"): 2, k("b"): 1, k(" a"): 2, k("ab"): 1, k("b "): 1, k("a "): 1, k(" ab"): 1, k("ab "): 1, k(" a "): 1}
 
 
+def test_language_distances_are_the_brute_force(spark):
+    """Profiles and out-of-place distances, n-gram by n-gram; short profiles, so that many counts tie at their ends."""
+    top, rng = 25, random.Random(21)
+
+    def ranks(texts, most):
+        n = Counter(g for t in texts for w in re.findall(r"[^\W\d_]+", t.lower()) for size in (1, 2, 3) for i in range(len(w) + 3 - size) if (g := f" {w} "[i : i + size]) != " ")
+        key = lambda g: sum(ord(c) << 21 * (len(g) - 1 - i) for i, c in enumerate(g))
+        return {g: r for r, g in enumerate(sorted(n, key=lambda g: (-n[g], key(g)))[:most])}
+
+    of = {"aa": "ban lod mik É".split(), "bb": "ban kel tus ö".split(), "cc": "ban kel tus ö".split()}
+    rows = [(i, " ".join(rng.choice(of[l]) + rng.choice(["", "1", "-X", "s"]) for _ in range(rng.randrange(1, 30))), l) for i, l in enumerate(["aa", "bb", "cc"] * 40)]
+    rows += [(900, "q", "aa"), (901, "Q q!", None), (902, "…", "bb")]
+    df = spark.createDataFrame(rows, "doc_id long, text string, lang string")
+    got = {r.doc_id: r for r in lang.identify(df, lang.learn(df, top=top)).collect()}
+    profiles = {l: ranks([t for _, t, x in rows if x == l], top) for l in of}
+    for i, t, _ in rows:
+        own = ranks([t], lang.TEXT_PROFILE)
+        if not own:
+            assert (got[i].lang_pred, got[i].score) == ("und", 0.0)
+            continue
+        near = {l: 1 - sum(abs(r - p[g]) if g in p else top for g, r in own.items()) / (top * len(own)) for l, p in profiles.items()}
+        first, second = sorted(near.items(), key=lambda x: (-x[1], x[0]))[:2]
+        assert got[i].lang_pred == first[0]
+        assert math.isclose(got[i].score, first[1] / (first[1] + second[1]) if first[1] > 0 else 0.0, abs_tol=1e-9)
+
+
 def test_staged_keeps_rows(spark, odd):
     assert staged(odd).count() == odd.count()
 
