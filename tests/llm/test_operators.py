@@ -606,6 +606,29 @@ def test_long_and_tiny_items_are_found(spark):
     assert got == {d: [i] for d, i in leaks.items()}
 
 
+def test_copies_are_found_whatever_the_latent_space_says():
+    """With no item near anything, copies and lightly changed copies still come to the check, at any place of a text."""
+    rng = random.Random(5)
+    words = [f"w{chr(97 + i // 26)}{chr(97 + i % 26)}" for i in range(300)]
+    items = decontam.Items.of([(i, " ".join(rng.choices(words, k=n))) for i, n in enumerate([8, 15, 20, 48, 49, 150])])
+    n = len(items.terms)
+    index = decontam.Index.of(items, np.ones(n), np.eye(n), np.eye(n))
+    index.latent[:] = 0
+    texts, held = [""], [[]]
+    for i, own in enumerate(items.words):
+        for at in (0, 7, 40):
+            for changed in (False, True):
+                part = list(own)
+                if changed and len(part) >= 20:
+                    part[len(part) // 2] = n
+                filler = [rng.randrange(n) for _ in range(60)]
+                texts.append([*filler[:at], *part, *filler[at:]])
+                held.append([i])
+    texts[0] = [rng.randrange(n) for _ in range(500)]
+    starts = np.concatenate(([0], np.cumsum([len(t) for t in texts])))
+    assert index.found_in(np.concatenate([np.array(t, np.int32) for t in texts]), starts) == held
+
+
 def test_a_leak_that_is_everywhere_is_found(spark):
     rng = random.Random(13)
     word = lambda: "".join(rng.choice("bcdfgklmnprst") + rng.choice("aeiou") for _ in range(4))
