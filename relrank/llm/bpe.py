@@ -32,6 +32,7 @@ SPLIT = r"'s|'t|'re|'ve|'m|'ll|'d| ?\p{L}+| ?\p{N}+| ?[^\p{White_Space}\p{L}\p{N
 SCAN_LIMIT = 128
 CACHE_WORDS = 120_000
 _NONE = 1 << 60
+_ID = (1 << 24) - 1
 
 
 def byte_alphabet() -> list[str]:
@@ -51,10 +52,11 @@ class Vocabulary:
         added = {t["content"]: t["id"] for t in spec.get("added_tokens", [])}
         alphabet = byte_alphabet()
         self.byte_id = [self.id_of[c] for c in alphabet]
-        self.merges: dict[int, tuple[int, int]] = {}
+        #: A pair's rank and the id that it becomes, in one number that orders by rank.
+        self.merges: dict[tuple[int, int], int] = {}
         for rank, pair in enumerate(spec["model"]["merges"]):
             left, right = pair.split(" ") if isinstance(pair, str) else pair
-            self.merges.setdefault(self.id_of[left] << 32 | self.id_of[right], (rank, self.id_of[left + right]))
+            self.merges.setdefault((self.id_of[left], self.id_of[right]), rank << 24 | self.id_of[left + right])
         byte_of = {c: b for b, c in enumerate(alphabet)}
         top = max([*self.id_of.values(), *added.values()]) + 1
         self.bytes_of: list[bytes] = [b""] * top
@@ -64,54 +66,55 @@ class Vocabulary:
         self.added = {content: array("I", [i]).tobytes() for content, i in added.items()}
         self.special = regex.compile("(" + "|".join(regex.escape(t) for t in sorted(added, key=len, reverse=True)) + ")") if added else None
         self.words = regex.compile(SPLIT).findall
+        #: Words since the last change of generation, and those of the generation before, at most CACHE_WORDS each.
         self.cache: dict[str, bytes] = {}
+        self.older: dict[str, bytes] = {}
 
     def merged(self, ids: list[int]) -> list[int]:
         """Merges the parts of one word."""
         return self._by_scan(ids) if len(ids) <= SCAN_LIMIT else self._by_heap(ids)
 
     def _by_scan(self, ids: list[int]) -> list[int]:
-        get, none = self.merges.get, (_NONE, -1)
-        found = [get(a << 32 | b, none) for a, b in zip(ids, ids[1:])]
-        ranks = [r for r, _ in found]
-        into = [i for _, i in found]
+        get = self.merges.get
+        ranks = [get(pair, _NONE) for pair in zip(ids, ids[1:])]
         while ranks:
             least = min(ranks)
             if least == _NONE:
                 break
             at = ranks.index(least)
-            ids[at] = into[at]
-            del ids[at + 1], ranks[at], into[at]
+            ids[at] = new = least & _ID
+            del ids[at + 1], ranks[at]
             if at < len(ranks):
-                ranks[at], into[at] = get(ids[at] << 32 | ids[at + 1], none)
+                ranks[at] = get((new, ids[at + 1]), _NONE)
             if at:
-                ranks[at - 1], into[at - 1] = get(ids[at - 1] << 32 | ids[at], none)
+                ranks[at - 1] = get((ids[at - 1], new), _NONE)
         return ids
 
     def _by_heap(self, ids: list[int]) -> list[int]:
         get, n = self.merges.get, len(ids)
         after, before, alive = list(range(1, n + 1)), list(range(-1, n - 1)), [True] * n
-        heap = [(m[0], i, ids[i], ids[i + 1], m[1]) for i in range(n - 1) if (m := get(ids[i] << 32 | ids[i + 1]))]
+        heap = [(m, i, ids[i], ids[i + 1]) for i in range(n - 1) if (m := get((ids[i], ids[i + 1]), _NONE)) < _NONE]
         heapq.heapify(heap)
         while heap:
-            _, i, left, right, new = heapq.heappop(heap)
+            least, i, left, right = heapq.heappop(heap)
             j = after[i]
             if not alive[i] or j >= n or ids[i] != left or ids[j] != right:
                 continue
-            ids[i], alive[j], after[i] = new, False, after[j]
+            ids[i], alive[j], after[i] = least & _ID, False, after[j]
             if after[j] < n:
                 before[after[j]] = i
             for a in (before[i], i):
-                if a >= 0 and after[a] < n and (m := get(ids[a] << 32 | ids[after[a]])):
-                    heapq.heappush(heap, (m[0], a, ids[a], ids[after[a]], m[1]))
+                if a >= 0 and after[a] < n and (m := get((ids[a], ids[after[a]]), _NONE)) < _NONE:
+                    heapq.heappush(heap, (m, a, ids[a], ids[after[a]]))
         return [x for x, live in zip(ids, alive) if live]
 
     def _word(self, word: str) -> bytes:
-        byte_id = self.byte_id
-        packed = array("I", self.merged([byte_id[b] for b in word.encode("utf-8")])).tobytes()
+        packed = self.older.get(word)
+        if packed is None:
+            packed = array("I", self.merged(list(map(self.byte_id.__getitem__, word.encode("utf-8"))))).tobytes()
         if len(word) <= 64:
             if len(self.cache) >= CACHE_WORDS:
-                self.cache.clear()
+                self.older, self.cache = self.cache, {}
             self.cache[word] = packed
         return packed
 
