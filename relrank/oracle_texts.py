@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+from relrank import oracle_study
+
 TID = "l_orderkey, l_linenumber, l_partkey, l_suppkey, l_extendedprice"
 SIX = ["l_returnflag = 'R'", "l_linestatus = 'F'", "l_linenumber = 3", "l_quantity = 17", "l_discount = 0.03", "l_tax = 0.05"]
 CATEGORICAL = {"l_returnflag": "l_returnflag", "l_linestatus": "l_linestatus", "l_linenumber": "l_linenumber::VARCHAR", "l_quantity": "l_quantity::DECIMAL(18,4)::VARCHAR", "l_discount": "l_discount::DECIMAL(18,4)::VARCHAR", "l_tax": "l_tax::DECIMAL(18,4)::VARCHAR", "l_shipdate": "strftime(l_shipdate, '%Y-%m-%d')"}
@@ -226,4 +228,6 @@ SELECT row_number() OVER (ORDER BY s DESC, t DESC, {TID}) AS rank, {TID}, round(
     out["star_topk"] = ranked(" + ".join(case(m, idf(m, "v")) for m in (city, kind, "l_linenumber = 3")), "v", head=f"v AS (SELECT * FROM {STAR})")
     out |= {f"e8_skew_z{str(z).replace('.', '')}": skew(z) for z in (0.5, 1.0, 2.0, 3.0)}
     out |= {"r_metric": judged(), "qf_numeric_topk": numeric_demand("qf"), "threshold_qf_numeric": numeric_demand("qf"), "qfidf_numeric_topk": numeric_demand("qfidf"), "e4_flag_flag": two_flags(), "e4_price_flag": price_or_flag()}
+    out["bucket_depth_topk"] = "WITH e AS (SELECT unnest(quantile_disc(o_totalprice, [x / 20 for x in range(1, 20)])) AS edge FROM orders), b AS (SELECT o_orderkey, (SELECT count(*) FROM e WHERE o_totalprice > edge) = (SELECT count(*) FROM e WHERE 150000 > edge) AS same FROM orders), s AS (SELECT o_orderkey, CASE WHEN same THEN (SELECT ln(count(*) / sum(same::INT)) FROM b) ELSE 0 END AS s FROM b) SELECT row_number() OVER (ORDER BY s DESC, o_orderkey) AS rank, o_orderkey, round(s, 6) AS score FROM s ORDER BY s DESC, o_orderkey LIMIT 10"
+    out |= oracle_study.oracle_sql()
     return out | {f"e5_w{m}": drawn(m, m) for m in range(1, 6)} | {f"e6_k{k}": drawn(1, 5, k) for k in (1, 10, 50, 100, 500)}

@@ -8,7 +8,7 @@ import pytest
 from relrank import workload_queries
 
 SF = "/root/testdata/sf0.001"
-SOME = ["idf_weights", "overlap_topk", "kernel_idf_points", "numeric_idf_topk", "smooth_hist", "qf_topk", "qfidf_weights", "qfidf_numeric_topk", "in_set_avg", "range_grid", "two_sided_range", "fpgrowth_pairs", "sequence_pairs", "cooccur_topk", "threshold_partial_index", "threshold_numeric", "threshold_ties", "access_profile", "tie_qf", "tie_numeric", "tfidf_cosine", "e5_w3", "star_topk", "parse_log", "e6_k1", "e8_skew_z05", "r_metric", "e4_flag_flag", "e4_price_flag"]
+SOME = ["idf_weights", "overlap_topk", "kernel_idf_points", "numeric_idf_topk", "smooth_hist", "qf_topk", "qfidf_weights", "qfidf_numeric_topk", "in_set_avg", "range_grid", "two_sided_range", "fpgrowth_pairs", "sequence_pairs", "cooccur_topk", "threshold_partial_index", "threshold_numeric", "threshold_ties", "access_profile", "tie_qf", "tie_numeric", "tfidf_cosine", "e5_w3", "star_topk", "parse_log", "e6_k1", "e8_skew_z05", "r_metric", "e4_flag_flag", "e4_price_flag", "bucket_depth_topk", "pooled_lists", "e1_quality", "e2_log_size", "e3_many"]
 
 
 @pytest.fixture(scope="module")
