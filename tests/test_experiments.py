@@ -49,3 +49,15 @@ def test_the_best_subset_is_at_most_as_costly_as_a_random_one(spark):
 
 def test_index_subsets_run_over_all_orders(spark):
     assert experiments.store.listings_index(spark, SF).n == experiments.tables.read(spark, SF, "lineitem").count()
+
+
+def test_more_queries_take_no_more_jobs(spark):
+    def jobs(queries: int) -> int:
+        spark.sparkContext.setJobGroup(f"subsets-{queries}", "")
+        assert len({q for q, *_ in experiments.subset_study(spark, SF, queries)}) == queries
+        found = len(spark.sparkContext.statusTracker().getJobIdsForGroup(f"subsets-{queries}"))
+        spark.sparkContext.setJobGroup("others", "")
+        return found
+
+    experiments.store.listings(spark, SF)
+    assert jobs(9) <= jobs(2) + 2

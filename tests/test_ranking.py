@@ -176,6 +176,19 @@ def test_access_profile_and_other_plans_against_the_scan(skewed):
         assert same(got, full) and read >= 1
 
 
+def test_profiles_of_many_queries_at_once(skewed, monkeypatch):
+    """As one by one from the index, however the relation is cut; a value that no row has has an empty list."""
+    df, model, index = skewed
+    asked = {7: (1, 1, 1), 8: (2, 1, 3), 9: (25, 50, 7), 11: (25, 999, 2)}
+    bounds = {q: bind(df, RankedQuery.of(*[Condition.eq(a, v) for a, v in zip(ROWS.categorical, values)]), ROWS, model) for q, values in asked.items()}
+    queries = {q: [(a, str(v), b.weights[a][v]) for a, v in zip(ROWS.categorical, asked[q])] for q, b in bounds.items()}
+    want = {q: topk.subset_profiles(index, b) for q, b in bounds.items()}
+    for rows in (1 << 16, 999):
+        monkeypatch.setattr(topk, "PART_ROWS", rows)
+        assert topk.batch_subset_profiles(df, ("id",), queries) == want
+    assert topk.batch_subset_profiles(df, ("id",), {}) == {}
+
+
 @pytest.mark.parametrize("policy", ["lockstep", "steepest", "rarest"])
 def test_waves_give_the_scan(skewed, policy):
     df, model, index = skewed
