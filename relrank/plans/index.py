@@ -135,8 +135,12 @@ def taken(runs: list[Run], start: int, n: int, backwards: bool = False) -> list[
 
 
 def at_places(places: list[tuple[int, int, int]]) -> Column:
-    """The postings at these places; partition pruning by file, page pruning by place."""
-    return functools.reduce(lambda a, b: a | b, [(F.col("part") == p) & F.col("place").between(i, j) for p, i, j in places], F.lit(False))
+    """The postings at these places; partition pruning by file, page pruning by place. The conditions are joined in pairs,
+    pairs of pairs and so on: a list may stand in hundreds of files, and expressions nested as deep overflow the stack."""
+    tests = [(F.col("part") == p) & F.col("place").between(i, j) for p, i, j in places] or [F.lit(False)]
+    while len(tests) > 1:
+        tests = [functools.reduce(lambda a, b: a | b, tests[i : i + 2]) for i in range(0, len(tests), 2)]
+    return tests[0]
 
 
 def rows_scanned(df: DataFrame) -> tuple[int, int]:

@@ -189,6 +189,25 @@ def test_profiles_of_many_queries_at_once(skewed, monkeypatch):
     assert topk.batch_subset_profiles(df, ("id",), {}) == {}
 
 
+@pytest.fixture(scope="module")
+def scattered(spark):
+    """A relation whose values' lists stand in hundreds of files each."""
+    df = spark.range(4000).select("id", *[F.when(F.col("id") % n > 0, "x").otherwise("y").alias(a) for a, n in (("a", 5), ("b", 7))])
+    kept, index_module.ENTRIES = index_module.ENTRIES, 20
+    index = Index.build(df, RelationProfile(("id",), ("a", "b")))
+    index_module.ENTRIES = kept
+    return df, index, bind(df, RankedQuery.of(Condition.eq("a", "x"), Condition.eq("b", "x"), k=3), index.profile, prep.build_model(df, index.profile))
+
+
+def test_access_profiles_of_lists_in_hundreds_of_files(scattered):
+    df, index, b = scattered
+    assert index.postings.filter("attr = 'a' AND val = 'x'").select("part").distinct().count() > 200
+    mine = topk.access_profile(index, b).first()
+    assert topk.subset_profiles(index, b)["a", "b"] == tuple(mine)
+    rows = [(r.a, r.b) for r in df.orderBy("id").collect()]
+    assert (mine.stop_at, mine.distinct_tuples) == lockstep(rows, [(0, "x"), (1, "x")], [b.weights["a"]["x"], b.weights["b"]["x"]], 3)
+
+
 @pytest.mark.parametrize("policy", ["lockstep", "steepest", "rarest"])
 def test_waves_give_the_scan(skewed, policy):
     df, model, index = skewed
