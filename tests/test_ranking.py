@@ -208,6 +208,11 @@ def test_access_profiles_of_lists_in_hundreds_of_files(scattered):
     assert (mine.stop_at, mine.distinct_tuples) == lockstep(rows, [(0, "x"), (1, "x")], [b.weights["a"]["x"], b.weights["b"]["x"]], 3)
 
 
+def test_inverted_lists_in_hundreds_of_files(scattered):
+    df, index, b = scattered
+    assert same(topk.inverted_topk(index, b), topk.scan_topk(df, b))
+
+
 @pytest.mark.parametrize("policy", ["lockstep", "steepest", "rarest"])
 def test_waves_give_the_scan(skewed, policy):
     df, model, index = skewed
