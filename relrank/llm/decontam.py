@@ -47,16 +47,14 @@ LEAST_WORDS = 8
 RUN = 5
 #: Bounds of a block of the benchmark: items, and words, if no single item is longer.
 MOST_ITEMS, MOST_WORDS = 2_000, 200_000
-#: Bound of the sample of documents, by the hash of their id, that the latent directions are fitted to.
-SAMPLE_DOCUMENTS = 8_000
 #: Bytes of text that are cut into words at a time, if no single document is longer.
 BLOCK = 1 << 20
 #: ASCII punctuation and white space part words; small letters stand for capitals.
 _MAP = np.array([c if c >= 128 or chr(c).isdigit() or chr(c).islower() else c + 32 if chr(c).isupper() else 0 for c in range(256)], np.uint8)
 #: Words of the longest window; a longer item also stands in the latent space by stretches of so many.
 LONGEST = 4 * PASSAGE
-#: Rows of the latent matrix that windows are compared with at a time.
-_ROWS = 4096
+#: Rows of the latent matrix that windows are compared with at a time, and words that are multiplied with it.
+_ROWS, _WORDS = 4096, 8192
 _BASE = 0x9E3779B97F4A7C15
 _powers: list[np.ndarray] = []
 
@@ -388,11 +386,9 @@ def _frequencies(docs: DataFrame, text: str, items: Items) -> tuple[int, np.ndar
     return int(f[n]), f[:n]
 
 
-def _sketch(docs: DataFrame, key: str, text: str, items: Items, idf: np.ndarray, sample: int) -> tuple[np.ndarray, np.ndarray]:
-    """A random matrix, and the weighted Gram matrix of the sampled passages times it."""
+def _sketch(docs: DataFrame, text: str, items: Items, idf: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """A random matrix, and the weighted Gram matrix of the passages of all documents times it."""
     n, k = len(items.terms), min(LATENT, max(1, len(items.terms)))
-    ids = docs.select(F.col(key).alias("_key")).filter(F.col("_key").isNotNull()).orderBy(F.xxhash64("_key"), "_key").limit(sample).distinct()
-    rows = docs.select(F.col(key).alias("_key"), F.col(text).alias("t")).join(F.broadcast(ids), "_key", "left_semi").select("t")
     weight = np.append(idf, 0)
 
     def each(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -401,34 +397,37 @@ def _sketch(docs: DataFrame, key: str, text: str, items: Items, idf: np.ndarray,
         total = np.zeros((n, k))
         for b in slices(batches):
             numbers, starts = _batch(items, b.column(0))
+            some = np.flatnonzero(weight[numbers] > 0)
             lengths = -(-np.diff(starts) // PASSAGE)
-            doc = np.repeat(np.arange(len(lengths)), np.diff(starts))
-            row, some = (np.cumsum(lengths) - lengths)[doc] + (np.arange(len(numbers)) - starts[doc]) // PASSAGE, weight[numbers] > 0
-            numbers, row = numbers[some], row[some]
-            if not len(numbers):
-                continue
-            _, first, of = np.unique(row, return_index=True, return_inverse=True)
-            y = np.add.reduceat(random[numbers], first, axis=0)
-            order = np.argsort(numbers, kind="stable")
-            terms, first = np.unique(numbers[order], return_index=True)
-            total[terms] += np.add.reduceat(y[of[order]], first, axis=0)
+            doc = np.searchsorted(starts, some, "right") - 1
+            numbers, row = numbers[some], (np.cumsum(lengths) - lengths)[doc] + (some - starts[doc]) // PASSAGE
+            low = 0
+            while low < len(numbers):  # whole passages, about _WORDS words at a time
+                high = int(np.searchsorted(row, row[min(low + _WORDS, len(row)) - 1], "right"))
+                own, place = numbers[low:high], row[low:high]
+                new = np.concatenate(([True], place[1:] != place[:-1]))
+                y = np.add.reduceat(random[own], np.flatnonzero(new), axis=0)
+                order = np.argsort(own, kind="stable")
+                terms, first = np.unique(own[order], return_index=True)
+                total[terms] += np.add.reduceat(y[(np.cumsum(new) - 1)[order]], first, axis=0)
+                low = high
         total *= idf[:, None]
         rows = np.flatnonzero(np.abs(total).sum(axis=1))
         yield pa.RecordBatch.from_arrays([pa.array(rows), pa.array(list(total[rows]), pa.list_(pa.float64()))], names=["i", "c"])
 
-    sums = rows.mapInArrow(each, "i long, c array<double>").groupBy("i").agg(*[F.sum(F.col("c")[j]).alias(f"c{j}") for j in range(k)])
-    # terms that the sample lacks keep a direction of their own
+    sums = docs.select(text).mapInArrow(each, "i long, c array<double>").groupBy("i").agg(*[F.sum(F.col("c")[j]).alias(f"c{j}") for j in range(k)])
+    # terms that no document has keep a direction of their own
     out = np.random.default_rng(12).standard_normal((n, k))
     for r in sums.collect():
         out[r[0]] += r[1:]
     return np.random.default_rng(11).standard_normal((n, k)) * idf[:, None], out
 
 
-def learn(docs: DataFrame, items: Items, key: str = "doc_id", text: str = "text", sample: int = SAMPLE_DOCUMENTS) -> Index:
+def learn(docs: DataFrame, items: Items, text: str = "text") -> Index:
     found = _frequencies(docs, text, items)
     idf = idf_of(*found, items.words)
     # the random matrix stands for the unweighted side, so that weights enter once on each side of the Gram matrix
-    random, sketch = _sketch(docs, key, text, items, idf, sample)
+    random, sketch = _sketch(docs, text, items, idf)
     return Index.of(items, idf, random / np.where(idf > 0, idf, 1)[:, None], sketch, light_items(*found, items.words))
 
 
@@ -451,7 +450,7 @@ def find(docs: DataFrame, benchmark: DataFrame, key: str = "doc_id", text: str =
     """The columns of `docs` and `items`, the ids of the benchmark's items that the text holds, sorted."""
     out = docs.drop("items").withColumn("items", F.array().cast("array<bigint>"))
     for block in blocks(benchmark, item_key, item_text):
-        out = _searched(out, learn(docs, block, key, text), text)
+        out = _searched(out, learn(docs, block, text), text)
     return out
 
 

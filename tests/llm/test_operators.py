@@ -500,6 +500,36 @@ def test_lcs_and_word_hashes():
     assert starts.tolist() == [0, 2, 2, 2, 5, 6] and h[0] == h[2] and h[1] == h[3] and h[4] == h[5] and len(set(h.tolist())) == 3
 
 
+def plain_sketch(texts, items, idf, random):
+    """The Gram matrix of all passages times a random one, row by row."""
+    out = np.random.default_rng(12).standard_normal(random.shape)
+    for text in texts:
+        h, _ = decontam.word_hashes(pa.array([text], pa.string()))
+        numbers = items.numbers(h)
+        for i in range(0, len(numbers), decontam.PASSAGE):
+            own = [t for t in numbers[i : i + decontam.PASSAGE] if t < len(idf)]
+            x = np.zeros(len(idf))
+            for t in own:
+                x[t] += idf[t]
+            out += np.outer(x, x @ random)
+    return out
+
+
+def leaky(n=9000):
+    """More documents than a sample of 8,000 would take, some empty and one long, and a benchmark."""
+    rng = random.Random(4)
+    texts = [None, "", sentence(rng, 20_000)] + [sentence(rng, rng.randrange(1, 8)) for _ in range(n)]
+    return [(i if i % 5 else None, t) for i, t in enumerate(texts)], [(i, sentence(rng, 12)) for i in range(3)]
+
+
+def test_latent_directions_follow_from_all_documents(spark):
+    docs, bench = leaky()
+    items = decontam.Items.of(bench)
+    idf = np.linspace(0, 2, len(items.terms))
+    given, sketch = decontam._sketch(spark.createDataFrame(docs, "doc_id long, text string").repartition(5), "text", items, idf)
+    assert np.allclose(sketch, plain_sketch([t for _, t in docs], items, idf, given / np.where(idf > 0, idf, 1)[:, None]))
+
+
 def test_decontamination(spark, odd):
     rng = random.Random(11)
     word = lambda: "".join(rng.choice("bcdfgklmnprst") + rng.choice("aeiou") for _ in range(rng.randrange(2, 4)))
