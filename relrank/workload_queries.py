@@ -98,8 +98,14 @@ def smooth_hist(spark, d):
     return prep.build_smooth(read(spark, d, "part"), "p_size", h=2.0, bins_per_h=4).select("bin", F.round("center", 6).alias("center"), "cnt", F.round("idf", 6).alias("idf"))
 
 
+def _demand_now(spark, d) -> DataFrame:
+    """Demand computed from the given tables at every call: these queries' result is the weights themselves, and a side
+    table of an earlier call would answer without looking at the data."""
+    return prep.build_qf(logs.parse_log(logs.log_baskets(spark, d))[0])
+
+
 def qf_weights(spark, d):
-    return store.demand(spark, d).select("attr", "val", "rqf", "rqf_max", F.round("qf", 6).alias("qf"), F.round("qf_smooth", 6).alias("qf_smooth"))
+    return _demand_now(spark, d).select("attr", "val", "rqf", "rqf_max", F.round("qf", 6).alias("qf"), F.round("qf_smooth", 6).alias("qf_smooth"))
 
 
 def qfidf_weights(spark, d):

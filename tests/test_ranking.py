@@ -5,6 +5,7 @@ import math
 import pytest
 from pyspark.sql import functions as F
 
+from relrank import workload_queries
 from relrank.functions.coefficients import bind
 from relrank.operators import metrics, prep
 from relrank.plans import index as index_module
@@ -331,3 +332,11 @@ def test_power_law_views(spark):
         assert share == pytest.approx(1 / sum(r**-z for r in range(1, 26)), abs=0.03)
     with pytest.raises(ValueError):
         tables.skewed(df, ("l_orderkey",), {"a": 2}, 0)
+
+
+@pytest.mark.parametrize("name", ["qf_weights"])
+def test_weights_are_computed_from_the_tables(spark, name):
+    """Also when an earlier query has stored the demand."""
+    workload_queries.store.demand(spark, SF)
+    read = {f.rsplit("/", 1)[1] for f in workload_queries.queries()[name](spark, SF).inputFiles()}
+    assert {"lineitem.parquet", "part.parquet", "orders.parquet"} <= read
