@@ -109,7 +109,8 @@ def qf_weights(spark, d):
 
 
 def qfidf_weights(spark, d):
-    return _demand(spark, d)[1].weights.select("attr", "val", "freq", "rqf", F.round("idf", 6).alias("idf"), F.round("qf_smooth", 6).alias("qf_smooth"), F.round("qfidf", 6).alias("qfidf"))
+    weights = prep.build_qfidf(prep.build_idf(read(spark, d, "part"), list(PART.categorical)), _demand_now(spark, d))
+    return weights.select("attr", "val", "freq", "rqf", F.round("idf", 6).alias("idf"), F.round("qf_smooth", 6).alias("qf_smooth"), F.round("qfidf", 6).alias("qfidf"))
 
 
 def part_size(measure):

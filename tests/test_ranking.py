@@ -334,7 +334,7 @@ def test_power_law_views(spark):
         tables.skewed(df, ("l_orderkey",), {"a": 2}, 0)
 
 
-@pytest.mark.parametrize("name", ["qf_weights"])
+@pytest.mark.parametrize("name", ["qf_weights", "qfidf_weights"])
 def test_weights_are_computed_from_the_tables(spark, name):
     """Also when an earlier query has stored the demand."""
     workload_queries.store.demand(spark, SF)
