@@ -1,8 +1,14 @@
 import os
+import random
 
 import duckdb
+import numpy as np
+import pyarrow as pa
 import pytest
 
+import corpus_pipeline
+from relrank.llm import decontam
+
 SF = "/root/testdata/sf0.001"
 
 
@@ -105,3 +111,21 @@ def test_pipeline_is_the_brute_force(spark, tmp_path):
         want[i] = (len(ids), hashlib.sha256(struct.pack(f"<{len(ids)}I", *ids)).hexdigest())
     got = {r.doc_id: (r.n_tokens, r.ids_sha256) for r in p.run(spark, str(tmp_path)).collect()}
     assert got == want and 30 < len(want) < len(texts) - 15
+
+
+def test_benchmark_leaks_learn_from_all_documents(spark, tmp_path, monkeypatch):
+    """More documents than a sample of 8,000 would take: the latent directions follow from every one."""
+    rng, seen = random.Random(5), {}
+    words = [f"w{i}" for i in range(40)]
+    docs = [(i, " ".join(rng.choice(words) for _ in range(rng.randrange(1, 8)))) for i in range(9000)]
+    spark.createDataFrame([(0, " ".join(words[:20]))], "item_id long, text string").write.parquet(str(tmp_path / "benchmark.parquet"))
+    of = decontam.Index.of
+    monkeypatch.setattr(decontam.Index, "of", lambda items, idf, random_, sketch, light=None: seen.update(items=items, idf=idf, random=random_, sketch=sketch) or of(items, idf, random_, sketch, light))
+    corpus_pipeline.benchmark_leaks(spark, spark.createDataFrame(docs, "doc_id long, text string"), str(tmp_path))
+    items, idf = seen["items"], seen["idf"]
+    rows = np.zeros((len(docs), len(idf)))
+    for i, (_, text) in enumerate(docs):  # a passage each
+        for t in items.numbers(decontam.word_hashes(pa.array([text], pa.string()))[0]):
+            if t < len(idf):
+                rows[i, t] += idf[t]
+    assert np.allclose(seen["sketch"], np.random.default_rng(12).standard_normal(seen["random"].shape) + rows.T @ (rows @ seen["random"]))
