@@ -1,5 +1,7 @@
+import math
 import os
 import random
+from collections import Counter
 
 import duckdb
 import numpy as np
@@ -129,3 +131,51 @@ def test_benchmark_leaks_learn_from_all_documents(spark, tmp_path, monkeypatch):
             if t < len(idf):
                 rows[i, t] += idf[t]
     assert np.allclose(seen["sketch"], np.random.default_rng(12).standard_normal(seen["random"].shape) + rows.T @ (rows @ seen["random"]))
+
+
+def test_benchmark_leaks_count_and_keep_as_brute_force(spark, tmp_path, monkeypatch):
+    """Weights from the words of every document, and the rows that LCS over all windows of all documents leaves."""
+    rng, seen = random.Random(8), []
+    words = [a + b + c + d for a in "bdfgklmnprst" for b in "aeiou" for c in "bdfgklmnprst" for d in "aeiou"]
+    text = lambda n: [words[int(len(words) * rng.random() ** 3)] for _ in range(n)]
+    bench = [text(rng.randrange(15, 50)) for _ in range(12)]
+    docs = [(0, None), (1, "")]
+    for i in range(2, 9000):
+        body = text(rng.randrange(1, 40))
+        if i % 12 == 0:  # with up to three in four words replaced, left out or put between
+            own = list(rng.choice(bench))
+            for _ in range(rng.randrange(len(own) * 3 // 4)):
+                at = rng.randrange(len(own))
+                own[at : at + rng.choice([0, 1, 1])] = rng.choice([[], text(1), text(1)])
+            at = rng.randrange(len(body) + 1)
+            body[at:at] = own
+        docs.append((i, " ".join(body)))
+    spark.createDataFrame([(i, " ".join(w)) for i, w in enumerate(bench)], "item_id long, text string").write.parquet(str(tmp_path / "benchmark.parquet"))
+    of = decontam.Index.of
+    monkeypatch.setattr(decontam.Index, "of", lambda items, idf, *rest: seen.append((items, idf)) or of(items, idf, *rest))
+    left = corpus_pipeline.benchmark_leaks(spark, spark.createDataFrame(docs, "doc_id long, text string"), str(tmp_path))
+    [(items, idf)] = seen
+
+    cut = {i: (t or "").split() for i, t in docs}
+    passages, count = sum(-(-len(w) // 12) for w in cut.values()), Counter(x for w in cut.values() for x in w)
+    own = {x for w in bench for x in w}
+    common = {x for x in own if count[x] > passages / 100}
+    weight = {x: (max(math.log((passages + 1) / (count[x] + 1)), 0) + 1) ** 2 for x in own}
+    assert common and all(sum(weight[x] for x in set(w) - common) >= 0.3 * sum(weight[x] for x in set(w)) for w in bench)
+    weight |= dict.fromkeys(common, 0)
+    number = {x: int(items.numbers(decontam.word_hashes(pa.array([x], pa.string()))[0])[0]) for x in own}
+    assert np.allclose(idf, [w for _, w in sorted((number[x], weight[x]) for x in own)])
+
+    def holds(w, item):
+        n, rarest = len(item), sorted(set(item), key=lambda x: (-weight[x], number[x]))
+        answer = set(rarest[: max(1, len(rarest) // 3)])
+        for at in range(len(w)):
+            part = w[at : at + n + n // 2]
+            if sum(x in item for x in part) >= 0.55 * n:
+                share = decontam.lcs([number[x] for x in item], [number.get(x, -1) for x in part]) / n
+                if share >= 0.75 or share >= 0.55 and len(answer & set(part)) >= 0.7 * len(answer):
+                    return True
+        return False
+
+    clean = {i for i, w in cut.items() if (has := set(w)) is not None and not any(sum(y in has for y in x) >= 0.55 * len(x) and holds(w, x) for x in bench)}
+    assert {r.doc_id for r in left.collect()} == clean and 400 < len(docs) - len(clean) < 700
